@@ -7,12 +7,20 @@ from collections.abc import Callable
 from widetrees import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from widetrees.llm import bpe, simhash
+from widetrees.llm import bpe, langid, quality_fm, simhash
 from widetrees.llm.common import read_table
 
 TOKENIZER = "word_bpe_49k.json"
 
 
+def op1_quality_fm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality_fm.quality_scores(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "labels"))
+
+
+def op2_language_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return langid.languages(read_table(spark, sf_dir, "documents"))
+
+
 def op4_simhash_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicate_components(read_table(spark, sf_dir, "documents"))
 
@@ -22,7 +30,7 @@ def op7_bpe_roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op4_simhash_neardup, op7_bpe_roundtrip)}
+    return {f.__name__: f for f in (op1_quality_fm, op2_language_spans, op4_simhash_neardup, op7_bpe_roundtrip)}
 
 
 def oracle_sql() -> dict[str, str]:
