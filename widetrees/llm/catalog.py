@@ -7,7 +7,7 @@ from collections.abc import Callable
 from widetrees import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from widetrees.llm import bpe, langid, quality_fm, simhash
+from widetrees.llm import bpe, langid, quality_fm, simhash, toxicity
 from widetrees.llm.common import read_table
 
 TOKENIZER = "word_bpe_49k.json"
@@ -21,6 +21,10 @@ def op2_language_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
     return langid.languages(read_table(spark, sf_dir, "documents"))
 
 
+def op3_toxicity_channel(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.toxicity_scores(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "labels"))
+
+
 def op4_simhash_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicate_components(read_table(spark, sf_dir, "documents"))
 
@@ -30,7 +34,7 @@ def op7_bpe_roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_quality_fm, op2_language_spans, op4_simhash_neardup, op7_bpe_roundtrip)}
+    return {f.__name__: f for f in (op1_quality_fm, op2_language_spans, op3_toxicity_channel, op4_simhash_neardup, op7_bpe_roundtrip)}
 
 
 def oracle_sql() -> dict[str, str]:
