@@ -7,7 +7,7 @@ from collections.abc import Callable
 from widetrees import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from widetrees.llm import bpe, langid, quality_fm, simhash, toxicity
+from widetrees.llm import bpe, langid, pii, quality_fm, simhash, toxicity
 from widetrees.llm.common import read_table
 
 TOKENIZER = "word_bpe_49k.json"
@@ -29,12 +29,17 @@ def op4_simhash_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicate_components(read_table(spark, sf_dir, "documents"))
 
 
+def op5_pii_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = read_table(spark, sf_dir, "documents")
+    return pii.personal_data(docs, pii.train(docs))
+
+
 def op7_bpe_roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.token_digests(read_table(spark, sf_dir, "documents"), _tokenizer_assets.path(TOKENIZER))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_quality_fm, op2_language_spans, op3_toxicity_channel, op4_simhash_neardup, op7_bpe_roundtrip)}
+    return {f.__name__: f for f in (op1_quality_fm, op2_language_spans, op3_toxicity_channel, op4_simhash_neardup, op5_pii_spans, op7_bpe_roundtrip)}
 
 
 def oracle_sql() -> dict[str, str]:
