@@ -18,10 +18,13 @@ repeated rows; long texts are read whole.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -145,19 +148,23 @@ class SeedIndex:
         return (a + start, end - start, hits) if hits >= need and hits >= p.share * (end - start) else None
 
 
-def overlapping_pairs(docs: DataFrame, benchmark: DataFrame, params: SeedParams = SeedParams()) -> DataFrame:
-    """(doc_id, item_id, start_word, n_words, n_matching) for every text that holds part of an item."""
-    spark = docs.sparkSession
+def _indexes(benchmark: DataFrame, params: SeedParams) -> Iterator[Broadcast]:
+    """One broadcast index for each block of benchmark items."""
     items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.lower(F.coalesce("text", F.lit(""))).alias("text")).where("item_id is not null")
     size = items.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     blocks = max(1, -(-size // params.block_bytes))
+    for b in range(blocks):
+        rows = [(r.item_id, r.text) for r in items.where(F.pmod(F.xxhash64("item_id"), F.lit(blocks)) == b).collect()]
+        yield benchmark.sparkSession.sparkContext.broadcast(SeedIndex.build(rows, params))
+
+
+def overlapping_pairs(docs: DataFrame, benchmark: DataFrame, params: SeedParams = SeedParams()) -> DataFrame:
+    """(doc_id, item_id, start_word, n_words, n_matching) for every text that holds part of an item."""
     schema = pa.schema([("doc_id", pa.int64()), ("item_id", pa.int64()), ("start_word", pa.int64()), ("n_words", pa.int64()), ("n_matching", pa.int64())])
     ddl = "doc_id long, item_id long, start_word long, n_words long, n_matching long"
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.lower("text").alias("text"))
     found = None
-    for b in range(blocks):
-        rows = [(r.item_id, r.text) for r in items.where(F.pmod(F.xxhash64("item_id"), F.lit(blocks)) == b).collect()]
-        sent = spark.sparkContext.broadcast(SeedIndex.build(rows, params))
+    for sent in _indexes(benchmark, params):
 
         def run(batches, sent=sent):
             for batch in batches:
@@ -171,7 +178,19 @@ def overlapping_pairs(docs: DataFrame, benchmark: DataFrame, params: SeedParams
     return found
 
 
+def _clean(sent: Broadcast):
+    @F.pandas_udf("boolean")
+    def clean(texts: pd.Series) -> pd.Series:
+        out = np.ones(len(texts), bool)
+        for block in text_blocks(pa.array(texts, pa.string(), from_pandas=True)):
+            out[[block.first + t for t, *_ in sent.value.overlaps(block)]] = False
+        return pd.Series(out)
+
+    return clean
+
+
 def clean_documents(docs: DataFrame, benchmark: DataFrame, params: SeedParams = SeedParams()) -> DataFrame:
     """``docs`` without the rows whose text overlaps an item."""
-    dirty = overlapping_pairs(docs, benchmark, params).select("doc_id").distinct()
-    return docs.join(dirty, "doc_id", "left_anti")
+    for sent in _indexes(benchmark, params):
+        docs = docs.where(_clean(sent)(F.lower("text")))
+    return docs

@@ -22,6 +22,7 @@ repeated rows; texts of any length are searched whole.
 
 from __future__ import annotations
 
+import bisect
 import hashlib
 import math
 import re
@@ -29,6 +30,7 @@ from collections import Counter
 from dataclasses import dataclass
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -377,8 +379,6 @@ def find(raw: bytes, model: PIIModel) -> tuple[list[tuple[int, int, str]], list[
     taken: list[tuple[int, int, str]] = []
     kept = sorted(((-float(s), c) for s, c in zip(score, proposed) if s >= model.threshold[c[2]]))
     starts: list[int] = []
-    import bisect
-
     for _, c in kept:
         i = bisect.bisect_left(starts, c[0])
         if (i < len(taken) and taken[i][0] < c[1]) or (i and taken[i - 1][1] > c[0]):
@@ -431,7 +431,7 @@ def redact_column(docs: DataFrame, model: PIIModel) -> DataFrame:
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
     @F.pandas_udf("string")
-    def redact(texts):
+    def redact(texts: pd.Series) -> pd.Series:
         return texts.map(lambda t: None if t is None else redact_text(t, sent.value))
 
     return docs.withColumn("text", redact("text"))

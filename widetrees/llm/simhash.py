@@ -24,6 +24,7 @@ a null id take part and are reported, with the smallest non-null id.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from dataclasses import dataclass
 from itertools import combinations
 
 import numpy as np
@@ -32,7 +33,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from widetrees.llm.common import as_batch, cut_lineage, map_batches, text_blocks
+from widetrees.llm.common import as_batch, cut_lineage, map_batches, mix, text_blocks
 from widetrees.llm.components import components
 
 SEED = 42
@@ -86,8 +87,8 @@ class LinkingBKTree:
     a lookup which already belongs to that set turns away at its top.
     """
 
-    def __init__(self, radius: int):
-        self.radius = radius
+    def __init__(self, radius: int, verify=None):
+        self.radius, self.verify = radius, verify
         self.value: list[int] = []
         self.child: list[dict[int, int]] = []
         self.parent: list[int] = []
@@ -119,7 +120,7 @@ class LinkingBKTree:
             d = (value[i] ^ fp).bit_count()
             if d <= radius:
                 a, b = find(i), find(me)
-                if a != b:
+                if a != b and (self.verify is None or self.verify(i, me)):
                     up[max(a, b)] = min(a, b)
             if child[i]:
                 near = child[i]
@@ -220,6 +221,146 @@ def link_fingerprints(distinct: DataFrame, radius: int = 4) -> DataFrame:
     return placed.mapInArrow(trees, "u long, v long").distinct()
 
 
+@dataclass(frozen=True)
+class SimilarParams:
+    """Near copies by shingle similarity: SimHash BK-trees over shards of a shared least shingle."""
+
+    size: int = 5
+    similarity: float = 0.8
+    radius: int = 18
+    keys: int = 6
+    crowd: int = 512
+
+
+_ODD = np.random.default_rng(71).integers(1, 2**62, (2, 64), dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+BINS = 256
+
+
+def sketch(hashes: np.ndarray) -> bytes:
+    """One byte for the least hash of each of 256 ranges, 0 where a range has none."""
+    out = np.zeros(BINS, np.uint8)
+    u = np.unique(mix(hashes))
+    bins, at = np.unique(u >> np.uint64(56), return_index=True)
+    out[bins.astype(np.int64)] = 1 + (u[at] >> np.uint64(40)) % np.uint64(255)
+    return out.tobytes()
+
+
+def least_shingles(hashes: np.ndarray, keys: int) -> list[int]:
+    return [int(mix((hashes ^ _ODD[0, i]) * _ODD[1, i]).min()) for i in range(keys)] if len(hashes) else []
+
+
+def similarity(a: np.ndarray, b: np.ndarray) -> float:
+    """Estimated Jaccard similarity of two sketches."""
+    union = ((a | b) != 0).sum()
+    return float(((a == b) & (a != 0)).sum() / union) if union else 1.0
+
+
+def similar_nodes(docs: DataFrame, p: SimilarParams) -> DataFrame:
+    """doc_id, row_key (of id and text), node (of the normalised text), fp, sketch, least shingles."""
+    schema = pa.schema([("doc_id", pa.int64()), ("row_key", pa.int64()), ("node", pa.int64()), ("fp", pa.int64()), ("sketch", pa.binary()), ("least", pa.list_(pa.int64()))])
+
+    def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
+        node, fps, sketches, least = [], [], [], []
+        for block in text_blocks(batch.column(2)):
+            for text in _raw(block):
+                h = shingle_hashes(text, p.size)
+                node.append(xxhash.xxh64_intdigest(b" ".join(text.lower().split()), SEED))
+                fps.append(fingerprint(h))
+                sketches.append(sketch(h))
+                least.append(np.array(least_shingles(h, p.keys), np.uint64).view(np.int64))
+        signed = lambda x: pa.array(np.array(x, np.uint64).view(np.int64))
+        return as_batch({"doc_id": batch.column(0), "row_key": batch.column(1), "node": signed(node), "fp": signed(fps), "sketch": sketches, "least": least}, schema)
+
+    source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("doc_id", "text").alias("row_key"), "text")
+    return map_batches(source, kernel, "doc_id long, row_key long, node long, fp long, sketch binary, least array<long>")
+
+
+def _crowded(keyed: DataFrame, p: SimilarParams) -> DataFrame:
+    return keyed.groupBy("k").count().where(F.col("count") > p.crowd).select("k")
+
+
+def link_similar(nodes: DataFrame, p: SimilarParams) -> DataFrame:
+    """Links (u, v) between nodes of one group; ``nodes`` has a row per node.
+
+    A shard is the value of one least shingle, which two texts share with a
+    probability equal to their similarity.  A crowded shard is cut once more by
+    each of the other least shingles.
+    """
+    schema = pa.schema([("u", pa.int64()), ("v", pa.int64())])
+    each = nodes.select("node", "fp", "sketch", "least", F.posexplode("least").alias("i", "m")).withColumn("k", F.xxhash64("i", "m"))
+    crowded = cut_lineage(_crowded(each.select("k"), p))
+    calm = each.join(crowded, "k", "left_anti").select("k", "node", "fp", "sketch")
+    busy = each.join(crowded, "k", "left_semi").select("k", "node", "fp", "sketch", F.col("i").alias("i0"), F.posexplode("least").alias("i", "m")).where("i <> i0")
+    busy = busy.select(F.xxhash64("k", "i", "m").alias("k"), "node", "fp", "sketch")
+
+    def trees(batches):
+        key, tree, names, marks = None, None, [], []
+        us: list[int] = []
+        vs: list[int] = []
+
+        def close():
+            for i in range(len(names)):
+                r = tree.find(i)
+                if r != i:
+                    us.append(names[i])
+                    vs.append(names[r])
+
+        for batch in batches:
+            for k, node, fp, mark in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).to_numpy().view(np.uint64).tolist(), batch.column(3).to_pylist()):
+                if k != key:
+                    close()
+                    names, marks, key = [], [], k
+                    tree = LinkingBKTree(p.radius, lambda a, b, marks=marks: similarity(marks[a], marks[b]) >= p.similarity)
+                names.append(node)
+                marks.append(np.frombuffer(mark, np.uint8))
+                tree.add(fp)
+            if us:
+                yield as_batch({"u": us, "v": vs}, schema)
+                us.clear()
+                vs.clear()
+        close()
+        if us:
+            yield as_batch({"u": us, "v": vs}, schema)
+
+    placed = calm.unionByName(busy).repartition("k").sortWithinPartitions("k")
+    return placed.mapInArrow(trees, "u long, v long").distinct()
+
+
+def similar_components(docs: DataFrame, p: SimilarParams = SimilarParams()) -> DataFrame:
+    """doc_id, row_key, component_id for every row; component_id is the smallest id of the group."""
+    printed = cut_lineage(similar_nodes(docs, p))
+    distinct = printed.dropDuplicates(["node"])
+    roots = components(link_similar(distinct, p))
+    placed = printed.groupBy("node").agg(F.min("doc_id").alias("least_id"))
+    placed = placed.join(roots, "node", "left").select("node", "least_id", F.coalesce("root", "node").alias("root"))
+    named = placed.groupBy("root").agg(F.min("least_id").alias("component_id"))
+    return printed.select("doc_id", "row_key", "node").join(placed.join(named, "root").select("node", "component_id"), "node").select("doc_id", "row_key", "component_id")
+
+
+#: Row keys up to this number are sent to every task (some tens of MB), more are joined by a shuffle.
+SENT_KEYS = 1_000_000
+
+
+def keep_one_of_each(docs: DataFrame, p: SimilarParams = SimilarParams()) -> DataFrame:
+    """``docs`` with one row of each group of near copies: that of the smallest id."""
+    groups = cut_lineage(similar_components(docs, p))
+    gone = groups.where(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select("row_key").distinct()
+    # Rows that share id and text, or id and group, are told apart by nothing: one of them stays.
+    twice = groups.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy("component_id").agg(F.count(F.lit(1)).alias("n"), F.min("row_key").alias("stays"))
+    twice = cut_lineage(groups.join(twice.where("n > 1"), groups.component_id.eqNullSafe(twice.component_id)).select("row_key", "stays").distinct())
+    keyed = docs.withColumn("_row_key", F.xxhash64("doc_id", "text"))
+    if twice.limit(1).count():
+        more = twice.where("row_key <> stays").select("row_key")
+        gone = gone.union(more).distinct()
+        again = twice.where("row_key = stays").select("row_key").distinct()
+        single = keyed.join(again, keyed._row_key == again.row_key, "left_anti")
+        keyed = single.unionByName(keyed.join(again, keyed._row_key == again.row_key, "left_semi").dropDuplicates(["_row_key"]))
+    gone = cut_lineage(gone)
+    if gone.count() <= SENT_KEYS:
+        gone = F.broadcast(gone)
+    return keyed.join(gone, keyed._row_key == gone.row_key, "left_anti").drop("_row_key")
+
+
 def near_duplicate_components(docs: DataFrame, size: int = 4, radius: int = 4) -> DataFrame:
     """doc_id, fingerprint (16 hex digits), component_id, n_component for every row."""
     printed = cut_lineage(fingerprints(docs, size))
