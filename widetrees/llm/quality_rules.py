@@ -27,22 +27,24 @@ BLANKS = r"[ \t\n\x0B\f\r]+"
 WINDOW = 8
 
 
-def repeated_words(w: Column, h: Column) -> Column:
-    """Words inside 8-word windows that occur twice or more, given words and their window hashes.
+def with_repeated_words(df: DataFrame, h: str) -> DataFrame:
+    """``df`` with n_repeat_words: words inside 8-word windows that occur twice or more.
 
-    Windows are compared by a 64-bit hash.  Only texts with some repeated
-    window take the sorting branch.
+    ``h`` names the window hashes (64 bits) in order.  Only texts with some
+    repeated window are sorted.  Each step is a column of its own, because an
+    expression inside a higher-order function would be evaluated at every use.
     """
-    at = F.array_sort(F.arrays_zip(h.alias("h"), F.sequence(F.lit(0), F.size(h) - 1).alias("i")))
-    n = F.size(at)
-    same = F.zip_with(F.slice(at, 1, n - 1), F.slice(at, 2, n - 1), lambda x, y: x["h"] == y["h"])
+    df = df.withColumn("_at", F.when(F.size(F.array_distinct(h)) < F.size(h), F.array_sort(F.arrays_zip(F.col(h).alias("h"), F.sequence(F.lit(0), F.size(h) - 1).alias("i")))))
+    df = df.withColumn("_n", F.size("_at"))
     # Neighbours in hash order that agree mark both of their windows.
+    df = df.withColumn("_same", F.zip_with(F.slice("_at", F.lit(1), F.col("_n") - 1), F.slice("_at", F.lit(2), F.col("_n") - 1), lambda x, y: x["h"] == y["h"]))
     no = F.array(F.lit(False))
-    marked = F.zip_with(at, F.zip_with(F.concat(no, same), F.concat(same, no), lambda x, y: x | y), lambda x, m: F.when(m, x["i"]))
-    starts = F.array_sort(F.filter(marked, lambda i: i.isNotNull()))
-    k = F.size(starts)
-    covered = F.aggregate(F.zip_with(F.slice(starts, 1, k - 1), F.slice(starts, 2, k - 1), lambda a, b: F.least(b - a, F.lit(WINDOW))), F.lit(WINDOW), lambda s, x: s + x)
-    return F.when(F.size(F.array_distinct(h)) < F.size(h), covered).otherwise(F.lit(0))
+    df = df.withColumn("_marks", F.zip_with(F.concat(no, "_same"), F.concat("_same", no), lambda x, y: x | y))
+    df = df.withColumn("_starts", F.array_sort(F.filter(F.zip_with("_at", "_marks", lambda x, m: F.when(m, x["i"])), lambda i: i.isNotNull())))
+    df = df.withColumn("_k", F.size("_starts") - 1)
+    steps = F.zip_with(F.slice("_starts", F.lit(1), F.col("_k")), F.slice("_starts", F.lit(2), F.col("_k")), lambda a, b: F.least(b - a, F.lit(WINDOW)))
+    covered = F.when(F.col("_at").isNotNull(), F.aggregate(steps, F.lit(WINDOW), lambda s, x: s + x))
+    return df.withColumn("n_repeat_words", F.coalesce(covered, F.lit(0)).cast("long")).drop("_at", "_n", "_same", "_marks", "_starts", "_k")
 
 
 def _pairs(a: Column, step: int) -> Column:
@@ -57,6 +59,7 @@ def with_statistics(docs: DataFrame) -> DataFrame:
     df = df.withColumn("_h2", _pairs(F.col("_h1"), 1)).withColumn("_h4", _pairs(F.col("_h2"), 2)).withColumn("_h8", _pairs(F.col("_h4"), 4))
     df = df.withColumn("_lines", F.filter(F.split(text, "\n"), lambda x: F.length(F.btrim(x, F.lit(" \t\n\x0b\x0c\r"))) > 0))
     df = df.withColumn("_flat", F.array_join("_w", ""))
+    df = with_repeated_words(df, "_h8")
     gone = lambda pattern: F.length("_flat") - F.length(F.regexp_replace("_flat", pattern, ""))
     df = df.select(
         *docs.columns,
@@ -64,7 +67,7 @@ def with_statistics(docs: DataFrame) -> DataFrame:
         F.length("_flat").cast("long").alias("word_chars"),
         gone(r"[#*$%&|<>]").cast("long").alias("n_symbols"),
         (F.size("_lines") - F.size(F.array_distinct("_lines"))).cast("long").alias("n_dup_lines"),
-        repeated_words(F.col("_w"), F.col("_h8")).cast("long").alias("n_repeat_words"),
+        "n_repeat_words",
         F.size("_lines").alias("n_lines"),
         F.size(F.array_distinct("_h1")).alias("n_distinct"),
         gone(r"[A-Z]+").alias("n_upper"),
