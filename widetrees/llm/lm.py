@@ -5,11 +5,14 @@ mixture weights depend on the frequency bucket (power of two) of the context h
 and are learned by expectation-maximisation on deleted counts: each training
 token is predicted from counts that leave its own document out.
 
-Counts cover every training token and are exact up to 64-bit (unigrams) and
-``bigram_bits`` (bigrams) hashing.  They are exchanged in packed form:
+Counts cover every training token and are exact up to hashing: ``unigram_bits``
+for words, and for bigrams 20 bits more than the number of tokens needs, in
+whole bytes, so a bigram meets another one with a chance of about a millionth.
+They are exchanged in packed form:
 
 1. texts become *bundles* (some thousand documents): a sorted vocabulary of
-   hashes and the token sequence as indices into it, checkpointed once;
+   hashes with local counts and the token sequence as ranks by local count,
+   checkpointed once;
 2. a bundle's distinct n-grams, cut by hash range, travel to the range's owner
    as delta-coded blocks with their local counts;
 3. the owner adds the blocks up and answers every block with the totals, in the
@@ -28,7 +31,7 @@ rows give repeated rows; a text of any length stays in one bundle.
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pyarrow as pa
@@ -49,7 +52,8 @@ _Q2, _Q1 = 64, 128
 class LMParams:
     bundle_bytes: int = 8 << 20
     range_grams: int = 2_000_000
-    bigram_bits: int = 56
+    unigram_bits: int = 56
+    bigram_bits: int | None = None
     rounds: int = 60
     pseudo: float = 20.0
 
@@ -114,8 +118,8 @@ class Grams:
     train: np.ndarray
 
 
-_BUNDLE = pa.schema([("bundle", pa.int64()), ("n_tokens", pa.int64()), ("n_train", pa.int64()), ("doc_ids", pa.list_(pa.int64())), ("held", pa.binary()), ("lengths", pa.binary()), ("vocabulary", pa.binary()), ("tokens", pa.binary())])
-_BUNDLE_DDL = "bundle long, n_tokens long, n_train long, doc_ids array<long>, held binary, lengths binary, vocabulary binary, tokens binary"
+_BUNDLE = pa.schema([("bundle", pa.int64()), ("n_tokens", pa.int64()), ("n_train", pa.int64()), ("doc_ids", pa.list_(pa.int64())), ("held", pa.binary()), ("lengths", pa.binary()), ("vocabulary", pa.binary()), ("local", pa.binary()), ("tokens", pa.binary())])
+_BUNDLE_DDL = "bundle long, n_tokens long, n_train long, doc_ids array<long>, held binary, lengths binary, vocabulary binary, local binary, tokens binary"
 
 
 def bundles(docs: DataFrame, params: LMParams) -> DataFrame:
@@ -128,18 +132,20 @@ def bundles(docs: DataFrame, params: LMParams) -> DataFrame:
             for block in text_blocks(batch.column(1), params.bundle_bytes):
                 data = FOLD[block.data]
                 starts, ends, first = spans_of(block, ~SPACE[data])
-                words = _HASH.spans(_HASH.prefix(data), starts, ends)
+                words = _HASH.spans(_HASH.prefix(data), starts, ends) >> np.uint64(64 - params.unigram_bits)
                 lengths = first[1:] - first[:-1] + 1
                 bounds = np.concatenate(([0], np.cumsum(lengths)))
-                tokens = np.full(bounds[-1], END, np.uint64)
+                tokens = np.full(bounds[-1], END >> np.uint64(64 - params.unigram_bits), np.uint64)
                 inside = np.ones(len(tokens), bool)
                 inside[bounds[1:] - 1] = False
                 tokens[inside] = words
-                vocabulary, place = np.unique(tokens, return_inverse=True)
+                vocabulary, place, local = np.unique(tokens, return_inverse=True, return_counts=True)
+                rank = np.empty(len(local), np.int64)
+                rank[_by_count(local)] = np.arange(len(local))
                 at = slice(block.first, block.first + len(block))
                 yield as_batch({
                     "bundle": [(part << 32) | k], "n_tokens": [len(tokens)], "n_train": [int((~held[at].astype(bool)).sum())], "doc_ids": [batch.column(0)[at].to_pylist()], "held": [held[at].astype(np.uint8).tobytes()],
-                    "lengths": [pack(lengths)], "vocabulary": [pack_sorted(vocabulary)], "tokens": [pack(place)],
+                    "lengths": [pack(lengths)], "vocabulary": [pack_sorted(vocabulary)], "local": [pack(local)], "tokens": [pack(rank[place])],
                 }, _BUNDLE)
                 k += 1
 
@@ -147,9 +153,15 @@ def bundles(docs: DataFrame, params: LMParams) -> DataFrame:
     return cut_lineage(source.mapInArrow(run, _BUNDLE_DDL))
 
 
+def _by_count(local: np.ndarray) -> np.ndarray:
+    """Vocabulary places from the most to the least frequent: small ranks pack well."""
+    return np.argsort(-local.astype(np.int64), kind="stable")
+
+
 def _opened(row: dict) -> Bundle:
     lengths = unpack(row["lengths"]).astype(np.int64)
-    return Bundle(row["doc_ids"], np.frombuffer(row["held"], np.uint8).astype(bool), np.concatenate(([0], np.cumsum(lengths))), unpack_sorted(row["vocabulary"]), unpack(row["tokens"]).astype(np.int64))
+    tokens = _by_count(unpack(row["local"]))[unpack(row["tokens"]).astype(np.int64)]
+    return Bundle(row["doc_ids"], np.frombuffer(row["held"], np.uint8).astype(bool), np.concatenate(([0], np.cumsum(lengths))), unpack_sorted(row["vocabulary"]), tokens)
 
 
 def _cuts(values: np.ndarray, bits: int, ranges: int) -> np.ndarray:
@@ -171,7 +183,7 @@ def counts(packed: DataFrame, params: LMParams, ranges: int) -> DataFrame:
         for batch in batches:
             for row in batch.to_pylist():
                 g = _opened(row).grams(params.bigram_bits)
-                ub, bb = _cuts(g.unigrams, 64, ranges), _cuts(g.bigrams, params.bigram_bits, ranges)
+                ub, bb = _cuts(g.unigrams, params.unigram_bits, ranges), _cuts(g.bigrams, params.bigram_bits, ranges)
                 cols: dict[str, list] = {c: [] for c in block.names}
                 for p in range(ranges):
                     (i, j), (k, m) = ub[p : p + 2], bb[p : p + 2]
@@ -326,5 +338,6 @@ def lm_scores(docs: DataFrame, params: LMParams = LMParams()) -> DataFrame:
     packed = bundles(docs, params)
     tokens = packed.agg(F.sum("n_tokens")).first()[0] or 0
     ranges = 1 << max(0, int(np.ceil(np.log2(max(1, 2 * tokens / params.range_grams)))))
+    params = replace(params, bigram_bits=params.bigram_bits or min(64, -(-(20 + int(tokens).bit_length()) // 8) * 8))
     answers = counts(packed, params, ranges)
     return score(packed, answers, learn(packed, answers, params), params)
