@@ -16,7 +16,7 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-BLOCK_BYTES = 4 << 20
+BLOCK_BYTES = 1 << 20
 
 #: ASCII white space: blank, tab, line feed, vertical tab, form feed, return.
 SPACE = np.zeros(256, dtype=bool)
