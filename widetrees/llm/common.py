@@ -91,6 +91,14 @@ class Block:
     def __len__(self) -> int:
         return len(self.offsets) - 1
 
+    def parts(self, limit: int = BLOCK_BYTES) -> Iterator[Block]:
+        """The same texts as smaller blocks."""
+        i, n, offs = 0, len(self), self.offsets
+        while i < n:
+            j = min(n, max(i + 1, int(np.searchsorted(offs, offs[i] + limit, side="right")) - 1))
+            yield Block(self.data[offs[i] : offs[j]], offs[i : j + 1] - offs[i], i)
+            i = j
+
     def texts(self) -> list[str]:
         raw, at = self.data.tobytes(), self.offsets
         return [raw[at[i] : at[i + 1]].decode("utf-8", "replace") for i in range(len(self))]
@@ -108,12 +116,7 @@ def text_blocks(column: pa.Array, limit: int = BLOCK_BYTES) -> Iterator[Block]:
     _, offs, data = column.buffers()
     offs = np.frombuffer(offs, dtype=np.int64)[column.offset : column.offset + len(column) + 1]
     data = np.frombuffer(data, dtype=np.uint8) if data is not None else np.zeros(0, np.uint8)
-    i, n = 0, len(column)
-    while i < n:
-        j = max(i + 1, int(np.searchsorted(offs, offs[i] + limit, side="right")) - 1)
-        j = min(j, n)
-        yield Block(data[offs[i] : offs[j]], offs[i : j + 1] - offs[i], i)
-        i = j
+    yield from Block(data[offs[0] : offs[-1]], offs - offs[0], 0).parts(limit)
 
 
 def spans_of(block: Block, inside: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:

@@ -40,7 +40,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from widetrees.llm.common import FOLD, SPACE, Hasher, as_batch, cut_lineage, held_out, mix, spans_of, text_blocks
+from widetrees.llm.common import FOLD, SPACE, Block, Hasher, as_batch, cut_lineage, held_out, mix, spans_of, text_blocks
 
 END = np.uint64(0x7F4A7C159E3779B9)
 BEGIN = np.uint64(0xC2B2AE3D27D4EB4F)
@@ -122,6 +122,17 @@ _BUNDLE = pa.schema([("bundle", pa.int64()), ("n_tokens", pa.int64()), ("n_train
 _BUNDLE_DDL = "bundle long, n_tokens long, n_train long, doc_ids array<long>, held binary, lengths binary, vocabulary binary, local binary, tokens binary"
 
 
+def _words(block: Block, bits: int) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of all words, and each text's number of tokens (its end included)."""
+    words, lengths = [], []
+    for part in block.parts():
+        data = FOLD[part.data]
+        starts, ends, first = spans_of(part, ~SPACE[data])
+        words.append(_HASH.spans(_HASH.prefix(data), starts, ends) >> np.uint64(64 - bits))
+        lengths.append(first[1:] - first[:-1] + 1)
+    return np.concatenate(words), np.concatenate(lengths)
+
+
 def bundles(docs: DataFrame, params: LMParams) -> DataFrame:
     """Documents as bundles of bounded text size, checkpointed."""
 
@@ -130,10 +141,7 @@ def bundles(docs: DataFrame, params: LMParams) -> DataFrame:
         for batch in batches:
             held = batch.column(2).to_numpy(zero_copy_only=False)
             for block in text_blocks(batch.column(1), params.bundle_bytes):
-                data = FOLD[block.data]
-                starts, ends, first = spans_of(block, ~SPACE[data])
-                words = _HASH.spans(_HASH.prefix(data), starts, ends) >> np.uint64(64 - params.unigram_bits)
-                lengths = first[1:] - first[:-1] + 1
+                words, lengths = _words(block, params.unigram_bits)
                 bounds = np.concatenate(([0], np.cumsum(lengths)))
                 tokens = np.full(bounds[-1], END >> np.uint64(64 - params.unigram_bits), np.uint64)
                 inside = np.ones(len(tokens), bool)
