@@ -35,8 +35,9 @@ from widetrees.llm.common import as_batch, map_batches
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 _ARROW = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("ids_sha256", pa.string()), ("decoded_sha256", pa.string())])
 
-#: Words kept with their ids in one Python worker before the memo starts anew.
-MEMO_WORDS = 600_000
+#: Words of one generation of the memo in a Python worker.  When a generation is
+#: full it becomes the old one, and words met again move to the new one.
+MEMO_WORDS = 150_000
 
 #: Unicode White_Space inside a character class (fixed by the standard).
 _BLANK = r"\t-\r \x85\xa0  -     　"
@@ -99,6 +100,7 @@ class WordBPE:
         self._cut = re.compile("(" + "|".join(map(re.escape, sorted(self.special, key=len, reverse=True))) + ")") if self.special else None
         self._symbol = byte_symbols()
         self._memo: dict[str, tuple[bytes, str]] = {}
+        self._old: dict[str, tuple[bytes, str]] = {}
         self._memo_words = memo_words
 
     @classmethod
@@ -144,10 +146,15 @@ class WordBPE:
         return [x for x in ids if x >= 0]
 
     def _word(self, word: str) -> tuple[bytes, str]:
-        ids = self.merge_word(word)
-        found = struct.pack(f"<{len(ids)}I", *ids), " ".join([self.piece[i] for i in ids])
+        found = self._old.get(word)
+        if found is None:
+            ids = self.merge_word(word)
+            found = struct.pack(f"<{len(ids)}I", *ids), " ".join([self.piece[i] for i in ids])
         if len(word) <= 64:
             if len(self._memo) >= self._memo_words:
+                # Both dictionaries keep their identity: encoders hold on to their methods.
+                self._old.clear()
+                self._old.update(self._memo)
                 self._memo.clear()
             self._memo[word] = found
         return found

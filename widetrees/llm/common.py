@@ -7,6 +7,9 @@ is; a single text larger than the bound forms a block of its own.
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import gc
 import tempfile
 from collections.abc import Iterator
 
@@ -195,6 +198,26 @@ def sum_by(values: np.ndarray, bounds: np.ndarray) -> np.ndarray:
     return total[bounds[1:]] - total[bounds[:-1]]
 
 
+def release_memory() -> None:
+    """Give freed memory back to the system: idle Python workers stay alive between stages."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+
+def tidy(run):
+    """A batch generator that releases memory when its task ends."""
+
+    def wrapped(batches):
+        try:
+            yield from run(batches)
+        finally:
+            release_memory()
+
+    return wrapped
+
+
 def map_batches(df: DataFrame, kernel, schema: str) -> DataFrame:
     """Apply ``kernel(pa.RecordBatch) -> pa.RecordBatch | None`` to every Arrow batch."""
 
@@ -204,7 +227,7 @@ def map_batches(df: DataFrame, kernel, schema: str) -> DataFrame:
             if out is not None:
                 yield out
 
-    return df.mapInArrow(run, schema)
+    return df.mapInArrow(tidy(run), schema)
 
 
 def as_batch(columns: dict[str, object], schema: pa.Schema) -> pa.RecordBatch:

@@ -28,7 +28,7 @@ from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from widetrees.llm.common import Block, Hasher, as_batch, spans_of, text_blocks
+from widetrees.llm.common import Block, Hasher, as_batch, spans_of, text_blocks, tidy
 
 #: Masks of weight six that detect up to every fifth word substituted (fixed values).
 MASKS = ("111010111", "11011000111", "1101010011", "111111")
@@ -173,7 +173,7 @@ def overlapping_pairs(docs: DataFrame, benchmark: DataFrame, params: SeedParams
                     row, *cols = map(list, zip(*hits))
                     yield as_batch({"doc_id": batch.column(0).take(pa.array(row)), **dict(zip(schema.names[1:], cols))}, schema)
 
-        part = texts.mapInArrow(run, ddl)
+        part = texts.mapInArrow(tidy(run), ddl)
         found = part if found is None else found.unionByName(part)
     return found
 

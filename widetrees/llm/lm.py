@@ -40,7 +40,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from widetrees.llm.common import FOLD, SPACE, Block, Hasher, as_batch, cut_lineage, held_out, mix, spans_of, text_blocks
+from widetrees.llm.common import FOLD, SPACE, Block, Hasher, as_batch, cut_lineage, held_out, mix, spans_of, text_blocks, tidy
 
 END = np.uint64(0x7F4A7C159E3779B9)
 BEGIN = np.uint64(0xC2B2AE3D27D4EB4F)
@@ -158,7 +158,7 @@ def bundles(docs: DataFrame, params: LMParams) -> DataFrame:
                 k += 1
 
     source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", held_out(7, 2).alias("held"))
-    return cut_lineage(source.mapInArrow(run, _BUNDLE_DDL))
+    return cut_lineage(source.mapInArrow(tidy(run), _BUNDLE_DDL))
 
 
 def _by_count(local: np.ndarray) -> np.ndarray:
@@ -214,7 +214,7 @@ def counts(packed: DataFrame, params: LMParams, ranges: int) -> DataFrame:
         first = lambda x: [int(x)] + [0] * (n - 1)
         return pa.table({"bundle": rows["bundle"], "part": rows["part"], "u": [pack(x) for x in uni], "b": [pack(x) for x in bi], "v": first((sums > 0).sum()), "n": first(sums.sum())}, schema=answer)
 
-    return cut_lineage(packed.mapInArrow(cut, _BLOCK_DDL).groupBy("part").applyInArrow(add_up, _ANSWER_DDL))
+    return cut_lineage(packed.mapInArrow(tidy(cut), _BLOCK_DDL).groupBy("part").applyInArrow(add_up, _ANSWER_DDL))
 
 
 @dataclass

@@ -33,7 +33,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from widetrees.llm.common import as_batch, cut_lineage, map_batches, mix, text_blocks
+from widetrees.llm.common import as_batch, cut_lineage, map_batches, mix, text_blocks, tidy
 from widetrees.llm.components import components
 
 SEED = 42
@@ -218,7 +218,7 @@ def link_fingerprints(distinct: DataFrame, radius: int = 4) -> DataFrame:
     keyed = map_batches(distinct.select("fp"), spread, "k long, fp long")
     # A shard lies in one task as one sorted run; shards are small by the block plan.
     placed = keyed.repartition("k").sortWithinPartitions("k")
-    return placed.mapInArrow(trees, "u long, v long").distinct()
+    return placed.mapInArrow(tidy(trees), "u long, v long").distinct()
 
 
 @dataclass(frozen=True)
@@ -323,7 +323,7 @@ def link_similar(nodes: DataFrame, p: SimilarParams) -> DataFrame:
             yield as_batch({"u": us, "v": vs}, schema)
 
     placed = calm.unionByName(busy).repartition("k").sortWithinPartitions("k")
-    return placed.mapInArrow(trees, "u long, v long").distinct()
+    return placed.mapInArrow(tidy(trees), "u long, v long").distinct()
 
 
 def similar_components(docs: DataFrame, p: SimilarParams = SimilarParams()) -> DataFrame:
