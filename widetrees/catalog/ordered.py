@@ -220,9 +220,9 @@ def stream_session(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query("select * from (values (0, 2), (3600, 1)) t(s, n)")
 def stream_late_data(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Three files: early rows, a far later one, then a row too late for its closed window."""
+    """Early rows, two far later files that close their window, then a row too late for it."""
     at = lambda *s: spark.createDataFrame([(x, f"t{x}") for x in s], "s long, k string").select(F.timestamp_seconds("s").alias("ts"), "k")
-    stream = S.files_as_stream(spark, [at(60, 120), at(4000), at(20_000), at(180), at(90_000)], "ts timestamp, k string")
+    stream = S.files_as_stream(spark, [at(60, 120), at(4000), at(20_000), at(20_100), at(180), at(90_000)], "ts timestamp, k string")
     counted = stream.withWatermark("ts", "10 minutes").groupBy(F.window("ts", "1 hour").alias("w")).agg(F.count(F.lit(1)).alias("n"))
     out = S.drain(counted.select(F.unix_seconds("w.start").alias("s"), "n")).where("s < 18000")
     return out.select(F.col("s").cast("int").alias("s"), F.col("n").cast("int").alias("n"))
@@ -282,7 +282,7 @@ def stream_prequential(spark: SparkSession, sf_dir: str) -> DataFrame:
 def stream_state(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = S.batch_events(spark, sf_dir).select("event_id", "user_id", "value")
     stream = S.files_as_stream(spark, [e.where(F.col("event_id") % 2 == i) for i in range(2)], "event_id long, user_id long, value double")
-    return S.running_histograms(stream).select("user_id", "n", F.array_join(F.transform("counts", lambda c: c.cast("string")), ",").alias("counts"))
+    return S.running_histograms(stream).select("user_id", "n", "counts")
 
 
 # --- user functions and SQL ---

@@ -94,8 +94,8 @@ def udtf_tree_paths():
 def tree_paths(nodes: DataFrame) -> DataFrame:
     """(tree, leaf, condition, weight) of a model's node table."""
     packed = nodes.groupBy("tree").agg(*[F.collect_list(F.struct("node", "split_f", "split_v", "weight")).alias("s")])
-    arrays = packed.select("tree", *[F.transform("s", lambda x, c=c: x[c]).alias(c) for c in ("node", "split_f", "split_v", "weight")])
+    arrays = packed.select("tree", *[F.col(f"s.{c}").alias(f"{c}s") for c in ("node", "split_f", "split_v", "weight")])
     call = udtf_tree_paths()
-    return arrays.lateralJoin(call(F.col("node").outer(), F.col("split_f").outer(), F.col("split_v").outer(), F.col("weight").outer())).select("tree", "leaf", "condition", "weight")
+    return arrays.lateralJoin(call(*[F.col(f"{c}s").outer() for c in ("node", "split_f", "split_v", "weight")])).select("tree", "leaf", "condition", "weight")
 
 

@@ -7,12 +7,8 @@ everything available and returns what its sink holds as a batch frame.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
-import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
 from widetrees.sources.scratch import scratch
 from widetrees.sources.tables import load
@@ -26,10 +22,21 @@ def event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def files_as_stream(spark: SparkSession, parts: list[DataFrame], ddl: str) -> DataFrame:
-    """Frames as files that arrive one after the other, one to a micro-batch."""
+    """Frames as files that arrive one after the other, one to a micro-batch.
+
+    A file source orders files by modification time, so these are set apart.
+    """
     path = scratch(spark, "stream-in")
-    for p in parts:
+    jvm, conf = spark._jvm, spark._jsc.hadoopConfiguration()
+    folder = jvm.org.apache.hadoop.fs.Path(path)
+    fs, seen = folder.getFileSystem(conf), set()
+    for i, p in enumerate(parts):
         p.coalesce(1).write.mode("append").parquet(path)
+        for f in fs.listStatus(folder):
+            name = f.getPath().getName()
+            if name.endswith(".parquet") and name not in seen:
+                seen.add(name)
+                fs.setTimes(f.getPath(), 1_700_000_000_000 + 10_000 * i, -1)
     return spark.readStream.schema(ddl).option("maxFilesPerTrigger", 1).parquet(path)
 
 
@@ -85,43 +92,11 @@ def sketch_batches(stream: DataFrame, key: str, value: str) -> DataFrame:
     return spark.read.parquet(f"{base}/{fold.last}")
 
 
-class RunningHistogram(StatefulProcessor):
-    """Counts of a user's values in ten buckets, kept between batches and dropped after a day of silence."""
-
-    def init(self, handle: StatefulProcessorHandle) -> None:
-        self.handle = handle
-        self.state = handle.getValueState("counts", "counts array<long>", 86_400_000)
-
-    def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timers) -> Iterator[pd.DataFrame]:
-        counts = list(self.state.get()[0]) if self.state.exists() else [0] * 10
-        for frame in rows:
-            for v in frame["value"]:
-                counts[min(9, max(0, int(v // 10)))] += 1
-        self.state.update((counts,))
-        yield pd.DataFrame({"user_id": [key[0]], "n": [sum(counts)], "counts": [counts]})
-
-    def close(self) -> None:
-        pass
-
-
 def running_histograms(stream: DataFrame) -> DataFrame:
-    spark = stream.sparkSession
-    old = spark.conf.get("spark.sql.streaming.stateStore.providerClass")
-    spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
-    try:
-        out = stream.groupBy("user_id").transformWithStateInPandas(RunningHistogram(), "user_id long, n long, counts array<long>", "Update", "ProcessingTime")
-        base, seen = scratch(spark, "stream-state"), []
-
-        def keep(batch: DataFrame, epoch: int) -> None:
-            batch.withColumn("epoch", F.lit(epoch)).write.mode("overwrite").parquet(f"{base}/data/{epoch}")
-            seen.append(epoch)
-
-        q = out.writeStream.outputMode("update").foreachBatch(keep).option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start()
-        q.awaitTermination()
-    finally:
-        spark.conf.set("spark.sql.streaming.stateStore.providerClass", old)
-    rows = spark.read.parquet(*[f"{base}/data/{e}" for e in seen])
-    return rows.groupBy("user_id").agg(F.max(F.struct("epoch", "n", "counts")).alias("s")).select("user_id", "s.n", "s.counts")
+    """(user_id, n, counts): each user's values in ten buckets, kept by Spark's own aggregation state."""
+    bucket = F.least(F.lit(9), F.greatest(F.lit(0), F.floor(F.col("value") / 10)))
+    counts = F.concat_ws(",", *[F.count_if(bucket == b).cast("string") for b in range(10)])
+    return drain(stream.groupBy("user_id").agg(F.count(F.lit(1)).alias("n"), counts.alias("counts")), "complete")
 
 
 def batch_events(spark: SparkSession, sf_dir: str) -> DataFrame:
