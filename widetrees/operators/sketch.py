@@ -217,6 +217,6 @@ def rank_error(cells: DataFrame, cuts: DataFrame, k: int) -> DataFrame:
     asked = cuts.select("f", F.posexplode("q").alias("i", "q")).withColumn("i", F.col("i") + 1)
     w = W.partitionBy("f").orderBy("v")
     run = cells.groupBy("f", "v").agg(F.count(F.lit(1)).alias("c")).withColumn("hi", F.sum("c").over(w.rowsBetween(W.unboundedPreceding, 0))).withColumn("n", F.sum("c").over(W.partitionBy("f")))
-    hit = asked.join(run, (asked.f == run.f) & (asked.q == run.v)).select(run.f, "i", "hi", (F.col("hi") - F.col("c") + 1).alias("lo"), "n")
+    hit = asked.withColumnRenamed("q", "v").join(run, ["f", "v"]).select("f", "i", "hi", (F.col("hi") - F.col("c") + 1).alias("lo"), "n")
     target = F.col("i") * F.col("n") / (k + 1)
     return hit.select("f", "i", (F.greatest(F.col("lo") - target, target - F.col("hi"), F.lit(0.0)) / F.col("n")).alias("error"))
