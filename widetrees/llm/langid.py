@@ -228,6 +228,9 @@ def train(docs: DataFrame, params: LangParams = LangParams()) -> LangModel:
         c = np.zeros((size, len(langs)), np.float64)
         mine = kind == k
         c[bucket[mine], lang[mine]] = n[mine]
+        if not langs:
+            table.append(c.astype(np.float32))
+            continue
         logp = np.log(c + params.alpha) - np.log(c.sum(axis=0, keepdims=True) + params.alpha * size)
         table.append(np.clip(logp - logp.mean(axis=1, keepdims=True), -params.clip, params.clip).astype(np.float32))
     script = np.zeros((len(SCRIPTS), len(langs)))
