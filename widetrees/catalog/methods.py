@@ -74,7 +74,7 @@ def nodes_sql(trees: int, levels: int) -> str:
 def _line(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     """(binned rows with margin 0, cuts)."""
     rows = Z.line_rows(spark, sf_dir)
-    cuts = sketch.propose_cuts(rows.select(F.inline("feats")), K, "exact")
+    cuts = booster.materialised(sketch.propose_cuts(rows.select(F.inline("feats")), K, "exact"))
     return binning.bin_rows(rows, cuts).withColumn("margin", F.lit(0.0)), cuts
 
 
@@ -99,8 +99,9 @@ def _model(spark: SparkSession, sf_dir: str, params: TrainParams = SMALL) -> tup
 
 def _layer_rows(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, DataFrame]:
     """Rows routed by the root split."""
-    model, binned = _model(spark, sf_dir, replace(SMALL, depth=2))
-    ready, zero, cuts = _ready(spark, sf_dir)
+    binned, cuts = _line(spark, sf_dir)
+    model = booster.train_binned(binned, cuts, replace(SMALL, depth=2))
+    ready, zero = booster.with_gradients(binned, "logistic"), binning.zero_buckets(cuts)
     return ready.withColumn("node", booster.route(model.nodes)), zero, cuts
 
 

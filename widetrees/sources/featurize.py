@@ -12,7 +12,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from widetrees.functions.columns import feature_hash
-from widetrees.sources.tables import load
+from widetrees.sources.tables import load, spread
 
 TOKEN = r"\p{L}+"
 LINE_FEATURES = ("l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_linenumber", "l_partkey", "l_suppkey")
@@ -20,7 +20,7 @@ LINE_FEATURES = ("l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_line
 
 def tokens(docs: DataFrame) -> DataFrame:
     """(doc_id, token), repeats included."""
-    return docs.select("doc_id", F.explode(F.regexp_extract_all(F.lower("text"), F.lit(TOKEN), F.lit(0))).alias("token"))
+    return spread(docs.select("doc_id", "text")).select("doc_id", F.explode(F.regexp_extract_all(F.lower("text"), F.lit(TOKEN), F.lit(0))).alias("token"))
 
 
 def bigrams(docs: DataFrame) -> DataFrame:
@@ -99,11 +99,11 @@ def dense_rows(df: DataFrame, columns: tuple[str, ...], label) -> DataFrame:
 
 def line_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
     """line items, seven numeric features, planted target on the discounted price."""
-    return dense_rows(load(spark, sf_dir, "lineitem"), LINE_FEATURES, F.col("l_extendedprice") * (1 - F.col("l_discount")) > 50000)
+    return dense_rows(spread(load(spark, sf_dir, "lineitem").select(*LINE_FEATURES)), LINE_FEATURES, F.col("l_extendedprice") * (1 - F.col("l_discount")) > 50000)
 
 
 def line_regression(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return dense_rows(load(spark, sf_dir, "lineitem"), LINE_FEATURES, F.col("l_extendedprice") * (1 - F.col("l_discount")) * (1 + F.col("l_tax")))
+    return dense_rows(spread(load(spark, sf_dir, "lineitem").select(*LINE_FEATURES)), LINE_FEATURES, F.col("l_extendedprice") * (1 - F.col("l_discount")) * (1 + F.col("l_tax")))
 
 
 def embedding_rows(spark: SparkSession, sf_dir: str) -> DataFrame:

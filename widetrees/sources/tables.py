@@ -27,3 +27,13 @@ def from_sparse_text(lines: DataFrame) -> DataFrame:
 def shard(df: DataFrame, workers: int, key: str = "row_id") -> DataFrame:
     """Rows dealt to ``workers`` partitions by a hash of ``key``."""
     return df.repartition(workers, key)
+
+
+def spread(df: DataFrame) -> DataFrame:
+    """Deal rows out where a small input came as fewer partitions than there are cores.
+
+    Inputs of any size split into many partitions by themselves and are left
+    alone, so no exchange is added at scale.
+    """
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df.repartition(cores) if df.rdd.getNumPartitions() < cores else df
