@@ -178,6 +178,24 @@ def test_similar_groups(spark):
     assert sorted(kept) == [g * 10 for g in range(20)] + [1000 + i for i in range(40)]
 
 
+def test_similar_pairs_near_the_bound_are_decided_exactly(spark):
+    rng = np.random.default_rng(17)
+    rows, sets = [], {}
+    for g in range(80):
+        n = int(rng.integers(300, 1500))
+        words = ["w%d" % i for i in rng.integers(0, 50_000, n)]
+        shared = round(2 * n * (j := rng.uniform(0.75, 0.85)) / (1 + j))
+        other = words[:shared] + ["v%d" % i for i in rng.integers(0, 50_000, n - shared)]
+        for c, text in enumerate((words, other)):
+            rows.append((2 * g + c, " ".join(text)))
+            sets[2 * g + c] = {tuple(text[i : i + 5]) for i in range(n - 4)}
+    alike = {g: len(sets[2 * g] & sets[2 * g + 1]) >= 0.8 * len(sets[2 * g] | sets[2 * g + 1]) for g in range(80)}
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r.doc_id: r.component_id for r in simhash.similar_components(df).collect()}
+    assert 20 < sum(alike.values()) < 60
+    assert got == {2 * g + c: 2 * g + c * (not alike[g]) for g in range(80) for c in (0, 1)}
+
+
 # --- personal data ---
 
 

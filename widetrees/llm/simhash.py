@@ -23,6 +23,7 @@ a null id take part and are reported, with the smallest non-null id.
 
 from __future__ import annotations
 
+import tempfile
 from collections.abc import Iterator
 from dataclasses import dataclass
 from itertools import combinations
@@ -223,10 +224,15 @@ def link_fingerprints(distinct: DataFrame, radius: int = 4) -> DataFrame:
 
 @dataclass(frozen=True)
 class SimilarParams:
-    """Near copies by shingle similarity: SimHash BK-trees over shards of a shared least shingle."""
+    """Near copies by shingle similarity: SimHash BK-trees over shards of a shared least shingle.
+
+    Sketches only discard pairs estimated below ``distant``, six standard errors
+    under ``similarity``; every link is verified on the shingle sets.
+    """
 
     size: int = 5
     similarity: float = 0.8
+    distant: float = 0.65
     radius: int = 18
     keys: int = 6
     crowd: int = 512
@@ -255,6 +261,33 @@ def similarity(a: np.ndarray, b: np.ndarray) -> float:
     return float(((a == b) & (a != 0)).sum() / union) if union else 1.0
 
 
+def jaccard_reaches(a: np.ndarray, b: np.ndarray, least: float) -> bool:
+    """Whether two sorted sets of hashes have at least that Jaccard similarity, exactly."""
+    if min(len(a), len(b)) < least * max(len(a), len(b)):
+        return False
+    both = len(np.intersect1d(a, b, assume_unique=True))
+    return both >= least * (len(a) + len(b) - both)
+
+
+class SetStore:
+    """Hash sets of one group, in a temporary file once they exceed ``limit`` bytes."""
+
+    def __init__(self, limit: int = 64 << 20):
+        self.file, self.at = tempfile.SpooledTemporaryFile(max_size=limit), [0]
+
+    def append(self, raw: bytes) -> None:
+        self.file.seek(self.at[-1])
+        self.file.write(raw)
+        self.at.append(self.at[-1] + len(raw))
+
+    def __getitem__(self, i: int) -> np.ndarray:
+        self.file.seek(self.at[i])
+        return np.frombuffer(self.file.read(self.at[i + 1] - self.at[i]), np.uint64)
+
+    def close(self) -> None:
+        self.file.close()
+
+
 def similar_nodes(docs: DataFrame, p: SimilarParams) -> DataFrame:
     """doc_id, row_key (of id and text), node (of the normalised text), fp, sketch, least shingles."""
     schema = pa.schema([("doc_id", pa.int64()), ("row_key", pa.int64()), ("node", pa.int64()), ("fp", pa.int64()), ("sketch", pa.binary()), ("least", pa.list_(pa.int64()))])
@@ -279,58 +312,136 @@ def _crowded(keyed: DataFrame, p: SimilarParams) -> DataFrame:
     return keyed.groupBy("k").count().where(F.col("count") > p.crowd).select("k")
 
 
-def link_similar(nodes: DataFrame, p: SimilarParams) -> DataFrame:
-    """Links (u, v) between nodes of one group; ``nodes`` has a row per node.
+def _grouped(rows: DataFrame, schema: pa.Schema, ddl: str, open_group) -> DataFrame:
+    """Feed each run of equal ``k`` (first column) to ``open_group(k)``: ``add(*row)``, then ``rows()``, then ``close()``."""
+
+    def run(batches):
+        key, group, out = None, None, []
+
+        def flush():
+            done = as_batch({n: [r[i] for r in out] for i, n in enumerate(schema.names)}, schema)
+            out.clear()
+            return done
+
+        try:
+            for batch in batches:
+                for k, *row in zip(*(c.to_pylist() for c in batch.columns)):
+                    if group is None or k != key:
+                        if group is not None:
+                            out.extend(group.rows())
+                            group.close()
+                        key, group = k, open_group(k)
+                    group.add(*row)
+                if out:
+                    yield flush()
+            if group is not None:
+                out.extend(group.rows())
+            if out:
+                yield flush()
+        finally:
+            if group is not None:
+                group.close()
+
+    # A group lies in one task as one sorted run.
+    return rows.repartition("k").sortWithinPartitions("k").mapInArrow(tidy(run), ddl)
+
+
+class _Close:
+    """Members of a shard that the sketches do not tell apart: rows (shard, first member, member)."""
+
+    def __init__(self, k: int, p: SimilarParams):
+        self.k, self.names, self.marks = k, [], []
+        self.tree = LinkingBKTree(p.radius, lambda a, b: similarity(self.marks[a], self.marks[b]) >= p.distant)
+
+    def add(self, node: int, fp: int, mark: bytes) -> None:
+        self.names.append(node)
+        self.marks.append(np.frombuffer(mark, np.uint8))
+        self.tree.add(fp & (2**64 - 1))
+
+    def rows(self) -> Iterator[tuple[int, int, int]]:
+        roots = [self.tree.find(i) for i in range(len(self.names))]
+        many = {r for i, r in enumerate(roots) if i != r}
+        return ((self.k, self.names[r], name) for r, name in zip(roots, self.names) if r in many)
+
+    def close(self) -> None:
+        pass
+
+
+class _Exact:
+    """Members of a close group, linked where their shingle sets are similar: rows (u, v)."""
+
+    def __init__(self, p: SimilarParams):
+        self.names, self.marks, self.sets, self.p = [], [], SetStore(), p
+        self.tree = LinkingBKTree(p.radius, self.same)
+
+    def same(self, a: int, b: int) -> bool:
+        return similarity(self.marks[a], self.marks[b]) >= self.p.distant and jaccard_reaches(self.sets[a], self.sets[b], self.p.similarity)
+
+    def add(self, node: int, fp: int, shingles: bytes) -> None:
+        self.names.append(node)
+        self.marks.append(np.frombuffer(sketch(np.frombuffer(shingles, np.uint64)), np.uint8))
+        self.sets.append(shingles)
+        self.tree.add(fp & (2**64 - 1))
+
+    def rows(self) -> Iterator[tuple[int, int]]:
+        roots = (self.tree.find(i) for i in range(len(self.names)))
+        return ((self.names[i], self.names[r]) for i, r in enumerate(roots) if i != r)
+
+    def close(self) -> None:
+        self.sets.close()
+
+
+def close_groups(nodes: DataFrame, p: SimilarParams) -> DataFrame:
+    """k (a group) and node: groups of a shard that hold every pair not told apart by sketches; equal groups once.
 
     A shard is the value of one least shingle, which two texts share with a
     probability equal to their similarity.  A crowded shard is cut once more by
     each of the other least shingles.
     """
-    schema = pa.schema([("u", pa.int64()), ("v", pa.int64())])
+    schema = pa.schema([("k", pa.int64()), ("first", pa.int64()), ("node", pa.int64())])
     each = nodes.select("node", "fp", "sketch", "least", F.posexplode("least").alias("i", "m")).withColumn("k", F.xxhash64("i", "m"))
     crowded = cut_lineage(_crowded(each.select("k"), p))
     calm = each.join(crowded, "k", "left_anti").select("k", "node", "fp", "sketch")
     busy = each.join(crowded, "k", "left_semi").select("k", "node", "fp", "sketch", F.col("i").alias("i0"), F.posexplode("least").alias("i", "m")).where("i <> i0")
     busy = busy.select(F.xxhash64("k", "i", "m").alias("k"), "node", "fp", "sketch")
+    found = _grouped(calm.unionByName(busy), schema, "k long, first long, node long", lambda k: _Close(k, p))
+    found = cut_lineage(found.select(F.xxhash64("k", "first").alias("k"), "node"))
+    one = found.groupBy("k").agg(F.count(F.lit(1)).alias("n"), F.min("node").alias("least"), F.bit_xor(F.xxhash64("node")).alias("all")).groupBy("n", "least", "all").agg(F.min("k").alias("k"))
+    return found.join(one.select("k"), "k", "left_semi")
 
-    def trees(batches):
-        key, tree, names, marks = None, None, [], []
-        us: list[int] = []
-        vs: list[int] = []
 
-        def close():
-            for i in range(len(names)):
-                r = tree.find(i)
-                if r != i:
-                    us.append(names[i])
-                    vs.append(names[r])
+def shingle_sets(docs: DataFrame, wanted: DataFrame, p: SimilarParams) -> DataFrame:
+    """``wanted`` (row_key, node, ks) with fp and the sorted distinct shingle hashes of the row's text."""
+    schema = pa.schema([("node", pa.int64()), ("ks", pa.list_(pa.int64())), ("fp", pa.int64()), ("shingles", pa.binary())])
 
+    def run(batches):
         for batch in batches:
-            for k, node, fp, mark in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).to_numpy().view(np.uint64).tolist(), batch.column(3).to_pylist()):
-                if k != key:
-                    close()
-                    names, marks, key = [], [], k
-                    tree = LinkingBKTree(p.radius, lambda a, b, marks=marks: similarity(marks[a], marks[b]) >= p.similarity)
-                names.append(node)
-                marks.append(np.frombuffer(mark, np.uint8))
-                tree.add(fp)
-            if us:
-                yield as_batch({"u": us, "v": vs}, schema)
-                us.clear()
-                vs.clear()
-        close()
-        if us:
-            yield as_batch({"u": us, "v": vs}, schema)
+            for block in text_blocks(batch.column(2)):
+                hashes = [shingle_hashes(text, p.size) for text in _raw(block)]
+                fps = pa.array(np.array([fingerprint(h) for h in hashes], np.uint64).view(np.int64))
+                part = batch.slice(block.first, len(block))
+                yield as_batch({"node": part.column(0), "ks": part.column(1).cast(schema.field("ks").type), "fp": fps, "shingles": [np.unique(h).tobytes() for h in hashes]}, schema)
 
-    placed = calm.unionByName(busy).repartition("k").sortWithinPartitions("k")
-    return placed.mapInArrow(tidy(trees), "u long, v long").distinct()
+    if wanted.count() <= SENT_KEYS:
+        wanted = F.broadcast(wanted)
+    texts = docs.select(F.xxhash64(F.col("doc_id"), F.col("text")).alias("row_key"), "text").join(wanted, "row_key").dropDuplicates(["row_key"])
+    return texts.select("node", "ks", "text").mapInArrow(tidy(run), "node long, ks array<long>, fp long, shingles binary")
+
+
+def link_similar(docs: DataFrame, nodes: DataFrame, p: SimilarParams) -> DataFrame:
+    """Links (u, v) between nodes of one group; ``nodes`` has a row per node, one of ``docs``."""
+    schema = pa.schema([("u", pa.int64()), ("v", pa.int64())])
+    groups = close_groups(nodes, p).groupBy("node").agg(F.collect_list("k").alias("ks"))
+    wanted = cut_lineage(nodes.select("row_key", "node").join(groups, "node").select("row_key", "node", "ks"))
+    sets = shingle_sets(docs, wanted, p).select(F.explode("ks").alias("k"), "node", "fp", "shingles")
+    return _grouped(sets, schema, "u long, v long", lambda k: _Exact(p)).distinct()
 
 
 def similar_components(docs: DataFrame, p: SimilarParams = SimilarParams()) -> DataFrame:
     """doc_id, row_key, component_id for every row; component_id is the smallest id of the group."""
     printed = cut_lineage(similar_nodes(docs, p))
     distinct = printed.dropDuplicates(["node"])
-    roots = components(link_similar(distinct, p))
+    roots = components(link_similar(docs, distinct, p))
     placed = printed.groupBy("node").agg(F.min("doc_id").alias("least_id"))
     placed = placed.join(roots, "node", "left").select("node", "least_id", F.coalesce("root", "node").alias("root"))
     named = placed.groupBy("root").agg(F.min("least_id").alias("component_id"))
