@@ -196,6 +196,33 @@ def test_similar_pairs_near_the_bound_are_decided_exactly(spark):
     assert got == {2 * g + c: 2 * g + c * (not alike[g]) for g in range(80) for c in (0, 1)}
 
 
+def test_no_similar_pair_is_lost_to_crowds_or_radius(spark):
+    rng = np.random.default_rng(29)
+    rows, pairs = [], []
+    crowd = far = 0
+    while crowd < 3 or far < 3:
+        n, keep = ((60, 54) if crowd < 3 else (9, 8))
+        a = ["w%d" % i for i in rng.integers(0, 10**6, n)]
+        b = a[:keep] + ["v%d" % i for i in rng.integers(0, 10**6, n - keep)] if n == 60 else a[:keep]
+        ha, hb = (simhash.shingle_hashes(" ".join(x).encode(), 5) for x in (a, b))
+        assert len(set(ha) & set(hb)) >= 0.8 * len(set(ha) | set(hb))
+        la, lb = (simhash.least_shingles(h, 6) for h in (ha, hb))
+        if n == 60 and sum(x == y for x, y in zip(la, lb)) == 1:
+            crowd += 1
+        elif n == 9 and 18 < (simhash.fingerprint(ha) ^ simhash.fingerprint(hb)).bit_count() <= 24:
+            far += 1
+        else:
+            continue
+        pairs.append((len(rows), len(rows) + 1))
+        rows += [(len(rows), " ".join(a)), (len(rows) + 1, " ".join(b))]
+        # One text for each shingle, and so a third member for each shard of the pair.
+        rows += [(len(rows) + i, " ".join(a[i : i + 5])) for i in range(n - 4)] if n == 60 else []
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r.doc_id: r.component_id for r in simhash.similar_components(df, simhash.SimilarParams(crowd=2)).collect()}
+    assert [(got[a], got[b]) for a, b in pairs] == [(a, a) for a, _ in pairs]
+    assert len(set(got.values())) == len(rows) - len(pairs)
+
+
 # --- personal data ---
 
 

@@ -227,14 +227,17 @@ class SimilarParams:
     """Near copies by shingle similarity: SimHash BK-trees over shards of a shared least shingle.
 
     Sketches only discard pairs estimated below ``distant``, six standard errors
-    under ``similarity``; every link is verified on the shingle sets.
+    under ``similarity``; every link is verified on the shingle sets.  Distinct
+    shingles of similarity 0.8 give fingerprints 9.7 bits apart (standard
+    deviation 2.9); beyond ``radius`` was one pair in 20,000 in the worst case
+    (four of five shingles shared), none of 3,000 to 20,000 in longer texts.
     """
 
     size: int = 5
     similarity: float = 0.8
     distant: float = 0.65
-    radius: int = 18
-    keys: int = 6
+    radius: int = 24
+    keys: int = 9
     crowd: int = 512
 
 
@@ -298,7 +301,7 @@ def similar_nodes(docs: DataFrame, p: SimilarParams) -> DataFrame:
             for text in _raw(block):
                 h = shingle_hashes(text, p.size)
                 node.append(xxhash.xxh64_intdigest(b" ".join(text.lower().split()), SEED))
-                fps.append(fingerprint(h))
+                fps.append(fingerprint(np.unique(h)))
                 sketches.append(sketch(h))
                 least.append(np.array(least_shingles(h, p.keys), np.uint64).view(np.int64))
         signed = lambda x: pa.array(np.array(x, np.uint64).view(np.int64))
@@ -395,15 +398,19 @@ def close_groups(nodes: DataFrame, p: SimilarParams) -> DataFrame:
     """k (a group) and node: groups of a shard that hold every pair not told apart by sketches; equal groups once.
 
     A shard is the value of one least shingle, which two texts share with a
-    probability equal to their similarity.  A crowded shard is cut once more by
-    each of the other least shingles.
+    probability equal to their similarity.  A crowded shard is cut by the other
+    crowded least shingles of each member: a pair that also shares a calm one
+    meets there.  So a pair of similarity s is missed with a probability of at
+    most (1 - s)^K + K s (1 - s)^(K - 1), were all its shards crowded, and
+    (1 - s)^K if none is; for K = 9 keys and s = 0.8 that is 2e-5 and 5e-7.
     """
     schema = pa.schema([("k", pa.int64()), ("first", pa.int64()), ("node", pa.int64())])
-    each = nodes.select("node", "fp", "sketch", "least", F.posexplode("least").alias("i", "m")).withColumn("k", F.xxhash64("i", "m"))
+    each = nodes.select("node", "fp", "sketch", F.posexplode("least").alias("i", "m")).withColumn("k", F.xxhash64("i", "m"))
     crowded = cut_lineage(_crowded(each.select("k"), p))
     calm = each.join(crowded, "k", "left_anti").select("k", "node", "fp", "sketch")
-    busy = each.join(crowded, "k", "left_semi").select("k", "node", "fp", "sketch", F.col("i").alias("i0"), F.posexplode("least").alias("i", "m")).where("i <> i0")
-    busy = busy.select(F.xxhash64("k", "i", "m").alias("k"), "node", "fp", "sketch")
+    busy = each.join(crowded, "k", "left_semi").groupBy("node").agg(F.first("fp").alias("fp"), F.first("sketch").alias("sketch"), F.sort_array(F.collect_list("k")).alias("ks"))
+    busy = busy.select("node", "fp", "sketch", "ks", F.posexplode("ks").alias("i", "k0")).select("node", "fp", "sketch", "k0", F.explode(F.expr("slice(ks, i + 2, size(ks))")).alias("k1"))
+    busy = busy.select(F.xxhash64("k0", "k1").alias("k"), "node", "fp", "sketch")
     found = _grouped(calm.unionByName(busy), schema, "k long, first long, node long", lambda k: _Close(k, p))
     found = cut_lineage(found.select(F.xxhash64("k", "first").alias("k"), "node"))
     one = found.groupBy("k").agg(F.count(F.lit(1)).alias("n"), F.min("node").alias("least"), F.bit_xor(F.xxhash64("node")).alias("all")).groupBy("n", "least", "all").agg(F.min("k").alias("k"))
@@ -417,10 +424,10 @@ def shingle_sets(docs: DataFrame, wanted: DataFrame, p: SimilarParams) -> DataFr
     def run(batches):
         for batch in batches:
             for block in text_blocks(batch.column(2)):
-                hashes = [shingle_hashes(text, p.size) for text in _raw(block)]
+                hashes = [np.unique(shingle_hashes(text, p.size)) for text in _raw(block)]
                 fps = pa.array(np.array([fingerprint(h) for h in hashes], np.uint64).view(np.int64))
                 part = batch.slice(block.first, len(block))
-                yield as_batch({"node": part.column(0), "ks": part.column(1).cast(schema.field("ks").type), "fp": fps, "shingles": [np.unique(h).tobytes() for h in hashes]}, schema)
+                yield as_batch({"node": part.column(0), "ks": part.column(1).cast(schema.field("ks").type), "fp": fps, "shingles": [h.tobytes() for h in hashes]}, schema)
 
     if wanted.count() <= SENT_KEYS:
         wanted = F.broadcast(wanted)
