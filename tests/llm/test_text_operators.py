@@ -469,6 +469,20 @@ def test_toxicity(spark, edge):
     assert got == {1: 0, 2: 1, 3: 1, 4: 0}
 
 
+@pytest.fixture(scope="module")
+def tox_model(spark):
+    return toxicity.train(*(spark.read.parquet(f"/root/testdata/sf0.1/{t}.parquet") for t in ("documents", "labels")))
+
+
+def test_thinly_disguised_words_reach_the_lexicon(spark, tox_model):
+    base = "the thing and of it as then on for that was in to be " * 2
+    words = ["stu.pid", "st-upid", "st.up.id", "m.o.ron", "i.di.ot", "iddiot", "stuupiid", "st up id", "stu\u2019pid", "m o ron", "st\u200bupid"]
+    plain = ["well-known", "all will see too good", "don't", "www.example.com/of-the/this", "as she is in it", "class-room", "2024-05-06", "he said so to us"]
+    rows = [(i, base + w) for i, w in enumerate(words + plain)]
+    got = {r.doc_id: r.score for r in toxicity.score(spark.createDataFrame([(-1, base), *rows], "doc_id long, text string"), tox_model).collect()}
+    assert [w for i, w in enumerate(words + plain) if got[i] > got[-1] + 1e-9] == words
+
+
 # --- the pipeline ---
 
 
