@@ -273,6 +273,20 @@ def test_learned_spans(pii_model):
         assert not say(clean), clean
 
 
+@pytest.mark.parametrize("n", [40, 300, 5000])
+def test_long_secrets_are_proposed_whole(n):
+    secret = ("aB3dE5fG7h" * (n // 10 + 1))[:n]
+    for before, value in (("token=", secret), ("see ", secret), ("see ", secret.upper())):
+        raw = f"{before}{value} end".encode()
+        got = {(a, b) for a, b, kind in pii.candidates(raw) if kind == "secret"}
+        assert (len(before), len(before) + n) in got and max(b for _, b in got) == len(before) + n
+
+
+def test_long_secret_is_redacted_whole(spark, pii_model):
+    df = spark.createDataFrame([(1, "the token=" + "aB3dE5fG7h" * 30 + " was lost")], "doc_id long, text string")
+    assert "aB3d" not in pii.redact_column(df, pii_model).first().text
+
+
 def test_redaction(spark, pii_model):
     df = spark.createDataFrame([(1, "write bob@example.com or 10.0.0.1."), (2, None), (3, "clean")], "doc_id long, text string")
     assert {r.doc_id: r.text for r in pii.redact_column(df, pii_model).collect()} == {1: "write [EMAIL] or [IP].", 2: None, 3: "clean"}

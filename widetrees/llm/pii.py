@@ -101,9 +101,9 @@ GENERATORS = (
     ("ip", re.compile(rb"(?<![0-9A-Fa-f:])[0-9A-Fa-f]{1,4}(?::[0-9A-Fa-f]{1,4}){7}(?![0-9A-Fa-f:])")),
     ("id", re.compile(rb"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])")),
     ("id", re.compile(rb"\b[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?\b")),
-    ("secret", re.compile(rb"\b(?:pass(?:word|wd)?|pwd|token|secret|api[_ -]?key|key)\b\s{0,3}[=:]\s{0,3}[\"']?([^\s\"']{6,256})", re.I)),
-    ("secret", re.compile(rb"(?<![A-Za-z0-9])[A-Z0-9]{16,64}(?![A-Za-z0-9])")),
-    ("secret", re.compile(rb"(?<![A-Za-z0-9_/+-])[A-Za-z0-9_/+-]{20,256}(?![A-Za-z0-9_/+-])")),
+    ("secret", re.compile(rb"\b(?:pass(?:word|wd)?|pwd|token|secret|api[_ -]?key|key)\b\s{0,3}[=:]\s{0,3}[\"']?([^\s\"']{6,}+)", re.I)),
+    ("secret", re.compile(rb"(?<![A-Za-z0-9])[A-Z0-9]{16,}+(?![A-Za-z0-9])")),
+    ("secret", re.compile(rb"(?<![A-Za-z0-9_/+-])[A-Za-z0-9_/+-]{20,}+(?![A-Za-z0-9_/+-])")),
 )
 
 _CUES = (
