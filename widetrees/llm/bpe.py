@@ -13,8 +13,11 @@ special tokens in a text become their ids.  Decoding joins the tokens' strings
 by single blanks, because the file names no decoder.
 
 Edge cases: a null text counts as empty; an empty text has no ids, the digest of
-no bytes and an empty decoded text; repeated rows give repeated rows; other
-columns are ignored; a pre-token of any length is encoded whole.
+no bytes and an empty decoded text; repeated rows and ids give repeated rows; no
+rows give none; columns other than doc_id and text are ignored, whatever their
+names; equal ranks go to the leftmost pair; a pre-token of any length is encoded
+whole.  Letters, numbers, case and composition are those of the Unicode versions
+that the library was built with, code point by code point.
 """
 
 from __future__ import annotations
@@ -27,7 +30,6 @@ import unicodedata
 
 import numpy as np
 import pyarrow as pa
-import regex
 from pyspark.sql import DataFrame
 
 from widetrees.llm.common import as_batch, map_batches
@@ -45,6 +47,53 @@ _BLANK = r"\t-\r \x85\xa0  -     　"
 _LATIN = "À-ÖØ-öø-ɏ"
 _PLAIN = re.compile(f"[\\x00-\\x7f{_LATIN}]*")
 
+# The library's three Unicode versions, as ranges of code points in hexadecimal (fixed values).
+#: Letters and numbers that its pattern knows and Unicode 15.1 does not (added by 16.0).
+NEW_LETTERS = "1c89-1c8a a7cb-a7cd a7da-a7dc 105c0-105f3 10d4a-10d65 10d6f-10d85 10ec2-10ec4 11380-11389 1138b 1138e 11390-113b5 113b7 113d1 113d3 11bc0-11be0 13460-143fa 16100-1611d 16d40-16d6c 18cff 1e5d0-1e5ed 1e5f0"
+NEW_NUMBERS = "10d40-10d49 116d0-116e3 11bf0-11bf9 16130-16139 16d70-16d79 1ccf0-1ccf9 1e5f1-1e5fa"
+#: Marks younger than its composition tables (9.0): it neither reorders nor composes over them.
+YOUNG_MARKS = "7fd 898-89f 8ca-8d3 9fe c3c d3b-d3c eba 1715 1abf-1ace 1df6-1dfa a82c 10d24-10d27 10eab-10eac 10efd-10eff 10f46-10f50 10f82-10f85 11070 1133b 1145e 11839-1183a 11930 11938 1193d-1193e 11943 119e0 11a34 11a47 11a99 11d42 11d44-11d45 11d97 11f41-11f42 16ff0-16ff1 1e08f 1e130-1e136 1e2ae 1e2ec-1e2ef 1e4ec-1e4ef"
+#: Capitals whose lower case came with 16.0 and 17.0: stretches moved by a distance, and single pairs.
+NEW_CASES = ((0x10D50, 0x10D65, 0x20), (0x16EA0, 0x16EB8, 0x1B), (0x1C89, 0x1C89, 1), (0xA7CC, 0xA7CC, 1), (0xA7CE, 0xA7CE, 1), (0xA7D2, 0xA7D2, 1), (0xA7D4, 0xA7D4, 1), (0xA7DA, 0xA7DA, 1))
+NEW_CASE_PAIRS = {0xA7CB: 0x264, 0xA7DC: 0x19B}
+
+
+def _points(ranges: str) -> set[int]:
+    edge = [[int(x, 16) for x in r.split("-")] for r in ranges.split()]
+    return {c for e in edge for c in range(e[0], e[-1] + 1)}
+
+
+def _char_class(points: set[int]) -> str:
+    """The inside of a character class that holds exactly these code points."""
+    found: list[list[int]] = []
+    for c in sorted(points):
+        if found and found[-1][1] == c - 1:
+            found[-1][1] = c
+        else:
+            found.append([c, c])
+    return "".join(re.escape(chr(a)) + (f"-{re.escape(chr(b))}" if b > a else "") for a, b in found)
+
+
+def _category(first: str, added: str) -> set[int]:
+    """Code points of a general category in the library's version."""
+    if unicodedata.unidata_version != "15.1.0":
+        raise RuntimeError(f"the ranges above were compared with Unicode 15.1, not with Python's {unicodedata.unidata_version}")
+    return {c for c in range(0x110000) if unicodedata.category(chr(c))[0] == first} | _points(added)
+
+
+_YOUNG = re.compile(f"([{_char_class(_points(YOUNG_MARKS))}])")
+_CASES = {c: c + d for a, b, d in NEW_CASES for c in range(a, b + 1)} | NEW_CASE_PAIRS | {ord("Σ"): ord("σ")}
+_CASED = re.compile(f"[{_char_class(set(_CASES))}]")
+
+
+def composed(text: str) -> str:
+    """NFC with the composition tables of the library's version."""
+    if text.isascii() or unicodedata.is_normalized("NFC", text):
+        return text
+    if _YOUNG.search(text):
+        return "".join(unicodedata.normalize("NFC", part) for part in _YOUNG.split(text))
+    return unicodedata.normalize("NFC", text)
+
 
 class MinTree:
     """Minimum segment tree with point update over a fixed number of leaves."""
@@ -94,9 +143,10 @@ class WordBPE:
             if left in self.vocab and right in self.vocab and joined is not None:
                 self.merge.setdefault((self.vocab[left], self.vocab[right]), (rank, joined))
         pattern = next(p["pattern"]["Regex"] for p in spec["pre_tokenizer"]["pretokenizers"] if p["type"] == "Split")
-        self._any = regex.compile(pattern.replace(r"\s", _BLANK), regex.V0)
+        letters, numbers = _char_class(_category("L", NEW_LETTERS)), _char_class(_category("N", NEW_NUMBERS))
+        self._any = re.compile(pattern.replace(r"[\p{L}]", f"[{letters}]").replace(r"[\p{N}]", f"[{numbers}]").replace(r"\s\p{L}\p{N}", _BLANK + letters + numbers))
         plain = pattern.replace(r"[\p{L}]", f"[a-zA-Z{_LATIN}]").replace(r"[\p{N}]", "[0-9]").replace(r"\s\p{L}\p{N}", f"{_BLANK}a-zA-Z0-9{_LATIN}")
-        self._plain = re.compile(plain) if r"\p" not in plain else self._any
+        self._plain = re.compile(plain)
         self._cut = re.compile("(" + "|".join(map(re.escape, sorted(self.special, key=len, reverse=True))) + ")") if self.special else None
         self._symbol = byte_symbols()
         self._memo: dict[str, tuple[bytes, str]] = {}
@@ -161,9 +211,9 @@ class WordBPE:
 
     def split(self, text: str) -> list[str]:
         """Pre-tokens of a text without special strings."""
-        if not text.isascii() and not unicodedata.is_normalized("NFC", text):
-            text = unicodedata.normalize("NFC", text)
-        text = text.replace("Σ", "σ").lower() if "Σ" in text else text.lower()
+        text = composed(text)
+        # Case goes by character: no form depends on what follows.
+        text = (text.translate(_CASES) if not text.isascii() and _CASED.search(text) else text).lower()
         return (self._plain if text.isascii() or _PLAIN.fullmatch(text) else self._any).findall(text)
 
     def encode_packed(self, text: str) -> tuple[bytes, str]:
