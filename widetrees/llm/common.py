@@ -68,15 +68,17 @@ def bounded_ids(df: DataFrame, limit: int, key: str = "doc_id") -> DataFrame:
     return ids.orderBy(F.xxhash64(F.lit("sample"), key), key).limit(limit)
 
 
-def labelled_sample(docs: DataFrame, target: DataFrame, limit: int) -> DataFrame:
-    """``docs`` text joined with at most ``limit`` target rows.
+def labelled_sample(docs: DataFrame, target: DataFrame, limit: int, *extra: str) -> DataFrame:
+    """``docs`` text (and ``extra`` columns) joined with at most ``limit`` target rows.
 
     ``target`` has doc_id and y.  The sample's ids are bounded by ``limit``, so
-    sending them to every task is safe; repeated rows of an id count once.
+    sending them to every task is safe; of repeated rows of an id the one of the
+    smallest text counts.
     """
     one = target.where(F.col("y").isNotNull() & F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.max("y").alias("y"))
     picked = one.orderBy(F.xxhash64(F.lit("sample"), "doc_id"), "doc_id").limit(limit)
-    return docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id").groupBy("doc_id", "y").agg(F.min("text").alias("text"))
+    one = docs.select("doc_id", "text", *extra).join(F.broadcast(picked), "doc_id").groupBy("doc_id", "y").agg(F.min(F.struct("text", *extra)).alias("s"))
+    return one.select("doc_id", "y", "s.text", *[f"s.{c}" for c in extra])
 
 
 def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -11,9 +11,11 @@ a hash of the id) and sent to the tasks; its size is fixed by ``dims`` and
 ``rank``.  Scoring is one pass over the texts.
 
 Edge cases: null or empty texts are scored from their (empty) statistics;
-missing n_chars is a metadata value of its own; without any usable label the
-score is 0.5 for every document; repeated rows give repeated rows; other
-columns are ignored.
+missing n_chars is a metadata value of its own, and a state (or word) that no
+fitted row has adds nothing; without any usable label the score is 0.5 for every
+document; repeated rows give repeated rows (in the sample, the smallest text of
+an id counts); no rows give none; other columns are ignored, whatever their
+names.
 """
 
 from __future__ import annotations
@@ -205,6 +207,10 @@ def fit(features: list[Features], y: np.ndarray, params: FMParams) -> FactorMach
         if now < best:
             best, kept = now, (model.bias, model.linear.copy(), model.factors.copy())
     model.bias, model.linear, model.factors = kept
+    # Features that no fitted row has keep no random factors.
+    unseen = np.ones(size, bool)
+    unseen[np.concatenate([ids_list[i] for i in train])] = False
+    model.factors[unseen] = 0
     return model
 
 
@@ -216,9 +222,7 @@ def _kernel_columns(docs: DataFrame) -> DataFrame:
 def train(docs: DataFrame, labels: DataFrame, params: FMParams = FMParams()) -> FactorMachine:
     """Fit on labelled rows that are not held out (crc32 of the id modulo 4 is 2)."""
     target = labels.select("doc_id", F.col("quality").cast("double").alias("y")).where(~held_out(4, 2))
-    sample = labelled_sample(docs, target, params.max_labelled)
-    if "n_chars" in docs.columns:
-        sample = sample.withColumn("n_chars", F.length("text"))
+    sample = labelled_sample(docs, target, params.max_labelled, *(["n_chars"] if "n_chars" in docs.columns else []))
     schema = pa.schema([("y", pa.float64()), ("bounds", pa.list_(pa.int64())), ("words", pa.list_(pa.int32())), ("stats", pa.list_(pa.float64())), ("meta", pa.list_(pa.int64()))])
 
     def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
@@ -234,7 +238,7 @@ def train(docs: DataFrame, labels: DataFrame, params: FMParams = FMParams()) ->
                 cols["meta"].append([f.meta[i]])
         return as_batch(cols, schema)
 
-    rows = map_batches(_kernel_columns(sample), kernel, "y double, bounds array<long>, words array<int>, stats array<double>, meta array<long>").toArrow()
+    rows = map_batches(_kernel_columns(sample.orderBy("doc_id")), kernel, "y double, bounds array<long>, words array<int>, stats array<double>, meta array<long>").toArrow()
     y = rows.column("y").to_numpy()
     flat = lambda c: rows.column(c).combine_chunks().flatten().to_numpy()
     features = [Features(np.concatenate(([0], np.cumsum(flat("bounds")))), flat("words").astype(np.int64), flat("stats").reshape(len(y), -1), flat("meta"))] if len(y) else []
