@@ -14,16 +14,21 @@ weak labels say whether the fixed patterns accept the same span, together with
 generated examples of every kind and of common look-alikes (dates, versions,
 prices, hashes).  Everything else sees every whole text.
 
-Matching works on UTF-8 bytes in time linear in the text; offsets are reported
-in code points, end exclusive.  Edge cases: a null text counts as empty; no
-spans give the digest of an empty string and an empty list; repeated rows give
-repeated rows; texts of any length are searched whole.
+Matching works on UTF-8 bytes in time linear in the text and, for overlaps,
+logarithmic in its spans; offsets are reported in code points, end exclusive.
+Edge cases: a null text counts as empty; no spans give the digest of an empty
+string and an empty list; spans that start together are listed by kind; equal
+scores go to the earlier, then the longer candidate; repeated rows and ids give
+repeated rows; no rows give none; columns other than doc_id and text are ignored
+(and kept by the redaction), whatever their names; texts of any length are
+searched whole, and values of any length are proposed whole.
 """
 
 from __future__ import annotations
 
 import bisect
 import hashlib
+import itertools
 import math
 import re
 from collections import Counter
@@ -46,7 +51,6 @@ _IP = re.compile(rb"(?<![0-9])[0-9]++(?:\.[0-9]++){3}")
 _CARD = re.compile(rb"[0-9](?:[ -]?[0-9])++")
 _PHONE = re.compile(rb"\+[0-9][ ().0-9-]+[0-9]")
 _LOCAL_BYTES = frozenset(b"ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
-_ANY = re.compile(rb"[0-9@]| at |\bat\b|[\[(]at[\])]|assw|oken|ecret|AKIA|[kK]ey")
 
 
 def luhn(digits: bytes) -> bool:
@@ -93,8 +97,8 @@ def base_spans(raw: bytes) -> list[tuple[int, int, str]]:
 
 #: High-recall patterns by kind; group 1, where there is one, is the span itself.
 GENERATORS = (
-    ("email", re.compile(rb"[A-Za-z0-9._%+-]{2,64}(?: ?[\[(]at[\])] ?| at )[A-Za-z0-9-]{2,63}(?:(?: ?[\[(]dot[\])] ?| dot |\.)[A-Za-z0-9-]{2,63}){1,4}", re.I)),
-    ("email", re.compile(rb"[A-Za-z0-9._%+-]{1,64}@[A-Za-z0-9-]{1,63}(?:\.[A-Za-z0-9-]{1,63}){1,8}")),
+    ("email", re.compile(rb"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]{2,}+(?: ?[\[(]at[\])] ?| at )[A-Za-z0-9-]{2,}+(?:(?: ?[\[(]dot[\])] ?| dot |\.)[A-Za-z0-9-]{2,}+)+", re.I)),
+    ("email", re.compile(rb"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)+")),
     ("phone", re.compile(rb"(?<![0-9.])(?:\+|00|\()?[0-9]{2,4}\)?(?:[ ./-][0-9]{2,4}){1,4}(?![0-9])")),
     ("card", re.compile(rb"(?<![0-9])[0-9]{4}(?:[ -]?[0-9]{4}){2,3}[0-9]{0,3}(?![0-9])")),
     ("ip", re.compile(rb"(?<![0-9.])[0-9]{1,3}(?:\.[0-9]{1,3}){3}(?![0-9])")),
@@ -106,6 +110,9 @@ GENERATORS = (
     ("secret", re.compile(rb"(?<![A-Za-z0-9_/+-])[A-Za-z0-9_/+-]{20,}+(?![A-Za-z0-9_/+-])")),
 )
 
+#: What every proposal holds: a digit, an at sign in some spelling, a keyword with its mark, or eight groups of an address.
+_ANY = re.compile(rb"[0-9@]|[ \[(]at[\]) ]|(?:pass(?:word|wd)?|pwd|token|secret|key)\s{0,3}[=:]|(?::[0-9A-F]{1,4}){7}", re.I)
+
 _CUES = (
     re.compile(rb"tel|phone|call|mobile|fax|whatsapp|text me", re.I),
     re.compile(rb"mail|contact|write to|reach", re.I),
@@ -147,8 +154,28 @@ def features(raw: bytes, a: int, b: int, kind: str) -> list[float]:
     ]
 
 
+class Cover:
+    """Sorted spans, asked in logarithmic time."""
+
+    def __init__(self, spans: list[tuple[int, int, str]]):
+        self.starts = [s[0] for s in spans]
+        self.reach = list(itertools.accumulate((s[1] for s in spans), max))
+
+    def meets(self, a: int, b: int) -> bool:
+        """Does some span overlap [a, b)?"""
+        i = bisect.bisect_left(self.starts, b)
+        return i > 0 and self.reach[i - 1] > a
+
+    def holds(self, a: int, b: int) -> bool:
+        """Does some span hold all of [a, b)?"""
+        i = bisect.bisect_right(self.starts, a)
+        return i > 0 and self.reach[i - 1] >= b
+
+
 def candidates(raw: bytes) -> list[tuple[int, int, str]]:
     """Overlapping proposals of every generator, without repeats."""
+    if not _ANY.search(raw):
+        return []
     found = {}
     for kind, pattern in GENERATORS:
         g = 1 if pattern.groups else 0
@@ -325,11 +352,12 @@ def train(docs: DataFrame, params: PIIParams = PIIParams()) -> PIIModel:
         xs, ys, hs = [], [], []
         for text in batch.column(0):
             raw = (text.as_py() or "").encode()
-            base = {(a, b, k) for a, b, k in base_spans(raw)}
-            for a, b, kind in candidates(raw) if _ANY.search(raw) else ():
+            base = base_spans(raw)
+            cover = {kind: Cover([s for s in base if s[2] == kind]) for kind in BASE_KINDS}
+            for a, b, kind in candidates(raw):
                 if kind in BASE_KINDS:
                     xs.append([float(v) for v in features(raw, a, b, kind)])
-                    ys.append(int(any(a < e and s < b and k == kind for s, e, k in base)))
+                    ys.append(int(cover[kind].meets(a, b)))
                     hs.append(int.from_bytes(hashlib.sha256(raw[max(0, a - 8) : b]).digest()[:7], "little"))
         return as_batch({"x": xs, "y": ys, "h": hs}, schema)
 
@@ -366,32 +394,35 @@ def fit(x: np.ndarray, y: np.ndarray, params: PIIParams = PIIParams()) -> PIIMod
     return PIIModel(BoostedTrees.fit(x, y), (float(a), float(b)), threshold)
 
 
+#: Candidates that are scored at once.
+CHUNK = 20_000
+
+
 def find(raw: bytes, model: PIIModel) -> tuple[list[tuple[int, int, str]], list[tuple[int, int, str]]]:
-    """Base spans and all selected spans of a text, in bytes."""
+    """Base spans and all selected spans of a text, in bytes.
+
+    A candidate inside a base span adds nothing and is not scored; one that
+    reaches beyond is.  Of overlapping candidates the better scored stays, then
+    the earlier, the longer, the kind listed first.
+    """
     base = base_spans(raw)
-    if not _ANY.search(raw):
-        return base, base
-    proposed = [c for c in candidates(raw) if not any(a < c[1] and c[0] < b for a, b, _ in _near(base, c))]
-    if not proposed:
+    cover = Cover(base)
+    proposed = [c for c in candidates(raw) if not cover.holds(c[0], c[1])]
+    kept = []
+    for at in range(0, len(proposed), CHUNK):
+        part = proposed[at : at + CHUNK]
+        score = model.score(np.array([features(raw, *c) for c in part], float))
+        kept += [(-float(s), c[0], -c[1], KINDS.index(c[2])) for s, c in zip(score, part) if s >= model.threshold[c[2]]]
+    if not kept:
         return base, base
-    x = np.array([features(raw, *c) for c in proposed], float)
-    score = model.score(x)
-    taken: list[tuple[int, int, str]] = []
-    kept = sorted(((-float(s), c) for s, c in zip(score, proposed) if s >= model.threshold[c[2]]))
-    starts: list[int] = []
-    for _, c in kept:
-        i = bisect.bisect_left(starts, c[0])
-        if (i < len(taken) and taken[i][0] < c[1]) or (i and taken[i - 1][1] > c[0]):
-            continue
-        starts.insert(i, c[0])
-        taken.insert(i, c)
+    used, taken = bytearray(len(raw)), []
+    for _, a, b, kind in sorted(kept):
+        if used.find(1, a, -b) < 0:
+            used[a:-b] = b"\1" * (-b - a)
+            taken.append((a, -b, KINDS[kind]))
     return base, sorted([*base, *taken], key=lambda s: (s[0], KINDS.index(s[2]), s[1]))
 
 
-def _near(base: list[tuple[int, int, str]], c: tuple[int, int, str]) -> list[tuple[int, int, str]]:
-    return [s for s in base if s[0] < c[1] and c[0] < s[1]]
-
-
 def _points(raw: bytes, spans: list[tuple[int, int, str]]) -> list[tuple[int, int, str]]:
     if not spans or raw.isascii():
         return spans
