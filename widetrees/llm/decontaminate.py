@@ -10,10 +10,18 @@ match earns, must hold enough matching words.
 Benchmark items enter in blocks of bounded size, each block one pass over the
 texts, so nothing that is sent to the tasks grows with either table.
 
-Edge cases: null and empty texts or items match nothing; items shorter than the
-masks are matched as a whole run of words, items under ``min_words`` words not
-at all; equal items count once, under the smallest id; repeated rows give
-repeated rows; long texts are read whole.
+Items of fewer than ``short`` words, which masks may miss, are also seeded by
+contiguous pieces: one more piece than the substitutions that verification
+accepts in a whole copy, so that one piece is always intact.  Words that repeat
+many times in a text and in an item give as many alignments as there are places,
+not as pairs of places: a correlation by Fourier transform finds them.
+
+Edge cases: null and empty texts or items match nothing, nor do items under
+``min_words`` words; equal items count once, under the smallest id; of a text's
+alignments with an item that hold equally many matching words the one that starts
+first is reported; repeated rows and ids give repeated rows; no rows on either
+side give none; columns other than doc_id and text (item_id and text) are
+ignored, whatever their names; long texts are read whole.
 """
 
 from __future__ import annotations
@@ -30,7 +38,7 @@ from pyspark.sql import functions as F
 
 from widetrees.llm.common import Block, Hasher, as_batch, spans_of, text_blocks, tidy
 
-#: Masks of weight six that detect up to every fifth word substituted (fixed values).
+#: Masks of weight six and seven for up to every fifth word substituted (fixed values).
 MASKS = ("111010111", "11011000111", "1101010011", "111111")
 
 
@@ -38,6 +46,7 @@ MASKS = ("111010111", "11011000111", "1101010011", "111111")
 class SeedParams:
     masks: tuple[str, ...] = MASKS
     min_words: int = 5
+    short: int = 20
     enough: int = 10
     share: float = 0.8
     mismatch: float = 1.5
@@ -91,17 +100,20 @@ class SeedIndex:
             if len(w) >= params.min_words:
                 seen.setdefault(w.tobytes(), i)
         items, ids = [np.frombuffer(k, np.uint64) for k in seen], list(seen.values())
-        longest = max(map(len, params.masks))
-        masks = [*params.masks, *("1" * n for n in sorted({len(w) for w in items if len(w) < longest}) if "1" * n not in params.masks)]
-        keys, item, at = [], [], []
+        seeds, masks = [(k, m, None) for k in range(len(items)) for m in params.masks], list(params.masks)
         for k, w in enumerate(items):
-            for m in masks:
-                if m not in params.masks and len(m) != len(w):
-                    continue
-                h = seed_hashes(w, m)
-                keys.append(h)
-                item.append(np.full(len(h), k))
-                at.append(np.arange(len(h)))
+            if len(w) < params.short:
+                pieces = 1 + len(w) - int(np.ceil(params.share * len(w)))
+                size = len(w) // pieces
+                seeds.append((k, "1" * size, np.arange(pieces) * size))
+                masks += ["1" * size] * ("1" * size not in masks)
+        keys, item, at = [], [], []
+        for k, m, places in sorted(seeds, key=lambda x: x[0]):
+            h = seed_hashes(items[k], m)
+            places = np.arange(len(h)) if places is None else places
+            keys.append(h[places])
+            item.append(np.full(len(places), k))
+            at.append(places)
         cat = lambda x, t: np.concatenate(x).astype(t) if x else np.zeros(0, t)
         keys, item, at = cat(keys, np.uint64), cat(item, np.int64), cat(at, np.int64)
         order = np.argsort(keys, kind="stable")
@@ -114,25 +126,53 @@ class SeedIndex:
     def overlaps(self, block: Block) -> list[tuple[int, int, int, int, int]]:
         """(text, item id, first word in the text, words, matching words), the best of each text and item."""
         w, first = word_hashes(block)
-        found: set[tuple[int, int, int]] = set()
-        for mask in self.masks:
-            h = seed_hashes(w, mask)
-            maybe = np.flatnonzero(self.bitmap[(h >> self.shift).astype(np.int64)])
-            lo, hi = np.searchsorted(self.keys, h[maybe], "left"), np.searchsorted(self.keys, h[maybe], "right")
-            n = hi - lo
-            if not n.any():
-                continue
-            where = np.repeat(maybe, n)
-            entry = np.repeat(lo, n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
-            text = np.searchsorted(first, where, "right") - 1
-            inside = where + len(mask) <= first[text + 1]
-            found.update(zip(text[inside].tolist(), self.item[entry][inside].tolist(), (where - first[text] - self.at[entry])[inside].tolist()))
-        best: dict[tuple[int, int], tuple[int, int, int]] = {}
-        for text, k, shift in found:
-            got = self.verify(w[first[text] : first[text + 1]], self.items[k], shift)
-            if got and got[2] > best.get((text, k), (0, 0, 0))[2]:
-                best[text, k] = got
-        return [(t, self.ids[k], *v) for (t, k), v in sorted(best.items())]
+        parts = [hits for mask in self.masks for hits in self._alignments(w, first, mask)]
+        if not parts:
+            return []
+        text, k, shift = _distinct(*map(np.concatenate, zip(*parts)))
+        out = []
+        cuts = np.flatnonzero(np.diff(text) | np.diff(k)) + 1
+        for run in np.split(np.arange(len(text)), cuts):
+            t, i = int(text[run[0]]), int(k[run[0]])
+            words, item, best = w[first[t] : first[t + 1]], self.items[i], None
+            for s in shift[run].tolist():
+                got = self.verify(words, item, s)
+                if got and (best is None or (-got[2], got[0]) < (-best[2], best[0])):
+                    best = got
+                    if got[2] == len(item):
+                        break  # shifts rise: no later one starts earlier or matches more
+            if best:
+                out.append((t, self.ids[i], *best))
+        return sorted(out)
+
+    def _alignments(self, w: np.ndarray, first: np.ndarray, mask: str) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+        """Distinct (text, item, shift) that a mask's seeds propose, in parts of bounded size."""
+        h = seed_hashes(w, mask)
+        where = np.flatnonzero(self.bitmap[(h >> self.shift).astype(np.int64)])
+        text = np.searchsorted(first, where, "right") - 1
+        inside = where + len(mask) <= first[text + 1]
+        where, text = where[inside], text[inside]
+        lo, hi = np.searchsorted(self.keys, h[where], "left"), np.searchsorted(self.keys, h[where], "right")
+        some = hi > lo
+        where, text, lo, n = where[some], text[some], lo[some], (hi - lo)[some]
+        if not len(where):
+            return
+        _, group, size = np.unique(np.stack([text, lo]), axis=1, return_inverse=True, return_counts=True)
+        group = group.reshape(-1)
+        many = size[group] * n > MANY
+        a = np.flatnonzero(~many)
+        for part in np.split(a, np.flatnonzero(np.diff(np.cumsum(n[a]) // PART)) + 1):
+            m = n[part]
+            entry = np.repeat(lo[part], m) + np.arange(m.sum()) - np.repeat(np.cumsum(m) - m, m)
+            t = np.repeat(text[part], m)
+            yield _distinct(t, self.item[entry], np.repeat(where[part], m) - first[t] - self.at[entry])
+        for g in np.unique(group[many]).tolist():
+            places = np.flatnonzero(group == g)
+            t, entries = int(text[places[0]]), slice(int(lo[places[0]]), int(lo[places[0]] + n[places[0]]))
+            here = where[places] - first[t]
+            for k in np.unique(self.item[entries]).tolist():
+                shift = differences(here, self.at[entries][self.item[entries] == k])
+                yield np.full(len(shift), t), np.full(len(shift), k), shift
 
     def verify(self, words: np.ndarray, item: np.ndarray, shift: int) -> tuple[int, int, int] | None:
         """Best run of the alignment that puts the item's first word at ``shift``."""
@@ -148,9 +188,36 @@ class SeedIndex:
         return (a + start, end - start, hits) if hits >= need and hits >= p.share * (end - start) else None
 
 
+#: Pairs of places of one seed that are listed one by one, and pairs listed at a time.
+MANY, PART = 1 << 12, 1 << 21
+
+
+def _distinct(text: np.ndarray, item: np.ndarray, shift: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Sorted distinct triples."""
+    order = np.lexsort((shift, item, text))
+    text, item, shift = text[order], item[order], shift[order]
+    new = np.ones(len(text), bool)
+    new[1:] = (np.diff(text) != 0) | (np.diff(item) != 0) | (np.diff(shift) != 0)
+    return text[new], item[new], shift[new]
+
+
+def differences(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Distinct values of x - y, by correlation where listing all pairs would take longer."""
+    low, width = int(a.min() - b.max()), int(a.max() - a.min() + b.max() - b.min()) + 1
+    if len(a) * len(b) <= 16 * width:
+        return np.unique(np.subtract.outer(a, b))
+    size = 1 << (width - 1).bit_length()
+    x, y = np.zeros(size), np.zeros(size)
+    x[a - a.min()] = 1
+    y[b.max() - b] = 1
+    return low + np.flatnonzero(np.fft.irfft(np.fft.rfft(x) * np.fft.rfft(y), size)[:width] > 0.5)
+
+
 def _indexes(benchmark: DataFrame, params: SeedParams) -> Iterator[Broadcast]:
     """One broadcast index for each block of benchmark items."""
-    items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.lower(F.coalesce("text", F.lit(""))).alias("text")).where("item_id is not null")
+    items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.trim(F.regexp_replace(F.lower("text"), r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+", " ")).alias("text"))
+    # Equal items meet before blocks are cut.
+    items = items.where("item_id is not null and text <> ''").groupBy("text").agg(F.min("item_id").alias("item_id"))
     size = items.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     blocks = max(1, -(-size // params.block_bytes))
     for b in range(blocks):
