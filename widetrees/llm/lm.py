@@ -13,20 +13,26 @@ They are exchanged in packed form:
 1. texts become *bundles* (some thousand documents): a sorted vocabulary of
    hashes with local counts and the token sequence as ranks by local count,
    checkpointed once;
-2. a bundle's distinct n-grams, cut by hash range, travel to the range's owner
-   as delta-coded blocks with their local counts;
-3. the owner adds the blocks up and answers every block with the totals, in the
-   block's own order, so answers carry no keys;
+2. a bundle's distinct n-grams, cut by hash range, travel as delta-coded blocks
+   with their local counts; some hundred bundles of a group merge range by range,
+   and the merged blocks, cut finer, merge again across groups until one group is
+   left;
+3. the owner of a finest range adds its blocks up and answers every block with the
+   totals, in the block's own order, so answers carry no keys; answers go back down
+   the way the blocks came;
 4. bundles meet their answers twice: once for the EM statistics (a histogram of
    quantised estimates), once to score.
 
-A block holds at least one n-gram, so there are never more rows to exchange
-than distinct n-grams of bundles, and both a bundle and an owner's range have a
-bounded size at any scale.  Frequent words meet as one count per bundle.
+With ``radix`` sources to a group and as many cuts to a block, a level exchanges
+``radix`` rows for each bundle, so rows and bytes grow in proportion to the corpus
+(times the number of levels, its logarithm), and a task holds no more n-grams than
+a bundle has.  Frequent words meet as one count per bundle.
 
-Edge cases: a null text counts as empty; an empty text is one end token;
-without training rows the counts are zero and the model is uniform; repeated
-rows give repeated rows; a text of any length stays in one bundle.
+Edge cases: a null text counts as empty; an empty text is one end token; without
+training rows the counts are zero and the model is uniform; no rows give none;
+repeated rows and ids give repeated rows, each counted; nothing depends on ties;
+columns other than doc_id and text are ignored, whatever their names; a text of
+any length stays in one bundle.
 """
 
 from __future__ import annotations
@@ -51,7 +57,7 @@ _Q2, _Q1 = 64, 128
 @dataclass(frozen=True)
 class LMParams:
     bundle_bytes: int = 8 << 20
-    range_grams: int = 2_000_000
+    radix: int = 256
     unigram_bits: int = 56
     bigram_bits: int | None = None
     rounds: int = 60
@@ -172,49 +178,111 @@ def _opened(row: dict) -> Bundle:
     return Bundle(row["doc_ids"], np.frombuffer(row["held"], np.uint8).astype(bool), np.concatenate(([0], np.cumsum(lengths))), unpack_sorted(row["vocabulary"]), tokens)
 
 
-def _cuts(values: np.ndarray, bits: int, ranges: int) -> np.ndarray:
-    """Bounds of the hash ranges in a sorted array of ``bits``-bit values."""
-    edges = np.arange(1, ranges, dtype=np.uint64) << np.uint64(bits - ranges.bit_length() + 1) if ranges > 1 else np.zeros(0, np.uint64)
+def _cuts(values: np.ndarray, bits: int, ranges: int, first: int, n: int) -> np.ndarray:
+    """Bounds of ``n`` consecutive hash ranges from the ``first`` of ``ranges``, in a sorted array of ``bits``-bit values that lie in them."""
+    edges = (np.arange(1, n, dtype=np.uint64) + np.uint64(first)) << np.uint64(bits - ranges.bit_length() + 1) if n > 1 else np.zeros(0, np.uint64)
     return np.concatenate(([0], np.searchsorted(values, edges), [len(values)]))
 
 
-_BLOCK_DDL = "part long, bundle long, u binary, uc binary, b binary, bc binary"
-_ANSWER_DDL = "bundle long, part long, u binary, b binary, v long, n long"
+# A block: who sent it (its own range: ``up``), the group it merges in, its finer range, keys and counts.
+_BLOCK = pa.schema([*[(c, pa.int64()) for c in ("source", "up", "team", "part")], *[(c, pa.binary()) for c in ("u", "uc", "b", "bc")]])
+_BLOCK_DDL = "source long, up long, team long, part long, u binary, uc binary, b binary, bc binary"
+_ANSWER = pa.schema([*[(c, pa.int64()) for c in ("source", "up", "part")], ("u", pa.binary()), ("b", pa.binary()), ("v", pa.int64()), ("n", pa.int64())])
+_ANSWER_DDL = "source long, up long, part long, u binary, b binary, v long, n long"
 
 
-def counts(packed: DataFrame, params: LMParams, ranges: int) -> DataFrame:
-    """Answers (bundle, part, totals of its unigrams and bigrams in that hash range), checkpointed."""
-    block = pa.schema([("part", pa.int64()), ("bundle", pa.int64()), *[(c, pa.binary()) for c in ("u", "uc", "b", "bc")]])
-    answer = pa.schema([("bundle", pa.int64()), ("part", pa.int64()), ("u", pa.binary()), ("b", pa.binary()), ("v", pa.int64()), ("n", pa.int64())])
+@dataclass(frozen=True)
+class Exchange:
+    """How blocks merge: ``radix`` (a power of two) sources to a team and cuts to a block, on ``levels`` levels."""
+
+    sources: int
+    radix: int
+    levels: int
+
+    @classmethod
+    def plan(cls, bundles: int, most: int) -> Exchange:
+        levels = 1
+        while most**levels < bundles:
+            levels += 1
+        radix = 1
+        while radix**levels < bundles:
+            radix *= 2
+        return cls(bundles, radix, levels)
+
+    def team(self, level: int, source: int) -> int:
+        """The team of a source; bundles are dealt to the first level's teams by a hash of their number."""
+        if level == self.levels:
+            return 0
+        return int(mix(np.array([source], np.uint64))[0]) % -(-self.sources // self.radix) if level == 1 else source // self.radix
+
+
+def _cut_block(x: Exchange, params: LMParams, level: int, source: int, up: int, u, uc, b, bc) -> list[tuple]:
+    """A block of range ``up`` cut into the ranges of ``level``."""
+    out, first, ranges = [], up * x.radix, x.radix**level
+    ub, bb = (_cuts(v, bits, ranges, first, x.radix) for v, bits in ((u, params.unigram_bits), (b, params.bigram_bits)))
+    for p in range(x.radix):
+        (i, j), (k, m) = ub[p : p + 2], bb[p : p + 2]
+        if j > i or m > k:
+            out.append((source, up, x.team(level, source), first + p, pack_sorted(u[i:j]), pack(uc[i:j]), pack_sorted(b[k:m]), pack(bc[k:m])))
+    return out
+
+
+def _merged(keys: list[bytes], local: list[bytes]) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
+    """Distinct keys of some blocks, their summed counts, and each block's places among them."""
+    parts = [unpack_sorted(k) for k in keys]
+    every, place = np.unique(np.concatenate(parts), return_inverse=True)
+    sums = np.bincount(place, np.concatenate([unpack(c) for c in local]).astype(np.float64), len(every)).astype(np.int64)
+    return every, sums, np.split(place, np.cumsum([len(p) for p in parts])[:-1])
+
+
+def _answers(rows: dict[str, list], uni: list[np.ndarray], bi: list[np.ndarray], v: int = 0, n: int = 0) -> pa.Table:
+    first = lambda x: [int(x)] + [0] * (len(uni) - 1)
+    return pa.table({"source": rows["source"], "up": rows["up"], "part": rows["part"], "u": [pack(t) for t in uni], "b": [pack(t) for t in bi], "v": first(v), "n": first(n)}, schema=_ANSWER)
+
+
+def counts(packed: DataFrame, params: LMParams, x: Exchange) -> tuple[DataFrame, DataFrame]:
+    """Answers (bundle, part, totals of its unigrams and bigrams in that hash range), and (v, n) whose sums are corpus totals; checkpointed."""
+
+    def blocks_of(rows: list[tuple]) -> dict[str, list]:
+        return {c: [r[i] for r in rows] for i, c in enumerate(_BLOCK.names)}
 
     def cut(batches):
         for batch in batches:
             for row in batch.to_pylist():
                 g = _opened(row).grams(params.bigram_bits)
-                ub, bb = _cuts(g.unigrams, params.unigram_bits, ranges), _cuts(g.bigrams, params.bigram_bits, ranges)
-                cols: dict[str, list] = {c: [] for c in block.names}
-                for p in range(ranges):
-                    (i, j), (k, m) = ub[p : p + 2], bb[p : p + 2]
-                    if j > i or m > k:
-                        for c, v in zip(block.names, (p, row["bundle"], pack_sorted(g.unigrams[i:j]), pack(g.uni_count[i:j]), pack_sorted(g.bigrams[k:m]), pack(g.bi_count[k:m]))):
-                            cols[c].append(v)
-                yield as_batch(cols, block)
-
-    def total(keys: list[bytes], local: list[bytes]):
-        parts = [unpack_sorted(k) for k in keys]
-        every, place = np.unique(np.concatenate(parts), return_inverse=True)
-        sums = np.bincount(place, np.concatenate([unpack(c) for c in local]).astype(np.float64), len(every)).astype(np.int64)
-        return sums, np.split(sums[place], np.cumsum([len(p) for p in parts])[:-1])
+                yield as_batch(blocks_of(_cut_block(x, params, 1, row["bundle"], 0, g.unigrams, g.uni_count, g.bigrams, g.bi_count)), _BLOCK)
+
+    def climb(level: int):
+        def merge(table: pa.Table) -> pa.Table:
+            rows = table.to_pydict()
+            u, uc, _ = _merged(rows["u"], rows["uc"])
+            b, bc, _ = _merged(rows["b"], rows["bc"])
+            return pa.table(blocks_of(_cut_block(x, params, level + 1, rows["team"][0], rows["part"][0], u, uc, b, bc)), schema=_BLOCK)
+
+        return merge
 
     def add_up(table: pa.Table) -> pa.Table:
         rows = table.to_pydict()
-        sums, uni = total(rows["u"], rows["uc"])
-        _, bi = total(rows["b"], rows["bc"])
-        n = len(rows["bundle"])
-        first = lambda x: [int(x)] + [0] * (n - 1)
-        return pa.table({"bundle": rows["bundle"], "part": rows["part"], "u": [pack(x) for x in uni], "b": [pack(x) for x in bi], "v": first((sums > 0).sum()), "n": first(sums.sum())}, schema=answer)
-
-    return cut_lineage(packed.mapInArrow(tidy(cut), _BLOCK_DDL).groupBy("part").applyInArrow(add_up, _ANSWER_DDL))
+        _, su, pu = _merged(rows["u"], rows["uc"])
+        _, sb, pb = _merged(rows["b"], rows["bc"])
+        return _answers(rows, [su[p] for p in pu], [sb[p] for p in pb], (su > 0).sum(), su.sum())
+
+    def descend(blocks: pa.Table, above: pa.Table) -> pa.Table:
+        rows, t = blocks.to_pydict(), _totals(above)
+        places = (_merged(rows[k], rows[c])[2] for k, c in (("u", "uc"), ("b", "bc")))
+        return _answers(rows, *([total[p].astype(np.int64) for p in place] for total, place in zip((t.uni, t.bi), places)))
+
+    levels = [packed.mapInArrow(tidy(cut), _BLOCK_DDL)]
+    for level in range(1, x.levels):
+        levels[-1] = cut_lineage(levels[-1])
+        levels.append(levels[-1].groupBy("team", "part").applyInArrow(climb(level), _BLOCK_DDL))
+    found = cut_lineage(levels.pop().groupBy("part").applyInArrow(add_up, _ANSWER_DDL))
+    totals = found.select("v", "n")
+    while levels:
+        below = levels.pop()
+        above = found.select("source", "up", "part", "u", "b").groupBy("source", "up")
+        found = cut_lineage(below.groupBy("team", "part").cogroup(above).applyInArrow(descend, _ANSWER_DDL))
+    return found.select(F.col("source").alias("bundle"), "part", "u", "b"), totals
 
 
 @dataclass
@@ -301,8 +369,8 @@ def _answered(packed: DataFrame, answers: DataFrame, function, ddl: str) -> Data
     return packed.groupBy("bundle").cogroup(answers.select("bundle", "part", "u", "b").groupBy("bundle")).applyInArrow(function, ddl)
 
 
-def learn(packed: DataFrame, answers: DataFrame, params: LMParams) -> Interpolated:
-    v, n = answers.agg(F.sum("v"), F.sum("n")).first()
+def learn(packed: DataFrame, answers: DataFrame, totals: DataFrame, params: LMParams) -> Interpolated:
+    v, n = totals.agg(F.sum("v"), F.sum("n")).first()
     v, n = int(v or 0), int(n or 0)
     ends = int(packed.agg(F.sum("n_train")).first()[0] or 0)
 
@@ -344,8 +412,8 @@ def score(packed: DataFrame, answers: DataFrame, model: Interpolated, params: LM
 def lm_scores(docs: DataFrame, params: LMParams = LMParams()) -> DataFrame:
     """Base and interpolated log10 probabilities of every text."""
     packed = bundles(docs, params)
-    tokens = packed.agg(F.sum("n_tokens")).first()[0] or 0
-    ranges = 1 << max(0, int(np.ceil(np.log2(max(1, 2 * tokens / params.range_grams)))))
+    n, tokens = packed.agg(F.count(F.lit(1)), F.sum("n_tokens")).first()
+    tokens = tokens or 0
     params = replace(params, bigram_bits=params.bigram_bits or min(64, -(-(20 + int(tokens).bit_length()) // 8) * 8))
-    answers = counts(packed, params, ranges)
-    return score(packed, answers, learn(packed, answers, params), params)
+    answers, totals = counts(packed, params, Exchange.plan(max(1, n), params.radix))
+    return score(packed, answers, learn(packed, answers, totals, params), params)
