@@ -18,7 +18,14 @@ is not searched again.
 Edge cases: null or empty text, or one without a word, has fingerprint zero and
 is linked like any other; texts shorter than a shingle hash their whole word
 sequence; repeated rows and ids are kept, each row gets its component; rows with
-a null id take part and are reported, with the smallest non-null id.
+a null id take part and are reported, with the smallest non-null id (null where
+there is none); no rows give none; columns other than doc_id and text are ignored
+(kept by :func:`keep_one_of_each`), whatever their names.
+
+The pipeline's stage names a text by 64 bits of its normalised words: two different
+texts of a corpus of n meet there, and count as copies, with a probability of n^2 in
+2^65 (a thousandth for 2*10^8 texts).  Rows go by their id together with 64 bits of
+id and text.
 """
 
 from __future__ import annotations
@@ -460,23 +467,28 @@ SENT_KEYS = 1_000_000
 
 
 def keep_one_of_each(docs: DataFrame, p: SimilarParams = SimilarParams()) -> DataFrame:
-    """``docs`` with one row of each group of near copies: that of the smallest id."""
+    """``docs`` with one row of each group of near copies: that of the smallest id.
+
+    Of rows that share this id, the one of the least hash of id and text stays;
+    of rows that are equal in both, the first met.
+    """
     groups = cut_lineage(similar_components(docs, p))
-    gone = groups.where(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select("row_key").distinct()
+    gone = groups.where(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select("doc_id", "row_key").distinct()
     # Rows that share id and text, or id and group, are told apart by nothing: one of them stays.
     twice = groups.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy("component_id").agg(F.count(F.lit(1)).alias("n"), F.min("row_key").alias("stays"))
-    twice = cut_lineage(groups.join(twice.where("n > 1"), groups.component_id.eqNullSafe(twice.component_id)).select("row_key", "stays").distinct())
-    keyed = docs.withColumn("_row_key", F.xxhash64("doc_id", "text"))
+    twice = cut_lineage(groups.join(twice.where("n > 1"), groups.component_id.eqNullSafe(twice.component_id)).select("doc_id", "row_key", "stays").distinct())
+    key, row = (next(n for n in (c + "_" * k for k in range(len(docs.columns) + 1)) if n not in docs.columns) for c in ("id_key", "row_key"))
+    keyed = docs.withColumn(key, F.col("doc_id").cast("long")).withColumn(row, F.xxhash64("doc_id", "text"))
+    same = lambda other: keyed[key].eqNullSafe(other.doc_id) & (keyed[row] == other.row_key)
     if twice.limit(1).count():
-        more = twice.where("row_key <> stays").select("row_key")
-        gone = gone.union(more).distinct()
-        again = twice.where("row_key = stays").select("row_key").distinct()
-        single = keyed.join(again, keyed._row_key == again.row_key, "left_anti")
-        keyed = single.unionByName(keyed.join(again, keyed._row_key == again.row_key, "left_semi").dropDuplicates(["_row_key"]))
+        gone = gone.union(twice.where("row_key <> stays").select("doc_id", "row_key")).distinct()
+        again = twice.where("row_key = stays").select("doc_id", "row_key").distinct()
+        single = keyed.join(again, same(again), "left_anti")
+        keyed = single.unionByName(keyed.join(again, same(again), "left_semi").dropDuplicates([key, row]))
     gone = cut_lineage(gone)
     if gone.count() <= SENT_KEYS:
         gone = F.broadcast(gone)
-    return keyed.join(gone, keyed._row_key == gone.row_key, "left_anti").drop("_row_key")
+    return keyed.join(gone, keyed[key].eqNullSafe(gone.doc_id) & (keyed[row] == gone.row_key), "left_anti").select(*docs.columns)
 
 
 def near_duplicate_components(docs: DataFrame, size: int = 4, radius: int = 4) -> DataFrame:
