@@ -14,8 +14,10 @@ documents that fail this test are decoded word by word.
 
 Edge cases: a null text or one without a letter is `und` with score 0; a text
 whose scripts no learned language uses gets the most frequent language with
-score 0; without training rows every text is `und`; repeated rows give
-repeated rows; any length of text is decoded whole.
+score 0; without training rows every text is `und`; of languages that hold equally
+many characters the first in alphabetical order is predicted; repeated rows and
+ids give repeated rows; no rows give none; columns other than doc_id, text and (to
+learn) lang are ignored, whatever their names; any length of text is decoded whole.
 """
 
 from __future__ import annotations

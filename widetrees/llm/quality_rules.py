@@ -9,8 +9,11 @@ expression: the first rule that holds rejects, a text that meets none is kept.
 
 Edge cases: a null text counts as one without words (it fails the base rule);
 repeated lines and windows count as stated below; a text of any length is
-measured whole; repeated rows give repeated rows; without labels of both kinds
-the list is empty and the base rule alone decides.
+measured whole; repeated rows and ids give repeated rows; of terms of equal gain
+the statistic listed first and then the smaller threshold wins, of equally good
+prefixes the shorter; no rows give none; without labels of both kinds the list is
+empty and the base rule alone decides; columns other than doc_id and text are
+ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -183,7 +186,7 @@ def learn(x: dict[str, np.ndarray], bad: np.ndarray, params: RuleParams = RulePa
 def train(docs: DataFrame, labels: DataFrame, params: RuleParams = RuleParams()) -> list[Rule]:
     """Learn from at most ``max_labelled`` labelled documents, chosen by a hash of the id."""
     sample = labelled_sample(docs, labels.select("doc_id", F.col("quality").cast("double").alias("y")), params.max_labelled)
-    rows = with_statistics(sample).selectExpr("y", *[f"cast({e} as double) {k}" for k, e in SHARES.items()]).collect()
+    rows = with_statistics(sample).selectExpr("y", *[f"cast({e} as double) {k}" for k, e in SHARES.items()], "doc_id").orderBy("doc_id").collect()
     x = {k: np.array([r[k] for r in rows], float) for k in SHARES}
     return learn(x, np.array([r["y"] < 0.5 for r in rows], bool), params)
 
