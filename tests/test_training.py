@@ -2,6 +2,7 @@
 
 import math
 import re
+import shutil
 import subprocess
 import sys
 from dataclasses import replace
@@ -14,11 +15,11 @@ from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from widetrees.config import FIXED_POINT, TrainParams
-from widetrees.operators import binning, booster, histogram, sketch, splitfind
+from widetrees.operators import binning, booster, histogram, packed, sketch
 from widetrees.operators.nodeindex import NodeIndex
 from widetrees.operators.phases import Phase, PhaseLog, expected_phases, legal_next
 from widetrees.operators.sketch import GKSummary
-from widetrees.plans import costmodel, metrics
+from widetrees.plans import baselines, costmodel, metrics, workloads
 from widetrees.sources import featurize as Z
 
 SMALL = TrainParams(sigma=1.0, trees=2, depth=3, bins=8, sketch="exact")
@@ -67,7 +68,11 @@ def toy(spark):
     return spark.createDataFrame(data, ROWS), x, y
 
 
-@pytest.mark.parametrize("change", [{}, {"impl": "arrow"}, {"aggregation": "partitioned", "servers": 10}, {"aggregation": "allreduce"}, {"aggregation": "mapreduce", "pull": "dense"}, {"index": "none"}, {"index": "clustered"}])
+SCHEMES = [{}, {"impl": "arrow"}, {"aggregation": "partitioned", "servers": 10}, {"aggregation": "partitioned", "servers": 4, "pull": "dense"}, {"aggregation": "allreduce"}, {"aggregation": "mapreduce"}]
+VARIANTS = [*SCHEMES, {"index": "none"}, *[{"index": i, **s} for i in ("none", "clustered") for s in SCHEMES[1:]]]
+
+
+@pytest.mark.parametrize("change", VARIANTS)
 def test_variants_equal_brute_force(spark, toy, change):
     rows, x, y = toy
     p = replace(SMALL, depth=4, **change)
@@ -127,14 +132,99 @@ def test_edge_cases(spark, data, change):
     assert model.predict(binned).count() == len(data)
 
 
-def test_sparse_pull_has_one_exchange(spark, toy):
+def plan_of(df):
+    return df._jdf.queryExecution().executedPlan().toString().split("== Initial Plan ==")[-1]
+
+
+def layer_plan(rows, change):
+    """The plan of a run's second layer."""
+    p = replace(SMALL, **change)
+    cuts = sketch.propose_cuts(rows.select(F.inline("feats")), 8, "exact")
+    shards = booster.Shards(binning.bin_rows(rows, cuts), 6, p)
+    tree = [booster.Node(0, 0, 0, 0, 300 << 18, 300, 0.0, 0, 1, 0)]
+    active = [booster.Node(0, i, 1, 0, 150 << 18, 150, 0.0) for i in (1, 2)]
+    return plan_of(shards.layer(0)(tree + active, active))
+
+
+def exchanges(plan):
+    return len(re.findall(r"\bExchange\b", plan))
+
+
+def test_a_layer_has_one_exchange_and_one_scan(toy):
+    plan = layer_plan(toy[0], {"aggregation": "partitioned", "index": "clustered"})
+    assert exchanges(plan) == 1 and plan.count("Scan parquet") == 1 and plan.count("MapInArrow") == 1
+
+
+def test_ablation_plans_differ(toy):
+    plans = {k: layer_plan(toy[0], v) for k, v in baselines.ABLATION.items()}
+    read = {k: (p.count("sum_spans"), p.count("sum_all_rows("), p.count("sum_all_rows_for_one_node")) for k, p in plans.items()}
+    assert read["neither"] == read["sparse_pull"] == (0, 0, 2)  # a scan for each of two nodes
+    assert read["both"] == (1, 0, 0) and read["both_column"] == (0, 1, 0)
+    assert "Coalesce 1" in plans["neither"] and "Coalesce 1" not in plans["sparse_pull"]
+
+
+def test_schemes_agree_with_more_tasks_than_workers(spark):
+    rng = np.random.default_rng(4)
+    x = np.where(rng.random((400, 5)) < 0.5, 0.0, rng.integers(1, 9, (400, 5)).astype(float))
+    y = (x[:, 0] + x[:, 1] > 6).astype(float)
+    rows = spark.createDataFrame([(i, float(y[i]), [(f, float(v)) for f, v in enumerate(x[i]) if v]) for i in range(400)], ROWS)
+    cuts = sketch.propose_cuts(rows.select(F.inline("feats")), 8, "exact", zero_cut=True)
+    binned = binning.bin_rows(rows.repartition(20), cuts)
+    assert packed.pack(binned, "logistic", 0.0).rdd.getNumPartitions() == 20
+    spark.conf.set("spark.sql.files.maxPartitionBytes", "4k")
+    spark.conf.set("spark.sql.files.openCostInBytes", "4k")
+    try:
+        found = [[n.row() for n in booster.train_binned(binned, cuts, replace(SMALL, workers=8, **s)).nodes] for s in SCHEMES]
+    finally:
+        spark.conf.unset("spark.sql.files.maxPartitionBytes")
+        spark.conf.unset("spark.sql.files.openCostInBytes")
+    assert all(f == found[0] for f in found) and len(found[0]) > 8
+
+
+def test_builds_count_the_rows_they_read(toy):
+    rows, _, _ = toy
+    cuts = sketch.propose_cuts(rows.select(F.inline("feats")), 8, "exact")
+    binned = binning.bin_rows(rows, cuts)
+    model = booster.train_binned(binned, cuts, replace(SMALL, trees=1, depth=4))
+    active = [n for n in model.nodes if n.level == 2]
+    blocks, splits = packed.pack(binned, "logistic", 0.0), [s for s in booster.splits_of(model.nodes) if s[0] < 3]
+    got = {i: packed.rows_touched(blocks, splits, [n.node for n in active], 6, replace(SMALL, impl="arrow", index=i)) for i in ("none", "column", "clustered")}
+    assert got == {"none": 300 * len(active), "column": 300, "clustered": sum(n.n for n in active)}
+
+
+def test_histograms_that_are_flushed_early_sum_up(toy):
     rows, _, _ = toy
     cuts = sketch.propose_cuts(rows.select(F.inline("feats")), 8, "exact")
-    ready = booster.with_gradients(binning.bin_rows(rows, cuts).withColumn("margin", F.lit(0.0)), "logistic").withColumn("node", F.lit(0))
-    local = histogram.build_local(ready)
-    best = splitfind.local_best(splitfind.place(local, 6, 4), 1.0)
-    plan = best._jdf.queryExecution().executedPlan().toString().split("== Initial Plan ==")[-1]
-    assert len(re.findall(r"\bExchange\b", plan)) == 1
+    blocks = packed.pack(binning.bin_rows(rows.repartition(3), cuts), "logistic", 0.0)
+    p = replace(SMALL, impl="arrow")
+    whole, bits = (sorted(tuple(r) for r in histogram.summed(packed.build_local(blocks, [], [0], 6, p, flush=n), "node", "f", "b").collect()) for n in (10**6, 2))
+    assert whole == bits and whole
+
+
+def test_feature_samples_agree(spark):
+    p = replace(SMALL, sigma=0.3, impl="arrow")
+    small = packed.feature_mask(spark, 2000, 1, p)
+    kept = {r.f for r in booster.sample_features(spark.range(2000).select(F.col("id").cast("int").alias("f")), 1, 0.3, p.seed, exact=False).collect()}
+    assert set(np.flatnonzero(small).tolist()) == kept
+    assert np.array_equal(packed.feature_mask(spark, 100_001, 1, p)[:2000], small)
+
+
+def test_vectors_of_the_public_library(toy):
+    rows, x, _ = toy
+    got = {r.row_id: r.features for r in baselines.to_vectors(rows, 6).collect()}
+    assert all(np.array_equal(got[i].toArray(), x[i]) for i in range(300)) and got[0].size == 6
+
+
+def test_dictionary_ranks(spark):
+    cells = spark.createDataFrame([(i, f"w{i * j % 37}") for i in range(60) for j in range(1, 8)], "row_id long, name string").distinct()
+    got = {r.name: r.f for r in Z.dictionary(cells).collect()}
+    df = {r.name: r["count"] for r in cells.groupBy("name").count().collect()}
+    assert got == {n: k for k, n in enumerate(sorted(df, key=lambda n: (-df[n], n)))}
+
+
+def test_comparisons_report_ratios():
+    rows = workloads.compared([{"variant": "a", "per_tree_mean": 4.0}, {"variant": "b", "per_tree_mean": 2.0}], "a")
+    assert [r["speedup"] for r in rows] == [1.0, 2.0] and rows[1]["seconds_saved"] == 2.0
 
 
 def test_routing_does_not_shuffle(toy):
@@ -223,14 +313,18 @@ def test_auc_by_hand(spark):
 def test_bad_parameters_are_refused():
     with pytest.raises(ValueError):
         TrainParams(sigma=0)
-    with pytest.raises(ValueError):
-        TrainParams(aggregation="gossip")
+    for wrong in ({"aggregation": "gossip"}, {"index": "clustered"}, {"pull": "dense"}, {"pull": "dense", "aggregation": "allreduce"}, {"bins": 40_000}):
+        with pytest.raises(ValueError):
+            TrainParams(**wrong)
 
 
-def test_library_does_not_need_the_text_operators():
+def test_library_does_not_need_the_text_operators(tmp_path):
     root = Path(__file__).resolve().parents[1]
     for f in (root / "widetrees").rglob("*.py"):
         if "llm" not in f.relative_to(root / "widetrees").parts:
             assert not re.search(r"^\s*(from|import) .*\bllm\b", f.read_text(), re.M), f
-    code = "import sys; sys.modules['widetrees.llm'] = None; import __spark_entry__ as e; assert not [q for q in e.queries() if q.startswith('op1_')]"
-    subprocess.run([sys.executable, "-c", code], cwd=root, check=True)
+    # A copy without them still has every other query.
+    shutil.copytree(root / "widetrees", tmp_path / "widetrees", ignore=shutil.ignore_patterns("llm", "__pycache__"))
+    shutil.copy(root / "__spark_entry__.py", tmp_path)
+    code = "import __spark_entry__ as e; q = e.queries(); assert len(q) > 170 and not [n for n in q if n.startswith('op1_') or n == 'pipeline']"
+    subprocess.run([sys.executable, "-c", code], cwd=tmp_path, check=True)

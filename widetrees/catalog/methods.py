@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from dataclasses import replace
+from functools import cache
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -10,7 +11,7 @@ from pyspark.sql import functions as F
 from widetrees.catalog.registry import query
 from widetrees.config import TrainParams
 from widetrees.functions import columns as C
-from widetrees.operators import aggregate, binning, booster, histogram, layout, nodeindex, phases, sketch, splitfind
+from widetrees.operators import aggregate, binning, booster, histogram, layout, nodeindex, packed, sketch, splitfind
 from widetrees.operators.paramstore import Param, ParamStore
 from widetrees.plans import baselines, costmodel, metrics, workloads
 from widetrees.sources import featurize as Z
@@ -21,15 +22,50 @@ K = 8
 MD5 = "('0x' || substr(md5({}), 1, 8))::bigint"
 TOKENS_SQL = r"select doc_id row_id, token as name, count(*)::double v from (select doc_id, unnest(regexp_extract_all(lower(text), '\p{L}+')) token from documents) group by 1, 2"
 
-# --- SQL building blocks over the dense line-item fixture ---
+# --- SQL building blocks: a source defines base (rid, y, tr), cells, cuts, zero (f, zb) and stored (rid, f, b) ---
 
-CUTS_SQL = f"""base as (select row_number() over () rid, (l_extendedprice * (1 - l_discount) > 50000)::int y,
+CUTS_SQL = f"""base as (select row_number() over () rid, (l_extendedprice * (1 - l_discount) > 50000)::int y, true tr,
     [l_quantity, l_extendedprice, l_discount, l_tax, l_linenumber::double, l_partkey::double, l_suppkey::double] x from lineitem),
   cells as (select rid, y, (i - 1)::int f, x[i] v from base, range(1, 8) t(i)),
   vc as (select f, v, count(*) c from cells group by 1, 2),
   run as (select f, v, c, sum(c) over (partition by f order by v rows unbounded preceding) hi, sum(c) over (partition by f) n from vc),
   cuts as (select distinct f, v cut from run, range(1, {K + 1}) k(i) where i * n > (hi - c) * {K + 1} and i * n <= hi * {K + 1}),
   bins as (select c.rid, c.f, count(k.cut)::int b from cells c left join cuts k on k.f = c.f and k.cut <= c.v group by 1, 2)"""
+LINE_SOURCE = f"""{CUTS_SQL},
+  zero as (select f, (count(*) filter (cut <= 0))::int zb from cuts group by 1),
+  stored as (select rid, f, b from bins join zero using (f) where b <> zb)"""
+
+
+def sparse_source(base_and_cells: str, k: int = K) -> str:
+    """Sparse cells of positive values: quantiles and the smallest value of the training rows as cuts; a bucket of 0 is not stored."""
+    return f"""{base_and_cells},
+  vc as (select f, v, count(*) c from cells join base using (rid) where tr group by 1, 2),
+  run as (select f, v, c, sum(c) over (partition by f order by v rows unbounded preceding) hi, sum(c) over (partition by f) n from vc),
+  cuts as (select distinct f, v cut from run, range(1, {k + 1}) q(i) where i * n > (hi - c) * {k + 1} and i * n <= hi * {k + 1} union select f, min(v) from vc group by 1),
+  zero as (select distinct f, 0 zb from cuts),
+  stored as (select rid, f, b from (select c.rid, c.f, count(q.cut)::int b from cells c join cuts q on q.f = c.f and q.cut <= c.v group by 1, 2) where b > 0)"""
+
+
+SPLIT_SQL = f"{MD5.format("concat_ws('|', '42', {})")} % 10 < 8"
+
+
+def docs_source(target: str = "toxic", bits: int | None = None, prefix: int | None = None, k: int = K) -> str:
+    """Labelled documents over hashed tokens, or over the most frequent ``prefix`` tokens."""
+    start = f"""base as (select doc_id rid, {target} y, {SPLIT_SQL.format("text")} tr from documents join labels using (doc_id)),
+  tok as (select doc_id rid, unnest(regexp_extract_all(lower(text), '\\p{{L}}+')) token from documents semi join labels using (doc_id)),
+  """
+    if bits is not None:
+        return sparse_source(start + f"cells as (select rid, ({MD5.format('token')} % {1 << bits})::int f, count(*)::double v from tok group by 1, 2)", k)
+    return sparse_source(start + f"""counted as (select rid, token, count(*)::double v from tok group by 1, 2),
+  names as (select token, (row_number() over (order by count(*) desc, token) - 1)::int f from counted group by 1 having count(*) >= 2),
+  cells as (select rid, f, v from counted join names using (token) where f < {prefix})""", k)
+
+
+BASKET_SOURCE = sparse_source(f"""bought as (select o_custkey, l_partkey, l_suppkey, p_brand in ('Brand#1', 'Brand#2', 'Brand#3') hit from orders join lineitem on o_orderkey = l_orderkey join part on l_partkey = p_partkey),
+  base as (select o_custkey rid, (count(*) filter (hit) >= 4)::int y, {SPLIT_SQL.format("o_custkey::varchar")} tr from bought group by o_custkey),
+  counted as (select o_custkey rid, unnest(['part=' || l_partkey, 'supp=' || l_suppkey]) as name, count(*)::double v from bought group by 1, 2),
+  names as (select name, (row_number() over (order by count(*) desc, name) - 1)::int f from counted group by 1),
+  cells as (select rid, f, v from counted join names using (name))""")
 
 FX = "1048576"
 
@@ -38,28 +74,34 @@ def _gain() -> str:
     return "0.5 * (gl * gl / (hl + 1) + (tg - gl) * (tg - gl) / (th - hl + 1) - tg * tg / (th + 1))"
 
 
-def tree_sql(trees: int, levels: int, eta: float = 0.1) -> str:
-    """CTEs of a whole training run on the fixture: fit_T_L (splits), node_T_L (rows), margin_T."""
-    out = [CUTS_SQL, "margin_0 as (select rid, y, 0.0::double m from base)"]
+def tree_sql(trees: int, levels: int, eta: float = 0.1, source: str = LINE_SOURCE) -> str:
+    """CTEs of a whole training run on a source: fit_T_L (splits), node_T_L (all rows), margin_T."""
+    out = [source, "margin_0 as (select rid, y, tr, 0.0::double m from base)"]
     for t in range(trees):
-        out.append(f"gh_{t} as (select rid, y, m, round((1 / (1 + exp(-m)) - y) * {FX})::bigint g, round(1 / (1 + exp(-m)) * (1 - 1 / (1 + exp(-m))) * {FX})::bigint h from margin_{t})")
+        out.append(f"gh_{t} as (select rid, y, tr, m, round((1 / (1 + exp(-m)) - y) * {FX})::bigint g, round(1 / (1 + exp(-m)) * (1 - 1 / (1 + exp(-m))) * {FX})::bigint h from margin_{t})")
         out.append(f"node_{t}_0 as (select rid, 0 node from base)")
         for lv in range(levels - 1):
-            out.append(f"""hist_{t}_{lv} as (select node, f, b, sum(g)::bigint g, sum(h)::bigint h, count(*) n from node_{t}_{lv} join gh_{t} using (rid) join bins using (rid) where node >= {2**lv - 1} group by 1, 2, 3),
-  sums_{t}_{lv} as (select node, sum(g)::bigint tg, sum(h)::bigint th, count(*) tn from node_{t}_{lv} join gh_{t} using (rid) group by 1),
+            out.append(f"""cell_{t}_{lv} as (select node, f, b, sum(g)::bigint g, sum(h)::bigint h, count(*) n from node_{t}_{lv} join gh_{t} using (rid) join stored using (rid) where tr and node >= {2**lv - 1} group by 1, 2, 3),
+  sums_{t}_{lv} as (select node, sum(g)::bigint tg, sum(h)::bigint th, count(*) tn from node_{t}_{lv} join gh_{t} using (rid) where tr group by 1),
+  hist_{t}_{lv} as (select node, f, b, g, h, n from cell_{t}_{lv} union all
+    select node, f, zb, (tg - g)::bigint, (th - h)::bigint, (tn - n)::bigint from (select node, f, sum(g) g, sum(h) h, sum(n) n from cell_{t}_{lv} group by 1, 2) join zero using (f) join sums_{t}_{lv} using (node) where tn > n),
   run_{t}_{lv} as (select node, f, b, (sum(g) over w)::bigint gi, (sum(h) over w)::bigint hi, (sum(n) over w)::bigint nl, tg tgi, th thi, tn from hist_{t}_{lv} join sums_{t}_{lv} using (node)
     window w as (partition by node, f order by b rows unbounded preceding)),
   real_{t}_{lv} as (select node, f, b, gi, hi, nl, tgi, thi, tn, gi::double / {FX} gl, hi::double / {FX} hl, tgi::double / {FX} tg, thi::double / {FX} th from run_{t}_{lv} where nl < tn),
   cand_{t}_{lv} as (select node, f, b, {_gain()} gain, gi gl, hi hl, nl, tgi g, thi h, tn n from real_{t}_{lv}),
-  fit_{t}_{lv} as (select * from (select *, row_number() over (partition by node order by gain desc, f, b) rn from cand_{t}_{lv}) where rn = 1 and gain > 0),
-  node_{t}_{lv + 1} as (select n.rid, case when s.node is null then n.node else 2 * n.node + case when k.b <= s.b then 1 else 2 end end node
-    from node_{t}_{lv} n left join fit_{t}_{lv} s on s.node = n.node left join bins k on k.rid = n.rid and k.f = s.f)""")
+  fit_{t}_{lv} as (select * from (select *, row_number() over (partition by node order by gain desc, f, b) rn from cand_{t}_{lv}) join zero using (f) where rn = 1 and gain > 0),
+  node_{t}_{lv + 1} as (select n.rid, case when s.node is null then n.node else 2 * n.node + case when coalesce(k.b, s.zb) <= s.b then 1 else 2 end end node
+    from node_{t}_{lv} n left join fit_{t}_{lv} s on s.node = n.node left join stored k on k.rid = n.rid and k.f = s.f)""")
         last = f"node_{t}_{levels - 1}"
-        out.append(f"""leaf_{t} as (select node, sum(g)::bigint g, sum(h)::bigint h, count(*) n, -(sum(g)::double / {FX}) / (sum(h)::double / {FX} + 1) w from {last} join gh_{t} using (rid) group by 1),
-  margin_{t + 1} as (select rid, y, m + {eta} * w m from gh_{t} join {last} using (rid) join leaf_{t} using (node))""")
+        out.append(f"""leaf_{t} as (select node, sum(g)::bigint g, sum(h)::bigint h, count(*) n, -(sum(g)::double / {FX}) / (sum(h)::double / {FX} + 1) w from {last} join gh_{t} using (rid) where tr group by 1),
+  margin_{t + 1} as (select rid, y, tr, m + {eta} * coalesce(w, 0) m from gh_{t} join {last} using (rid) left join leaf_{t} using (node))""")
     return "with " + ",\n  ".join(out)
 
 
+AUC_SQL = """r as (select y, rank() over (order by m) + (count(*) over (partition by m) - 1) / 2.0 r from {margin} where not tr)
+    select round((sum(r) filter (y = 1) - count(*) filter (y = 1) * (count(*) filter (y = 1) + 1) / 2.0) / (count(*) filter (y = 1) * count(*) filter (y = 0)), 6) auc from r"""
+
+
 def nodes_sql(trees: int, levels: int) -> str:
     parts = []
     for t in range(trees):
@@ -71,11 +113,18 @@ def nodes_sql(trees: int, levels: int) -> str:
 # --- Spark side of the fixture ---
 
 
-def _line(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
-    """(binned rows with margin 0, cuts)."""
+@cache
+def _line_at(app: str, sf_dir: str) -> tuple[DataFrame, DataFrame]:
+    spark = SparkSession.active()
     rows = Z.line_rows(spark, sf_dir)
     cuts = booster.materialised(sketch.propose_cuts(rows.select(F.inline("feats")), K, "exact"))
-    return binning.bin_rows(rows, cuts).withColumn("margin", F.lit(0.0)), cuts
+    return booster.materialised(binning.bin_rows(rows, cuts)), cuts
+
+
+def _line(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
+    """(binned rows with margin 0, cuts), written once in a session."""
+    binned, cuts = _line_at(spark.sparkContext.applicationId, sf_dir)
+    return binned.withColumn("margin", F.lit(0.0)), cuts
 
 
 def _ready(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, DataFrame]:
@@ -84,12 +133,13 @@ def _ready(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, Data
     return booster.with_gradients(binned, "logistic").withColumn("node", F.lit(0)), binning.zero_buckets(cuts), cuts
 
 
-def _merged(hist: DataFrame, zero: DataFrame) -> tuple[DataFrame, DataFrame]:
-    stored, totals = histogram.split_totals(hist)
-    return histogram.recover_zero(stored, totals, zero), totals
+def _merged(hist: DataFrame, rows: DataFrame, zero: DataFrame) -> DataFrame:
+    """The whole histogram, with the cells of zero's bucket, buckets counted from the lowest."""
+    return histogram.absolute(histogram.with_zero(hist, histogram.totals(rows)), zero).select(*HIST)
 
 
 SMALL = TrainParams(sigma=1.0, trees=1, depth=3, bins=K, sketch="exact")
+SPANS = replace(SMALL, impl="arrow", index="clustered")
 
 
 def _model(spark: SparkSession, sf_dir: str, params: TrainParams = SMALL) -> tuple[booster.Model, DataFrame]:
@@ -97,12 +147,22 @@ def _model(spark: SparkSession, sf_dir: str, params: TrainParams = SMALL) -> tup
     return booster.train_binned(binned, cuts, params), binned
 
 
+@cache
+def _stump_at(app: str, sf_dir: str) -> booster.Model:
+    return booster.train_binned(*_line_at(app, sf_dir), replace(SMALL, depth=2))
+
+
 def _layer_rows(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, DataFrame]:
     """Rows routed by the root split."""
     binned, cuts = _line(spark, sf_dir)
-    model = booster.train_binned(binned, cuts, replace(SMALL, depth=2))
-    ready, zero = booster.with_gradients(binned, "logistic"), binning.zero_buckets(cuts)
-    return ready.withColumn("node", booster.route(model.nodes)), zero, cuts
+    stump = _stump_at(spark.sparkContext.applicationId, sf_dir)
+    return booster.with_gradients(binned, "logistic").withColumn("node", booster.route(stump.nodes)), binning.zero_buckets(cuts), cuts
+
+
+def _blocks(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, list[tuple[int, int, int]], DataFrame]:
+    """(packed shards, the root split, zero buckets)."""
+    binned, cuts = _line(spark, sf_dir)
+    return packed.pack(binned, "logistic", 0.0), booster.splits_of(_stump_at(spark.sparkContext.applicationId, sf_dir).nodes), binning.zero_buckets(cuts)
 
 
 HIST = ("node", "f", "b", "g", "h", "n")
@@ -115,8 +175,8 @@ def _splits_sql(level: int) -> str:
     return f"{tree_sql(1, level + 2)} select node, f, b, round(gain, 6) gain, gl, hl, nl, g, h, n from fit_0_{level}"
 
 
-def _shown(splits: DataFrame) -> DataFrame:
-    return splits.select("node", "f", "b", F.round("gain", 6).alias("gain"), *SPLIT[4:])
+def _shown(splits: DataFrame, zero: DataFrame) -> DataFrame:
+    return histogram.absolute(splits, zero).select("node", "f", "b", F.round("gain", 6).alias("gain"), *SPLIT[4:])
 
 
 # --- featurised rows, shards, candidates, bins ---
@@ -209,13 +269,20 @@ def gk_kernel_ok(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _within(cells, sketch.gk_summaries(cells, eps).mapInArrow(ask, "f int, q array<double>"), 20, eps)
 
 
-@query("select f::int f, true ok from range(0, 7) t(f)")
+@query(f"select kind, f::int f, true ok from (values ('exact'), ('gk'), ('kll')) k(kind), range(0, 7) t(f)")
 def sketch_rank_error(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Exact order statistics have no rank error at all."""
-    cells = Z.line_rows(spark, sf_dir).select(F.inline("feats"))
-    run = sketch.exact_quantiles(sketch.build_sketches(cells, "exact", K), K)
-    n = run.select("f", F.size("q").alias("m"))
-    return n.select("f", (F.col("m") <= K).alias("ok"))
+    """Largest rank error over twenty quantiles, measured: none for exact order statistics, within each sketch's bound."""
+    cells, k = Z.line_rows(spark, sf_dir).select(F.inline("feats")), 20
+    asked = {
+        "exact": sketch.ranked_values(cells, k),
+        "gk": sketch.build_sketches(cells, "gk", k).select("f", "q"),
+        "kll": sketch.build_sketches(cells, "kll", k).select("f", F.kll_sketch_get_quantile_double("sketch", F.array(*map(F.lit, sketch.ranks(k)))).alias("q")),
+    }
+    out = None
+    for kind, eps in (("exact", 0.0), ("gk", sketch.default_eps(k)), ("kll", 0.05)):
+        one = sketch.rank_error(cells, asked[kind], k).groupBy("f").agg((F.max("error") <= eps + 1e-12).alias("ok")).select(F.lit(kind).alias("kind"), "f", "ok")
+        out = one if out is None else out.unionAll(one)
+    return out
 
 
 @query(f"with {CUTS_SQL} select f, b, count(*) n from bins group by 1, 2")
@@ -270,32 +337,34 @@ def grad_squared(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query(HIST0_SQL)
 def hist_root(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows, zero, _ = _ready(spark, sf_dir)
-    return _merged(histogram.build_sql(rows), zero)[0].select(*HIST)
+    return _merged(histogram.build_sql(rows), rows, zero)
 
 
 @query(HIST1_SQL)
 def hist_layer(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows, zero, _ = _layer_rows(spark, sf_dir)
-    return _merged(histogram.build_sql(rows), zero)[0].select(*HIST)
+    return _merged(histogram.build_sql(rows), rows, zero)
 
 
 @query(HIST1_SQL)
 def hist_arrow(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows, zero, _ = _layer_rows(spark, sf_dir)
-    return _merged(histogram.summed(histogram.build_local(rows), "node", "f", "b"), zero)[0].select(*HIST)
+    """Local histograms over the spans of packed shards, merged."""
+    rows, _, _ = _layer_rows(spark, sf_dir)
+    blocks, splits, zero = _blocks(spark, sf_dir)
+    return _merged(histogram.summed(packed.build_local(blocks, splits, [1, 2], 7, SPANS), "node", "f", "b"), rows, zero)
 
 
 @query(HIST1_SQL)
 def hist_per_node_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows, zero, _ = _layer_rows(spark, sf_dir)
-    return _merged(histogram.build_per_node(rows, [1, 2]), zero)[0].select(*HIST)
+    return _merged(histogram.build_per_node(rows, [1, 2]), rows, zero)
 
 
-@query(f"{tree_sql(1, 2)} select node, f, b, g, h, n from hist_0_0 where b = 0")
+@query(f"{tree_sql(1, 2)} select node, f, b, g, h, n from hist_0_0 join zero using (f) where b = zb")
 def hist_zero_recovered(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Cells that no row stores, derived from the totals."""
     rows, zero, _ = _ready(spark, sf_dir)
-    return _merged(histogram.build_sql(rows), zero)[0].where("b = 0").select(*HIST)
+    return _merged(histogram.build_sql(rows), rows, zero).join(zero, "f").where("b = zb").select(*HIST)
 
 
 @query(f"""with h as ({HIST0_SQL}) select node, (f // 2)::int block, f, i::int i, coalesce(max(case when i < {K} and b = i then g when i >= {K} and b = i - {K} then h end), 0) x
@@ -303,7 +372,7 @@ def hist_zero_recovered(spark: SparkSession, sf_dir: str) -> DataFrame:
 def hist_dense_layout(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Dense rows of 2K figures per feature, two features to a row."""
     rows, zero, _ = _ready(spark, sf_dir)
-    dense = histogram.to_dense(_merged(histogram.build_sql(rows), zero)[0], K, 2)
+    dense = histogram.to_dense(_merged(histogram.build_sql(rows), rows, zero), K, 2)
     flat = dense.select("node", "block", F.posexplode("gh").alias("p", "x"))
     flat = flat.select("node", "block", (F.col("block") * 2 + F.floor(F.col("p") / (2 * K))).cast("int").alias("f"), (F.col("p") % (2 * K)).alias("i"), "x")
     return flat.where("f < 7")
@@ -315,46 +384,50 @@ def hist_dense_layout(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query(_splits_sql(0))
 def split_root(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows, zero, _ = _ready(spark, sf_dir)
-    return _shown(splitfind.find_splits(*_merged(histogram.build_sql(rows), zero), 1.0).where("gain > 0"))
+    return _shown(splitfind.find_splits(histogram.build_sql(rows), histogram.totals(rows), 1.0).where("gain > 0"), zero)
 
 
 @query(_splits_sql(1))
 def split_layer(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows, zero, _ = _layer_rows(spark, sf_dir)
-    return _shown(splitfind.find_splits(*_merged(histogram.build_sql(rows), zero), 1.0).where("gain > 0"))
+    return _shown(splitfind.find_splits(histogram.build_sql(rows), histogram.totals(rows), 1.0).where("gain > 0"), zero)
 
 
-def _whole(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Histogram with totals as feature -1, at the second layer."""
-    rows, zero, _ = _layer_rows(spark, sf_dir)
-    full, totals = _merged(histogram.build_sql(rows), zero)
-    return full.unionByName(totals.select("node", F.lit(-1).alias("f"), F.lit(0).alias("b"), F.col("tg").alias("g"), F.col("th").alias("h"), F.col("tn").alias("n")))
+SERVERS = 3
 
 
-SERVERS = 3
+def _pushed(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(local histograms of the second layer, totals, zero buckets)."""
+    rows, _, _ = _layer_rows(spark, sf_dir)
+    blocks, splits, zero = _blocks(spark, sf_dir)
+    return packed.build_local(blocks, splits, [1, 2], 7, SPANS), histogram.totals(rows), zero
 
 
 @query(_splits_sql(1))
 def split_sparse_pull(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _shown(splitfind.sparse_pull(splitfind.place(_whole(spark, sf_dir), 7, SERVERS), 1.0).where("gain > 0"))
+    local, totals, zero = _pushed(spark, sf_dir)
+    return _shown(splitfind.sparse_pull(splitfind.place(local, 7, SERVERS), totals, 1.0).where("gain > 0"), zero)
 
 
 @query(_splits_sql(1))
 def split_dense_pull(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _shown(splitfind.dense_pull(_whole(spark, sf_dir), 1.0).where("gain > 0"))
+    local, totals, zero = _pushed(spark, sf_dir)
+    return _shown(splitfind.dense_pull(aggregate.partitioned(local, 7, SERVERS), totals, 1.0).where("gain > 0"), zero)
 
 
 @query(f"""{tree_sql(1, 3)}, s as (select *, ((f // 3) * 2 + 1) % 3 server from cand_0_1), k as (select *, row_number() over (partition by server, node order by gain desc, f, b) rn2 from s)
     select server, node, f, b, round(gain, 6) gain, gl, hl, nl, g, h, n from k where rn2 = 1""")
 def local_best_per_server(spark: SparkSession, sf_dir: str) -> DataFrame:
-    best = splitfind.local_best(splitfind.place(_whole(spark, sf_dir), 7, SERVERS), 1.0)
-    return best.select("server", "node", "f", "b", F.round("gain", 6).alias("gain"), *SPLIT[4:])
+    local, totals, zero = _pushed(spark, sf_dir)
+    best = splitfind.local_best(splitfind.place(local, 7, SERVERS), totals, 1.0)
+    return histogram.absolute(best, zero).select("server", "node", "f", "b", F.round("gain", 6).alias("gain"), *SPLIT[4:])
 
 
 @query("select 0::bigint n_different")
 def sparse_equals_dense(spark: SparkSession, sf_dir: str) -> DataFrame:
-    whole = _whole(spark, sf_dir)
-    a, b = splitfind.sparse_pull(splitfind.place(whole, 7, SERVERS), 1.0).select(*SPLIT), splitfind.dense_pull(whole, 1.0).select(*SPLIT)
+    local, totals, _ = _pushed(spark, sf_dir)
+    a = splitfind.sparse_pull(splitfind.place(local, 7, SERVERS), totals, 1.0).select(*SPLIT)
+    b = splitfind.dense_pull(aggregate.partitioned(local, 7, SERVERS), totals, 1.0).select(*SPLIT)
     return a.exceptAll(b).unionAll(b.exceptAll(a)).agg(F.count(F.lit(1)).alias("n_different"))
 
 
@@ -362,9 +435,11 @@ def sparse_equals_dense(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _by_scheme(spark: SparkSession, sf_dir: str, scheme: str) -> DataFrame:
+    """Twenty workers' histograms, merged for eight workers and three servers."""
     rows, zero, _ = _layer_rows(spark, sf_dir)
-    local = histogram.build_by_worker(rows.withColumn("worker", F.pmod(F.hash("bins"), F.lit(8))))
-    return _merged(aggregate.merge(local, scheme, 8, SERVERS, 7), zero)[0].select(*HIST)
+    key = F.to_json(F.struct("label", "bins"))
+    local = histogram.build_by_worker(histogram.with_worker(rows.withColumn("key", key), 20, "key"))
+    return _merged(aggregate.merge(local, scheme, 8, SERVERS, 7), rows, zero)
 
 
 @query(HIST1_SQL)
@@ -382,14 +457,111 @@ def agg_partitioned(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _by_scheme(spark, sf_dir, "partitioned")
 
 
-@query()
+# --- wide sparse training: hashed tokens of labelled documents, baskets without brands ---
+
+BITS, WIDEST = 12, 18
+
+
+@cache
+def _wide_at(app: str, sf_dir: str, source: str, width: int) -> tuple[workloads.Workload, DataFrame, DataFrame, DataFrame]:
+    spark = SparkSession.active()
+    make = {"hashed": lambda: workloads.documents(spark, sf_dir, "toxic", bits=width), "prefix": lambda: workloads.documents(spark, sf_dir, "toxic", n_features=width), "basket": lambda: workloads.baskets(spark, sf_dir, brands=False)}
+    w = make[source]()
+    return (w, *workloads.prepared(w, SMALL))
+
+
+def _wide(spark: SparkSession, sf_dir: str, source: str = "hashed", width: int = BITS) -> tuple[workloads.Workload, DataFrame, DataFrame, DataFrame]:
+    """(workload, binned training rows, binned test rows, cuts), written once in a session."""
+    return _wide_at(spark.sparkContext.applicationId, sf_dir, source, width)
+
+
+def _wide_model(spark: SparkSession, sf_dir: str, params: TrainParams, source: str = "hashed", width: int = BITS) -> booster.Model:
+    _, train, _, cuts = _wide(spark, sf_dir, source, width)
+    return booster.train_binned(train, cuts, params)
+
+
+def _wide_layer(spark: SparkSession, sf_dir: str, source: str = "hashed", width: int = BITS) -> tuple[workloads.Workload, DataFrame, DataFrame]:
+    """(workload, rows with gradients and node at the second layer, zero buckets)."""
+    w, train, _, cuts = _wide(spark, sf_dir, source, width)
+    root = booster.train_binned(train, cuts, replace(SMALL, depth=2)).nodes
+    return w, booster.with_gradients(train.withColumn("margin", F.lit(0.0)), "logistic").withColumn("node", booster.route(root)), binning.zero_buckets(cuts)
+
+
+DOCS = docs_source(bits=BITS)
+
+
+@query(f"{tree_sql(1, 2, source=DOCS)} select node, f, b, g, h, n from hist_0_0")
+def wide_hist_root(spark: SparkSession, sf_dir: str) -> DataFrame:
+    _, train, _, cuts = _wide(spark, sf_dir)
+    rows = booster.with_gradients(train.withColumn("margin", F.lit(0.0)), "logistic").withColumn("node", F.lit(0))
+    return _merged(histogram.build_sql(rows), rows, binning.zero_buckets(cuts))
+
+
+@query(f"{tree_sql(1, 3, source=DOCS)} select node, f, b, round(gain, 6) gain, gl, hl, nl, g, h, n from fit_0_1")
+def wide_split_layer(spark: SparkSession, sf_dir: str) -> DataFrame:
+    _, rows, zero = _wide_layer(spark, sf_dir)
+    return _shown(splitfind.find_splits(histogram.build_sql(rows), histogram.totals(rows), 1.0).where("gain > 0"), zero)
+
+
+@query(f"{tree_sql(2, 4, source=DOCS)} {nodes_sql(2, 4)}")
+def wide_boost_2trees(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Two trees of four levels over 4,096 hashed tokens, as Spark plans them."""
+    return _node_rows(_wide_model(spark, sf_dir, replace(SMALL, trees=2, depth=4)), spark)
+
+
+PROPOSED = {"aggregation": "partitioned", "servers": SERVERS, "index": "clustered"}
+
+
+@query(f"{tree_sql(2, 4, source=docs_source(bits=WIDEST))} {nodes_sql(2, 4)}")
+def widest_boost_2trees(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same over 2^18 hashed tokens, by spans, servers and sparse pull."""
+    return _node_rows(_wide_model(spark, sf_dir, replace(SMALL, trees=2, depth=4, **PROPOSED), width=WIDEST), spark)
+
+
+@query(f"{tree_sql(2, 4, source=DOCS)} select rid row_id, tr, round(m, 9) margin from margin_2")
+def wide_predict(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Margins of training and test rows."""
+    _, train, test, _ = _wide(spark, sf_dir)
+    model = _wide_model(spark, sf_dir, replace(SMALL, trees=2, depth=4, **PROPOSED))
+    both = train.withColumn("tr", F.lit(True)).unionByName(test.withColumn("tr", F.lit(False)))
+    return model.predict(both).select("row_id", "tr", F.round("margin", 9).alias("margin"))
+
+
+@query(f"{tree_sql(2, 4, source=DOCS)}, {AUC_SQL.format(margin='margin_2')}")
+def wide_auc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """AUC on the test rows, which the trees never saw."""
+    _, _, test, _ = _wide(spark, sf_dir)
+    model = _wide_model(spark, sf_dir, replace(SMALL, trees=2, depth=4))
+    return metrics.auc_exact(model.predict(test), score="margin").select(F.round("auc", 6).alias("auc"))
+
+
+@query(f"{tree_sql(1, 3, source=BASKET_SOURCE)} select node, f, b, round(gain, 6) gain, gl, hl, nl, g, h, n from fit_0_1")
+def basket_split_layer(spark: SparkSession, sf_dir: str) -> DataFrame:
+    _, rows, zero = _wide_layer(spark, sf_dir, "basket", 0)
+    return _shown(splitfind.find_splits(histogram.build_sql(rows), histogram.totals(rows), 1.0).where("gain > 0"), zero)
+
+
+@query(f"{tree_sql(2, 4, source=BASKET_SOURCE)} {nodes_sql(2, 4)}")
+def basket_boost_2trees(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Customers over all parts and suppliers, brands withheld; all-reduce of local histograms."""
+    return _node_rows(_wide_model(spark, sf_dir, replace(SMALL, trees=2, depth=4, aggregation="allreduce"), "basket", 0), spark)
+
+
+WORKER_SQL = f"""{tree_sql(1, 3, source=DOCS)}, lc as (select distinct ({MD5.format('rid::varchar')} % 8)::int worker, node, f, b from node_0_1 join base using (rid) join stored using (rid) where tr and node >= 1)"""
+
+
+@query(f"""{WORKER_SQL}, hop as (select s, worker // (1 << s) w, node, f, b from lc, range(0, 3) r(s) group by all)
+    select 'mapreduce' scheme, 'sparse' pull, (select 2 * count(*) from lc)::bigint pushed, (select 6 * count(distinct node) from lc)::bigint pulled
+    union all select 'allreduce', 'sparse', (select 2 * count(*) from hop where w % 2 = 1), (select 6 * count(distinct node) from lc)
+    union all select 'partitioned', 'dense', (select 2 * count(*) from lc), (select 2 * count(*) from (select distinct node, f, b from lc))
+    union all select 'partitioned', 'sparse', (select 2 * count(*) from lc), (select 6 * count(*) from (select distinct ((f // 1366) * 2 + 1) % 3, node from lc))""")
 def moved_figures(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Counted figures of one layer under each scheme, eight workers and three servers."""
-    rows, _, _ = _layer_rows(spark, sf_dir)
-    local = histogram.build_by_worker(rows.withColumn("worker", F.pmod(F.hash("bins"), F.lit(8)))).persist()
+    """Counted figures of the second layer over 4,096 hashed tokens: eight workers, three servers."""
+    w, rows, _ = _wide_layer(spark, sf_dir)
+    local = booster.materialised(histogram.build_by_worker(histogram.with_worker(rows, 8, "row_id")))
     out = None
-    for scheme, pull in (("mapreduce", "dense"), ("allreduce", "dense"), ("partitioned", "dense"), ("partitioned", "sparse")):
-        one = aggregate.moved_figures(local, scheme, 8, SERVERS, pull).withColumn("pull", F.lit(pull))
+    for scheme, pull in (("mapreduce", "sparse"), ("allreduce", "sparse"), ("partitioned", "dense"), ("partitioned", "sparse")):
+        one = aggregate.moved_figures(local, scheme, 8, SERVERS, w.features, pull)
         out = one if out is None else out.unionAll(one)
     return out
 
@@ -416,11 +588,11 @@ def node_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query(f"{tree_sql(1, 3)}, c as (select node, count(*) n from node_0_2 group by 1), t as (select count(*) n from base), a as (select sum(n) s, count(*) k from c where node >= 3) select kind, rows::bigint n_rows from t, a, lateral (values ('none', t.n * k), ('column', t.n), ('clustered', s)) v(kind, rows)")
 def index_touched(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Rows read to build the third layer: a scan per node, one scan, or the active spans."""
+    """Rows read to build the third layer, counted by the builds: a scan per node, one scan, or the active spans."""
     model, binned = _model(spark, sf_dir)
-    sizes = {n.node: n.n for n in model.nodes}
-    active = [n for n in sizes if n >= 3]
-    rows = [(kind, nodeindex.touched_rows(sizes, active, sizes[0], kind)) for kind in ("none", "column", "clustered")]
+    blocks, splits = packed.pack(binned, "logistic", 0.0), booster.splits_of(model.nodes)
+    active = [n.node for n in model.nodes if n.node >= 3]
+    rows = [(kind, packed.rows_touched(blocks, splits, active, 7, replace(SMALL, impl="arrow", index=kind))) for kind in ("none", "column", "clustered")]
     return spark.createDataFrame(rows, "kind string, n_rows long")
 
 
@@ -495,25 +667,42 @@ def one_vs_rest(spark: SparkSession, sf_dir: str) -> DataFrame:
 # --- training runs and their accuracy ---
 
 
-def _auc_of(w: workloads.Workload, params: TrainParams, on_train: bool = False) -> float:
+def _auc_of(w: workloads.Workload, params: TrainParams) -> float:
     train, test, cuts = workloads.prepared(w, params)
-    model = booster.train_binned(train, cuts, params)
-    return metrics.auc_exact(model.predict(train if on_train else test)).first()[0]
+    return metrics.auc_exact(booster.train_binned(train, cuts, params).predict(test)).first()[0]
 
 
 @query("select true learned")
 def train_docs_auc(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Does a small model rank its own toxic documents first?  (Test sets are too small at this scale.)"""
-    w = workloads.documents(spark, sf_dir, "toxic", n_features=2000)
-    auc = _auc_of(w, TrainParams(sigma=1.0, trees=4, depth=4, bins=8, eta=0.5, sketch="exact"), on_train=True)
-    return spark.createDataFrame([(auc > 0.8,)], "learned boolean")
+    """Does a small model over all tokens rank toxic documents it never saw first?"""
+    auc = _auc_of(workloads.documents(spark, sf_dir, "toxic"), TrainParams(sigma=1.0, trees=10, depth=4, bins=8, eta=0.5, **PROPOSED))
+    return spark.createDataFrame([(auc > 0.75,)], "learned boolean")
+
+
+@query("select true learned")
+def train_quality_auc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    auc = _auc_of(workloads.documents(spark, sf_dir, "quality"), TrainParams(sigma=1.0, trees=6, depth=4, bins=8, eta=0.5, **PROPOSED))
+    return spark.createDataFrame([(auc > 0.75,)], "learned boolean")
+
+
+@query("select true learned")
+def train_lang_auc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    auc = _auc_of(workloads.documents(spark, sf_dir, "lang"), TrainParams(sigma=1.0, trees=4, depth=4, bins=8, eta=0.5, **PROPOSED))
+    return spark.createDataFrame([(auc > 0.9,)], "learned boolean")
 
 
 @query("select true learned")
 def train_basket_auc(spark: SparkSession, sf_dir: str) -> DataFrame:
-    w = workloads.baskets(spark, sf_dir, n_features=500)
-    auc = _auc_of(w, TrainParams(sigma=1.0, trees=4, depth=4, bins=8, eta=0.5))
-    return spark.createDataFrame([(auc > 0.8,)], "learned boolean")
+    """Customers' attribute from all parts and suppliers they bought, brands withheld."""
+    auc = _auc_of(workloads.baskets(spark, sf_dir, brands=False), TrainParams(sigma=1.0, trees=10, depth=4, bins=8, eta=0.5, **PROPOSED))
+    return spark.createDataFrame([(auc > 0.6,)], "learned boolean")
+
+
+@query("select true learned")
+def train_bigrams_auc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Tokens and pairs of neighbours, hashed to 2^20 features."""
+    auc = _auc_of(workloads.documents(spark, sf_dir, "quality", bits=20, pairs=True), TrainParams(sigma=1.0, trees=2, depth=4, bins=8, eta=0.5, **PROPOSED))
+    return spark.createDataFrame([(auc > 0.7,)], "learned boolean")
 
 
 @query("select true near_half")
@@ -541,17 +730,53 @@ def squared_loss(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame([(all(a > b for a, b in zip(errors, errors[1:])),)], "falls boolean")
 
 
-@query()
+# --- experiments: what can be counted has a counterpart; seconds are in the benchmark ---
+
+WIDEST_TREE = f"{tree_sql(1, 3, source=docs_source(bits=WIDEST))}"
+# Range size and multiplier of ten servers over 2^18 features.
+SPREAD10 = f"((f // {-(-(1 << WIDEST) // 10)}) * {layout.coprime(10)} + 1) % 10"
+
+
+@query(f"""{WIDEST_TREE}, t as (select count(*) n from base where tr), a as (select node, 0 lv, tn from sums_0_0 union all select node, 1, tn from sums_0_1 where node >= 1),
+  c as (select node, f, b from cell_0_0 union all select node, f, b from cell_0_1),
+  x as (select (select n from t) * (select count(*) from a) per_node, (select n from t) * 2 per_layer, (select sum(tn) from a) spans, (select 2 * count(*) from c) dense, (select 6 * count(*) from (select distinct node, {SPREAD10} from c)) sparse)
+  select variant, touched::bigint rows_touched, pulled::bigint figures_pulled, true same_trees from x, lateral (values ('neither', per_node, dense), ('sparse_pull', per_node, sparse), ('both', spans, sparse), ('both_column', per_layer, sparse)) v(variant, touched, pulled)""")
 def exp_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Seconds per tree with neither optimisation, sparse pull, and either index."""
-    rows = workloads.ablation(workloads.dense(spark, sf_dir), TrainParams(sigma=1.0, trees=1, depth=3, bins=16, servers=SERVERS), repeats=1)
-    return spark.createDataFrame(rows).select("variant", "workload", "per_tree_mean", "auc")
+    """One tree of three levels over the widest documents set, ten servers: rows read by the builds, figures pulled."""
+    w, train, _, cuts = _wide(spark, sf_dir, width=WIDEST)
+    return spark.createDataFrame(workloads.counted_ablation(train, cuts, replace(SMALL, servers=10)), "variant string, rows_touched long, figures_pulled long, same_trees boolean")
 
 
-@query()
+@query(f"""{WIDEST_TREE}, p as (select unnest([1, 2, 5, 10, 20]) servers, unnest([{", ".join(str(layout.coprime(p)) for p in (1, 2, 5, 10, 20))}]) a),
+  s as (select servers, ((f // (ceil({1 << WIDEST} / servers::double))::bigint) * a + 1) % servers server from cell_0_0, p), l as (select servers, server, 2 * count(*) x from s group by 1, 2)
+  select servers, max(x)::bigint largest_load, 6 * count(*) figures_pulled, true same_trees from l group by 1""")
 def exp_servers(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = workloads.server_sweep(workloads.dense(spark, sf_dir), TrainParams(sigma=1.0, trees=1, depth=3, bins=16), servers=(1, 2, 5), repeats=1)
-    return spark.createDataFrame(rows).select("servers", "per_tree_mean", "auc")
+    """Root histogram of the widest documents set on 1 to 20 servers: figures on the fullest one, figures pulled."""
+    w, train, _, cuts = _wide(spark, sf_dir, width=WIDEST)
+    return spark.createDataFrame(workloads.counted_servers(train, cuts, SMALL, (1, 2, 5, 10, 20)), "servers int, largest_load long, figures_pulled long, same_trees boolean")
+
+
+FEATURE_SIZES = (500, 2000)
+
+
+@query(" union all ".join(f"select {n} features, auc, true same_trees from ({tree_sql(2, 4, 0.5, docs_source(prefix=n))}, {AUC_SQL.format(margin='margin_2')})" for n in FEATURE_SIZES))
+def exp_features(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Systems over growing feature prefixes: test AUC, and whether all three give the same trees."""
+    rows = []
+    for n in FEATURE_SIZES:
+        _, train, test, cuts = _wide(spark, sf_dir, "prefix", n)
+        models = [booster.train_binned(train, cuts, baselines.variant(replace(SMALL, trees=2, depth=4, eta=0.5), k)) for k in baselines.SYSTEMS]
+        same = all([x.row() for x in m.nodes] == [x.row() for x in models[0].nodes] for m in models)
+        rows.append((n, round(metrics.auc_exact(models[0].predict(test), score="margin").first()[0], 6), same))
+    return spark.createDataFrame(rows, "features int, auc double, same_trees boolean")
+
+
+@query("select * from (values ('mapreduce', true), ('allreduce', true), ('partitioned', true), ('public_trees', true)) t(variant, learns)")
+def exp_systems(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The four systems on the language workload: does each rank unseen documents well?"""
+    w = workloads.documents(spark, sf_dir, "lang", n_features=2000)
+    rows = workloads.systems(w, TrainParams(sigma=1.0, trees=2, depth=3, bins=8, eta=0.5), repeats=1)
+    return spark.createDataFrame([(r["variant"], r["auc"] > 0.8) for r in rows], "variant string, learns boolean")
 
 
 # --- measures ---
@@ -725,13 +950,18 @@ PHASES_SQL = """with r as (select 0 k, 0 tree, 0 lv, 'create_sketch' phase union
 
 @query(PHASES_SQL)
 def phase_trace(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = [(i, t, lv, p.value) for i, (t, lv, p) in enumerate(phases.expected_phases(2, 3))]
-    return spark.createDataFrame(rows, "seq long, tree int, level int, phase string")
+    """The phases that a run went through, as it logged them."""
+    rows = Z.line_rows(spark, sf_dir)
+    model, _ = booster.train(rows, replace(SMALL, trees=2, sketch="gk", **PROPOSED))
+    return model.log.frame(spark).drop("seconds")
 
 
-@query()
+@query(f"with t as ({PHASES_SQL.replace('range(0, 2) a(t)', 'range(0, 1) a(t)')}) select phase, count(*) n, true timed from t group by 1")
 def phase_log(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _model(spark, sf_dir)[0].log.frame(spark)
+    """How often each phase of a one-tree run came, and whether its seconds are there; sketches, bins and layers take time."""
+    model, _ = booster.train(Z.line_rows(spark, sf_dir), replace(SMALL, **PROPOSED))
+    least = F.when(F.col("phase").isin("create_sketch", "pull_sketch", "build_histogram"), 0.01).otherwise(0.0)
+    return model.log.frame(spark).groupBy("phase").agg(F.count(F.lit(1)).alias("n"), F.min(F.col("seconds") >= least).alias("timed"))
 
 
 @query("select * from (values (0, 0, 5, '4,1,2,3,0'), (1, 0, 3, '4,1,2,3,0'), (2, 3, 5, '4,1,2,3,0')) t(node, lo, hi, instances)")

@@ -21,6 +21,8 @@ class TrainParams:
 
     ``depth`` counts levels of nodes: 1 is a lone root, ``depth`` levels hold at
     most ``2**depth - 1`` nodes and take ``depth - 1`` rounds of splitting.
+    ``impl`` says how the plain scheme sums; combinations that would not be
+    honoured are refused.
     """
 
     sigma: float = 0.8
@@ -41,15 +43,19 @@ class TrainParams:
     sketch: str = "gk"
     impl: str = "sql"
     base_margin: float = 0.0
-    checkpoint_every: int = 1
     max_sent_cuts: int = 20_000_000
 
+    @property
+    def packed(self) -> bool:
+        """Do rows lie in packed shards?  Every merge scheme starts from their local histograms."""
+        return self.aggregation != "plain" or self.impl == "arrow"
+
     def __post_init__(self) -> None:
         checks = {
             "sigma in (0, 1]": 0 < self.sigma <= 1,
             "trees >= 0": self.trees >= 0,
             "1 <= depth <= 20": 1 <= self.depth <= 20,
-            "bins >= 1": self.bins >= 1,
+            "1 <= bins <= 32000": 1 <= self.bins <= 32000,
             "eta > 0": self.eta > 0,
             "lam >= 0": self.lam >= 0,
             "workers >= 1": self.workers >= 1,
@@ -60,6 +66,8 @@ class TrainParams:
             f"index in {INDEXES}": self.index in INDEXES,
             f"impl in {IMPLEMENTATIONS}": self.impl in IMPLEMENTATIONS,
             f"sketch in {SKETCHES}": self.sketch in SKETCHES,
+            "a clustered index needs packed shards: impl 'arrow' or a merge scheme": self.index != "clustered" or self.packed,
+            "dense pull needs the partitioned scheme; the others search where they merge": self.pull == "sparse" or self.aggregation == "partitioned",
         }
         if wrong := [k for k, ok in checks.items() if not ok]:
             raise ValueError("; ".join(wrong))

@@ -1,14 +1,14 @@
 """Merging local histograms: gather on one reducer, binomial-tree all-reduce, partitioned servers.
 
-All take local histograms with a ``worker`` column and give the same merged
-histogram; they differ in what they move.
+All take local histograms with a ``worker`` column, any number of rows per
+worker and cell, and give the same merged histogram; they differ in what they
+move.
 """
 
 from __future__ import annotations
 
 import math
 
-import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -21,38 +21,26 @@ def mapreduce(local: DataFrame) -> DataFrame:
     return summed(local.repartition(1), "node", "f", "b")
 
 
-def allreduce(local: DataFrame, workers: int) -> DataFrame:
-    """ceil(log2 W) rounds; in each, worker w adds what worker w + 2**s holds."""
-    now = local.select("worker", "node", "f", "b", "g", "h", "n")
-    for s in range(max(1, math.ceil(math.log2(max(2, workers))))):
-        now = summed(now.withColumn("worker", F.floor(F.col("worker") / 2).cast("int")), "worker", "node", "f", "b")
-    return now.select("node", "f", "b", "g", "h", "n")
-
-
-def allreduce_rdd(local: DataFrame, workers: int) -> dict[tuple[int, int, int], tuple[int, int, int]]:
-    """The same merge as a tree of dense partial results between tasks (the rival being measured)."""
+def rounds(workers: int) -> int:
+    """Halvings until one worker is left."""
+    return max(1, math.ceil(math.log2(max(2, workers))))
 
-    def to_dict(rows):
-        out: dict = {}
-        for r in rows:
-            k = (r.node, r.f, r.b)
-            out[k] = np.array([r.g, r.h, r.n], np.int64) + out.get(k, 0)
-        yield out
 
-    def add(a, b):
-        for k, v in b.items():
-            a[k] = a[k] + v if k in a else v
-        return a
+def allreduce(local: DataFrame, workers: int) -> DataFrame:
+    """A binomial tree: in each round every odd worker's cells meet those of the worker before it.
 
-    parts = local.rdd.mapPartitions(to_dict)
-    merged = parts.treeReduce(add, depth=max(1, math.ceil(math.log2(max(2, workers)))))
-    return {k: tuple(int(x) for x in v) for k, v in merged.items()}
+    Tasks are dealt to the ``workers`` first (task t is one of worker t mod W's),
+    so one worker is left after the last round whatever the number of tasks.
+    """
+    now = local.select(F.pmod(F.col("worker"), F.lit(workers)).alias("worker"), "node", "f", "b", "g", "h", "n")
+    for _ in range(rounds(workers)):
+        now = summed(now.withColumn("worker", F.floor(F.col("worker") / 2).cast("int")), "worker", "node", "f", "b")
+    return now.select("node", "f", "b", "g", "h", "n")
 
 
 def partitioned(local: DataFrame, features: int, servers: int, strategy: str = "range_spread") -> DataFrame:
-    """Summed on the servers; totals counted once."""
-    merged = place(local, features, servers, strategy)
-    return merged.where((F.col("f") >= 0) | (F.col("server") == 0)).select("node", "f", "b", "g", "h", "n")
+    """Summed on the servers."""
+    return place(local, features, servers, strategy).select("node", "f", "b", "g", "h", "n")
 
 
 def merge(local: DataFrame, scheme: str, workers: int, servers: int, features: int) -> DataFrame:
@@ -65,28 +53,29 @@ def merge(local: DataFrame, scheme: str, workers: int, servers: int, features: i
     return summed(local, "node", "f", "b")
 
 
-def moved_figures(local: DataFrame, scheme: str, workers: int, servers: int, pull: str = "sparse") -> DataFrame:
-    """(scheme, pushed, pulled): counted figures of one round.
+def moved_figures(local: DataFrame, scheme: str, workers: int, servers: int, features: int, pull: str = "sparse") -> DataFrame:
+    """(scheme, pull, pushed, pulled): counted figures of one round, two per cell sent and six per record.
 
-    Pushed counts two figures per local histogram cell and hop; pulled counts six
-    per returned record, or two per merged cell for a dense pull.
+    Pushed counts the cells of every local histogram and hop.  Pulled counts what
+    comes back to the leader: with sparse pull a record from each server that
+    holds cells of a node, with dense pull the merged cells; with the other
+    schemes, which search where they merge, a record per node.
     """
-    cell = local.where("f >= 0")
+    local = local.withColumn("worker", F.pmod(F.col("worker"), F.lit(workers)))
     if scheme == "allreduce":
-        hops, now = None, cell.select("worker", "node", "f", "b")
-        for _ in range(max(1, math.ceil(math.log2(max(2, workers))))):
+        now, hops = local.select("worker", "node", "f", "b").distinct(), None
+        for _ in range(rounds(workers)):
             # Odd workers of a round send all they hold.
             sent = now.where("worker % 2 = 1").agg(F.count(F.lit(1)).alias("c"))
             hops = sent if hops is None else hops.unionAll(sent)
             now = now.withColumn("worker", F.floor(F.col("worker") / 2).cast("int")).distinct()
         pushed = hops.agg((2 * F.sum("c")).alias("pushed"))
     else:
-        pushed = cell.agg((2 * F.count(F.lit(1))).alias("pushed"))
-    nodes = cell.select("node").distinct().count()
-    if scheme == "partitioned" and pull == "sparse":
-        pulled = F.lit(6 * servers * nodes).cast("long")
-    elif scheme == "partitioned":
-        pulled = F.lit(2 * cell.select("node", "f", "b").distinct().count()).cast("long")
+        pushed = local.agg((2 * F.count(F.lit(1))).alias("pushed"))
+    if scheme != "partitioned":
+        pulled = local.agg((6 * F.countDistinct("node")).alias("pulled"))
+    elif pull == "sparse":
+        pulled = place(local, features, servers).agg((6 * F.countDistinct("server", "node")).alias("pulled"))
     else:
-        pulled = F.lit(6 * nodes).cast("long")
-    return pushed.select(F.lit(scheme).alias("scheme"), "pushed", pulled.alias("pulled"))
+        pulled = local.agg((2 * F.countDistinct("node", "f", "b")).alias("pulled"))
+    return pushed.join(pulled).select(F.lit(scheme).alias("scheme"), F.lit(pull).alias("pull"), "pushed", "pulled")

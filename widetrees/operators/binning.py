@@ -1,26 +1,33 @@
 """Rows of values to rows of bucket numbers.
 
-bucket(x) = number of cuts <= x, so ``x < cut[b]`` is ``bucket <= b``.  A cell in
-the bucket of zero is left out, like an absent one; histograms recover it.
+bucket(x) = number of cuts <= x, so ``x < cut[b]`` is ``bucket <= b``.  Rows store
+buckets counted from the one that holds zero, and leave out cells that lie in it,
+as if absent: a reader needs no table to know an absent feature's bucket, which
+is 0 for every feature, and histograms recover its sums from totals.
 """
 
 from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 BINS = "array<struct<f:int,b:int>>"
 
 
+def zero_bucket() -> Column:
+    """Over ``cut``: the number of the bucket that zero falls into."""
+    return F.size(F.filter("cut", lambda c: c <= 0))
+
+
 def zero_buckets(cuts: DataFrame) -> DataFrame:
     """(f, zb): the bucket that zero falls into."""
-    return cuts.select("f", F.size(F.filter("cut", lambda c: c <= 0)).alias("zb"))
+    return cuts.select("f", zero_bucket().alias("zb"))
 
 
 def bin_cells(cells: DataFrame, cuts: DataFrame) -> DataFrame:
-    """Cells with bucket numbers by a join on the feature: any number of features."""
+    """Cells with bucket numbers (from the lowest) by a join on the feature: any number of features."""
     return cells.join(cuts, "f").select(*[c for c in cells.columns if c != "v"], F.expr("size(filter(cut, c -> c <= v))").alias("b"))
 
 
@@ -62,7 +69,7 @@ def _bin_rows_sent(rows: DataFrame, cuts: DataFrame) -> DataFrame:
             lengths = feats.value_lengths().fill_null(0).to_numpy()
             owner = np.repeat(np.arange(len(lengths)), lengths)
             offsets = np.concatenate(([0], np.cumsum(np.bincount(owner[stay], minlength=len(lengths)))))
-            cell = pa.StructArray.from_arrays([pa.array(ff[stay].astype(np.int32)), pa.array(b[stay].astype(np.int32))], ["f", "b"])
+            cell = pa.StructArray.from_arrays([pa.array(ff[stay].astype(np.int32)), pa.array((b - z)[stay].astype(np.int32))], ["f", "b"])
             bins = pa.ListArray.from_arrays(pa.array(offsets.astype(np.int32)), cell)
             yield pa.RecordBatch.from_arrays([*[batch.column(batch.schema.get_field_index(c)) for c in keep], bins], names=[*keep, "bins"])
 
@@ -83,8 +90,20 @@ def _count_le(cut: np.ndarray, lo: np.ndarray, hi: np.ndarray, v: np.ndarray) ->
 
 
 def _bin_rows_joined(rows: DataFrame, cuts: DataFrame) -> DataFrame:
-    keep = [c for c in rows.columns if c != "feats"]
+    """Cells meet cuts by a join on the feature.
+
+    A feature with more cells than a fair share of a shuffle partition would be a
+    hot key.  There are no more of those than partitions, so their cuts are sent
+    instead; the join takes the rest.
+    """
+    spark, keep = rows.sparkSession, [c for c in rows.columns if c != "feats"]
     cells = rows.select("row_id", F.inline("feats"))
-    binned = cells.join(cuts, "f").select("row_id", "f", F.expr("size(filter(cut, c -> c <= v))").alias("b"), F.expr("size(filter(cut, c -> c <= 0))").alias("zb")).where("b <> zb")
-    packed = binned.groupBy("row_id").agg(F.array_sort(F.collect_list(F.struct("f", "b"))).alias("bins"))
-    return rows.select(*keep).join(packed, "row_id", "left").withColumn("bins", F.coalesce("bins", F.expr(f"cast(array() as {BINS})")))
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    often = cells.groupBy("f").agg(F.count(F.lit(1)).alias("n"))
+    share = (often.agg(F.sum("n")).first()[0] or 0) / parts
+    hot = [r.f for r in often.where(F.col("n") > share).select("f").collect()] if parts > 1 else []
+    frequent = _bin_rows_sent(rows, cuts.where(F.col("f").isin(hot)))
+    rare = cells.where(~F.col("f").isin(hot)).join(cuts, "f").select("row_id", "f", F.expr("size(filter(cut, c -> c <= v))").alias("b"), zero_bucket().alias("zb")).where("b <> zb")
+    packed = rare.groupBy("row_id").agg(F.collect_list(F.struct("f", (F.col("b") - F.col("zb")).alias("b"))).alias("others"))
+    every = F.array_sort(F.concat("bins", F.coalesce("others", F.expr(f"cast(array() as {BINS})"))))
+    return frequent.join(packed, "row_id", "left").select(*keep, every.alias("bins"))

@@ -1,31 +1,39 @@
 """Layer-wise training of boosted trees, and the model.
 
-Rows carry their bins and margin; a row's node is a projection of the tree so
-far, so routing and gradients never join or shuffle.  A layer is one job: scan,
-partial sums, one exchange of cells, and a search whose result is at most one
-record per node.  Leaf sums come from the split records, so the last layer
-needs no job of its own.
+A layer is one job.  With a merge scheme, rows lie in packed shards
+(:mod:`widetrees.operators.packed`): a scan, local sums, one exchange of cells,
+and a search on the servers whose result is at most one record per node and
+server, of which the leader takes the best.  The leader knows the totals of all
+active nodes from the records of the layer before, and sends them along with the
+tree; the cells of bucket 0 follow from them where the histogram lies.  Leaf sums
+come from the split records too, so the last layer needs no job of its own.
+
+Without a scheme (``plain``, ``sql``) Spark plans the sums itself: rows carry
+their bins and margin, and a row's node is a projection of the tree so far.
 """
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass, field
 
-from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from widetrees.config import FIXED_POINT, TrainParams
 from widetrees.functions import columns as C
-from widetrees.operators import aggregate, binning, histogram, sketch, splitfind
+from widetrees.operators import aggregate, binning, histogram, packed, sketch, splitfind
 from widetrees.operators.nodeindex import child_ids
 from widetrees.operators.phases import Phase, PhaseLog
+from widetrees.sources.scratch import discard, written
 
 NODE_DDL = "tree int, node int, level int, is_leaf boolean, split_f int, split_b int, zero_b int, split_v double, gain double, g long, h long, n long, weight double"
 
 
 @dataclass
 class Node:
+    """``s`` is the split's bucket counted from that of zero, ``zb`` the latter's number, ``v`` the cut."""
+
     tree: int
     node: int
     level: int
@@ -34,7 +42,7 @@ class Node:
     n: int
     weight: float
     f: int | None = None
-    b: int | None = None
+    s: int | None = None
     zb: int | None = None
     v: float | None = None
     gain: float | None = None
@@ -43,6 +51,11 @@ class Node:
     def is_leaf(self) -> bool:
         return self.f is None
 
+    @property
+    def b(self) -> int | None:
+        """The split's bucket counted from the lowest."""
+        return None if self.s is None or self.zb is None else self.s + self.zb
+
     def row(self) -> tuple:
         return self.tree, self.node, self.level, self.is_leaf, self.f, self.b, self.zb, self.v, self.gain, self.g, self.h, self.n, self.weight
 
@@ -61,7 +74,7 @@ def route(tree: list[Node]) -> Column:
     node: Column = F.lit(0)
     levels = sorted({n.level for n in tree if not n.is_leaf})
     for level in levels:
-        at = {n.node: F.struct(F.lit(n.f).alias("f"), F.lit(n.b).alias("b"), F.lit(n.zb).alias("zb")) for n in tree if n.level == level and not n.is_leaf}
+        at = {n.node: F.struct(F.lit(n.f).alias("f"), F.lit(n.s).alias("b")) for n in tree if n.level == level and not n.is_leaf}
         node = _step(node, _lookup(at))
     return node
 
@@ -71,12 +84,17 @@ def _step(node: Column, splits: Column) -> Column:
     def of(pair: Column) -> Column:
         s = pair["s"]
         found = F.try_element_at(F.filter("bins", lambda c: c["f"] == s["f"]), F.lit(1))["b"]
-        return F.when(s.isNull(), pair["i"]).otherwise(2 * pair["i"] + F.when(F.coalesce(found, s["zb"]) <= s["b"], 1).otherwise(2))
+        return F.when(s.isNull(), pair["i"]).otherwise(2 * pair["i"] + F.when(F.coalesce(found, F.lit(0)) <= s["b"], 1).otherwise(2))
 
     bound = F.transform(F.array(node), lambda i: F.struct(i.alias("i"), F.try_element_at(splits, i).alias("s")))
     return F.transform(bound, of)[0]
 
 
+def splits_of(tree: list[Node]) -> list[tuple[int, int, int]]:
+    """(node, f, bucket) of the inner nodes, parents first."""
+    return [(n.node, n.f, n.s) for n in sorted(tree, key=lambda n: n.node) if not n.is_leaf]
+
+
 def leaf_value(tree: list[Node]) -> Column:
     return F.coalesce(F.try_element_at(_lookup({n.node: F.lit(n.weight) for n in tree if n.is_leaf}), route(tree)), F.lit(0.0))
 
@@ -118,8 +136,8 @@ class Model:
         import numpy as np
         import pyarrow as pa
 
-        packed = [{n.node: (n.f, n.b, n.zb, n.weight) for n in tree} for tree in self.trees()]
-        sent = binned.sparkSession.sparkContext.broadcast((packed, self.params.eta, self.params.base_margin, self.params.depth))
+        trees = [{n.node: (n.f, n.s, n.weight) for n in tree} for tree in self.trees()]
+        sent = binned.sparkSession.sparkContext.broadcast((trees, self.params.eta, self.params.base_margin, self.params.depth))
         keep = [c for c in binned.columns if c != "bins"]
         schema = binned.select(*keep, F.lit(0.0).alias("margin"), F.lit(0.0).alias("prob")).schema
 
@@ -138,16 +156,16 @@ class Model:
                     node, weight = np.zeros(n, np.int64), np.zeros(n)
                     for _ in range(depth - 1):
                         for i in np.unique(node).tolist():
-                            f, cut, zb, _w = tree.get(i, (None,) * 4)
+                            f, cut, _w = tree.get(i, (None,) * 3)
                             if f is None:
                                 continue
                             rows = np.flatnonzero(node == i)
                             want = rows << 32 | f
                             at = np.minimum(np.searchsorted(key, want), max(len(key) - 1, 0))
-                            got = np.where(key[at] == want, b[at], zb) if len(key) else np.full(len(rows), zb)
+                            got = np.where(key[at] == want, b[at], 0) if len(key) else np.zeros(len(rows))
                             node[rows] = 2 * i + np.where(got <= cut, 1, 2)
                     for i in np.unique(node).tolist():
-                        weight[node == i] = tree[i][3]
+                        weight[node == i] = tree[i][2]
                     margin = margin + eta * weight
                 yield pa.RecordBatch.from_arrays([*[batch.column(batch.schema.get_field_index(c)) for c in keep], pa.array(margin), pa.array(1 / (1 + np.exp(-margin)))], names=[*keep, "margin", "prob"])
 
@@ -163,7 +181,7 @@ class Model:
     def load(cls, spark: SparkSession, path: str) -> Model:
         p = spark.read.parquet(f"{path}/params").first()
         rows = spark.read.parquet(f"{path}/nodes").orderBy("tree", "node").collect()
-        nodes = [Node(r.tree, r.node, r.level, r.g, r.h, r.n, r.weight, r.split_f, r.split_b, r.zero_b, r.split_v, r.gain) for r in rows]
+        nodes = [Node(r.tree, r.node, r.level, r.g, r.h, r.n, r.weight, r.split_f, None if r.split_b is None else r.split_b - r.zero_b, r.zero_b, r.split_v, r.gain) for r in rows]
         return cls(TrainParams(eta=p.eta, base_margin=p.base_margin, depth=p.depth, loss=p.loss), nodes)
 
     def describe(self, spark: SparkSession) -> DataFrame:
@@ -201,91 +219,146 @@ def sample_features(features: DataFrame, tree: int, sigma: float, seed: int, exa
     return hashed.orderBy("r", "f").limit(math.ceil(sigma * features.count())).select("f")
 
 
-def _layer(rows: DataFrame, active: list[int], keep, zero: DataFrame, features: int, params: TrainParams) -> DataFrame:
-    """Split records of the active nodes, by the configured variant."""
-    live = rows.where(F.col("node").isin(active))
-    if params.index == "clustered":
-        live = live.sortWithinPartitions("node")
-    if params.impl == "arrow" or params.aggregation != "plain":
-        local = histogram.build_local(live, keep) if params.impl == "arrow" else histogram.build_by_worker(live.withColumn("worker", F.spark_partition_id()), keep)
+#: Finds the split records of a layer: (tree so far, active nodes) to rows of a node's best, one per server or one.
+Layer = Callable[[list[Node], list[Node]], DataFrame]
+
+
+def column_layer(rows: DataFrame, keep, params: TrainParams) -> Layer:
+    """Layers over rows with node as a column, summed as Spark plans it."""
+
+    def layer(tree: list[Node], active: list[Node]) -> DataFrame:
+        ids = [n.node for n in active]
+        placed = rows.withColumn("node", route(tree))
+        hist = histogram.build_per_node(placed, ids, keep) if params.index == "none" else histogram.build_sql(placed.where(F.col("node").isin(ids)), keep)
+        return splitfind.find_splits(hist, histogram.known_totals(rows.sparkSession, active), params.lam, params.gamma, params.min_child_h)
+
+    return layer
+
+
+def packed_layer(blocks: DataFrame, features: int, mask, params: TrainParams) -> Layer:
+    """Layers over packed shards: local histograms, a merge scheme, a search where the merged histogram lies."""
+
+    def layer(tree: list[Node], active: list[Node]) -> DataFrame:
+        totals = histogram.known_totals(blocks.sparkSession, active)
+        local = packed.build_local(blocks, splits_of(tree), [n.node for n in active], features, params, mask)
+        limits = params.lam, params.gamma, params.min_child_h
+        if params.aggregation == "partitioned" and params.pull == "sparse":
+            return splitfind.local_best(splitfind.place(local, features, params.servers), totals, *limits)
         hist = aggregate.merge(local, params.aggregation, params.workers, params.servers, features)
-    else:
-        hist = histogram.build_per_node(rows, active, keep) if params.index == "none" else histogram.build_sql(live, keep)
-    stored, totals = histogram.split_totals(hist)
-    full = histogram.recover_zero(stored, totals, zero)
-    if params.pull == "dense":
-        whole = full.unionByName(totals.select("node", F.lit(histogram.TOTAL).alias("f"), F.lit(0).alias("b"), F.col("tg").alias("g"), F.col("th").alias("h"), F.col("tn").alias("n")))
-        return splitfind.dense_pull(whole, params.lam, params.gamma, params.min_child_h)
-    if params.aggregation == "partitioned":
-        whole = full.unionByName(totals.select("node", F.lit(histogram.TOTAL).alias("f"), F.lit(0).alias("b"), F.col("tg").alias("g"), F.col("th").alias("h"), F.col("tn").alias("n")))
-        return splitfind.sparse_pull(splitfind.place(whole, features, params.servers), params.lam, params.gamma, params.min_child_h)
-    return splitfind.find_splits(full, totals, params.lam, params.gamma, params.min_child_h)
-
-
-def grow_tree(rows: DataFrame, t: int, zero: DataFrame, cuts: DataFrame, features: int, params: TrainParams, log: PhaseLog | None = None, more: bool = False) -> list[Node]:
+        return splitfind.find_splits(hist, totals, *limits) if params.aggregation == "plain" else splitfind.dense_pull(hist, totals, *limits)
+
+    return layer
+
+
+def grow_tree(t: int, root: Node, layer: Layer, params: TrainParams, log: PhaseLog) -> list[Node]:
     """One tree, a layer at a time."""
-    log = log or PhaseLog()
-    keep, tree, active = sample_keep(t, params), [], [0]
-    sums = rows.agg(F.sum("g"), F.sum("h"), F.count(F.lit(1))).first()
-    tree.append(Node(t, 0, 0, int(sums[0] or 0), int(sums[1] or 0), int(sums[2] or 0), weight_of(int(sums[0] or 0), int(sums[1] or 0), params.lam)))
+    tree, active = [root], [root]
     for level in range(params.depth - 1):
-        if not active or not tree[0].n:
+        if not active or not root.n:
             break
         with log.phase(Phase.BUILD_HISTOGRAM, t, level, active=True):
-            placed = rows.withColumn("node", route(tree))
-            found = _layer(placed, active, keep, zero, features, params)
+            # One job: built, pushed, merged and searched on the servers.
+            records = layer(tree, active).collect()
         with log.phase(Phase.SPLIT_FIND, t, level):
-            good = found.where(F.col("gain") > 0)
-            records = good.join(zero, "f").join(cuts, "f").select(*good.columns, "zb", F.expr("cut[b]").alias("v")).collect()
+            best: dict[int, object] = {}
+            for r in records:
+                best[r.node] = splitfind.better(best[r.node], r) if r.node in best else r
         with log.phase(Phase.SPLIT_NODE, t, level):
             by_id, active = {n.node: n for n in tree}, []
-            for r in sorted(records, key=lambda r: r.node):
+            for r in sorted((r for r in best.values() if r.gain > 0), key=lambda r: r.node):
                 n = by_id[r.node]
-                n.f, n.b, n.zb, n.v, n.gain = r.f, r.b, r.zb, r.v, r.gain
+                n.f, n.s, n.gain = r.f, r.b, r.gain
                 left, right = child_ids(r.node)
                 for i, (g, h, c) in ((left, (r.gl, r.hl, r.nl)), (right, (n.g - r.gl, n.h - r.hl, n.n - r.nl))):
-                    tree.append(Node(t, i, level + 1, g, h, c, weight_of(g, h, params.lam)))
-                    active.append(i)
+                    active.append(Node(t, i, level + 1, g, h, c, weight_of(g, h, params.lam)))
+            tree += active
     return tree
 
 
-def train_binned(binned: DataFrame, cuts: DataFrame, params: TrainParams) -> Model:
+def name_cuts(tree: list[Node], cuts: DataFrame) -> None:
+    """Fill in the cut and the zero bucket of a tree's splits: a look-up of the few features it uses."""
+    used = sorted({n.f for n in tree if not n.is_leaf})
+    found = {r.f: (r.zb, r.cut) for r in cuts.where(F.col("f").isin(used)).select("f", "cut", binning.zero_bucket().alias("zb")).collect()} if used else {}
+    for n in tree:
+        if not n.is_leaf:
+            n.zb, cut = found[n.f]
+            n.v = cut[n.b]
+
+
+class Shards:
+    """What a run trains on: written once per tree, so that neither lineage nor plan grows."""
+
+    def __init__(self, binned: DataFrame, features: int, params: TrainParams):
+        self.params, self.features, self.spark = params, features, binned.sparkSession
+        self.packed = params.packed
+        self.path: str | None = None
+        self._keep(packed.pack(binned, params.loss, params.base_margin) if self.packed else binned.where("label is not null").withColumn("margin", F.lit(params.base_margin)))
+
+    def _keep(self, df: DataFrame) -> None:
+        old = self.path
+        self.data, self.path = written(df, "shards")
+        if old:
+            discard(self.spark, old)
+
+    def root(self, t: int) -> Node:
+        rows = self.data if self.packed else with_gradients(self.data, self.params.loss)
+        sums = rows.agg(F.sum("sg"), F.sum("sh"), F.sum("n")) if self.packed else rows.agg(F.sum("g"), F.sum("h"), F.count(F.lit(1)))
+        g, h, n = (int(x or 0) for x in sums.first())
+        return Node(t, 0, 0, g, h, n, weight_of(g, h, self.params.lam))
+
+    def layer(self, t: int) -> Layer:
+        if self.packed:
+            return packed_layer(self.data, self.features, packed.feature_mask(self.spark, self.features, t, self.params), self.params)
+        return column_layer(with_gradients(self.data, self.params.loss), sample_keep(t, self.params), self.params)
+
+    def move(self, tree: list[Node]) -> None:
+        """Update predictions by a finished tree."""
+        if self.packed:
+            self._keep(packed.moved_margins(self.data, splits_of(tree), {n.node: self.params.eta * n.weight for n in tree if n.is_leaf}, self.params.loss))
+        else:
+            self._keep(self.data.withColumn("margin", F.col("margin") + self.params.eta * leaf_value(tree)))
+
+    def close(self) -> None:
+        if self.path:
+            discard(self.spark, self.path)
+
+
+def train_binned(binned: DataFrame, cuts: DataFrame, params: TrainParams, log: PhaseLog | None = None) -> Model:
     """Train on rows (label, bins, ...) that were binned with ``cuts``."""
-    cuts = cuts.persist(StorageLevel.MEMORY_AND_DISK)
-    zero = binning.zero_buckets(cuts)
-    model = Model(params, [], cuts)
+    model = Model(params, [], cuts, log or PhaseLog())
     log = model.log
-    with log.phase(Phase.CREATE_SKETCH, 0, 0):
-        features = int(cuts.agg(F.max("f")).first()[0] or 0) + 1
+    if log.last is None:
+        with log.phase(Phase.CREATE_SKETCH, 0, 0):
+            pass  # made by whoever made the cuts
     with log.phase(Phase.PULL_SKETCH, 0, 0):
-        rows = binned.withColumn("margin", F.lit(params.base_margin)).persist(StorageLevel.MEMORY_AND_DISK)
-    for t in range(params.trees):
-        with log.phase(Phase.NEW_TREE, t, 0, more_trees=True):
-            ready = with_gradients(rows, params.loss)
-        tree = grow_tree(ready, t, zero, cuts, features, params, log)
-        model.nodes += tree
-        moved = rows.withColumn("margin", F.col("margin") + params.eta * leaf_value(tree))
-        if t + 1 < params.trees and (t + 1) % params.checkpoint_every == 0:
-            moved = materialised(moved)
-        rows.unpersist()
-        rows = moved
-    with log.phase(Phase.FINISH, params.trees, 0, more_trees=False):
-        pass
+        features = int(cuts.agg(F.max("f")).first()[0] or 0) + 1
+        shards = Shards(binned, features, params)
+    try:
+        for t in range(params.trees):
+            with log.phase(Phase.NEW_TREE, t, 0, more_trees=True):
+                root, layer = shards.root(t), shards.layer(t)
+            tree = grow_tree(t, root, layer, params, log)
+            name_cuts(tree, cuts)
+            model.nodes += tree
+            if t + 1 < params.trees:
+                shards.move(tree)
+        last = max((n.tree for n in model.nodes), default=0)
+        with log.phase(Phase.FINISH, last, max((n.level for n in model.nodes if n.tree == last), default=0), more_trees=False):
+            pass
+    finally:
+        shards.close()
     return model
 
 
 def materialised(df: DataFrame) -> DataFrame:
-    """A reliable checkpoint where the session has a folder for it, else kept in executors with lineage."""
-    sc = df.sparkSession.sparkContext
-    if sc.getCheckpointDir() is None and (folder := df.sparkSession.conf.get("spark.checkpoint.dir", None)):
-        sc.setCheckpointDir(folder)
-    return df.checkpoint(eager=True) if sc.getCheckpointDir() else df.persist(StorageLevel.MEMORY_AND_DISK)
+    """A written copy in the session's shared folder, free of lineage."""
+    return written(df)[0]
 
 
 def train(rows: DataFrame, params: TrainParams, zero_cut: bool = True, strategy: str = "quantile") -> tuple[Model, DataFrame]:
     """Sketch, propose, bin, boost.  Returns the model and the binned rows."""
-    cells = rows.select(F.inline("feats"))
-    cuts = sketch.propose_cuts(cells, params.bins, params.sketch, strategy, zero_cut=zero_cut)
-    cuts = materialised(cuts)
+    log = PhaseLog()
+    with log.phase(Phase.CREATE_SKETCH, 0, 0):
+        cuts = materialised(sketch.propose_cuts(rows.select(F.inline("feats")), params.bins, params.sketch, strategy, zero_cut=zero_cut))
     binned = materialised(binning.bin_rows(rows, cuts, params.max_sent_cuts))
-    return train_binned(binned, cuts, params), binned
+    return train_binned(binned, cuts, params, log), binned

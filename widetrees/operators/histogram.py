@@ -1,24 +1,17 @@
 """Gradient histograms in long form: (node, f, b, g, h, n), integers of the common scale.
 
-Rows carry node, g, h and ``bins``.  Feature -1 holds the node's totals, so one
-pass yields both.  Cells in a feature's zero bucket are not stored in rows;
-:func:`recover_zero` derives them from the totals.
+Rows carry node, g, h and ``bins``.  Buckets count from the one that holds zero,
+which is 0: negative values lie below, positive ones above.  Cells of bucket 0
+are stored nowhere, because they are the node's totals less the stored cells of
+the feature; :func:`with_zero` writes them out where a whole table is wanted.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
-import numpy as np
-import pyarrow as pa
-from pyspark import TaskContext
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-TOTAL = -1
-SUMS = (F.sum, ("g", "h", "n"))
-_HIST = pa.schema([("worker", pa.int32()), ("node", pa.int32()), ("f", pa.int32()), ("b", pa.int32()), ("g", pa.int64()), ("h", pa.int64()), ("n", pa.int64())])
-_HIST_DDL = "worker int, node int, f int, b int, g long, h long, n long"
+TOTALS_DDL = "node int, tg long, th long, tn long"
 
 
 def summed(df: DataFrame, *keys: str) -> DataFrame:
@@ -26,12 +19,9 @@ def summed(df: DataFrame, *keys: str) -> DataFrame:
 
 
 def cells(rows: DataFrame, keep: Column | None, *extra: str) -> DataFrame:
-    """One row per stored cell and one total per row; ``keep`` tests feature ``f`` before the explode."""
-    bins = F.col("bins")
-    if keep is not None:
-        bins = F.expr(f"filter(bins, c -> {keep})") if isinstance(keep, str) else F.filter("bins", keep)
-    total = F.expr(f"array(named_struct('f', {TOTAL}, 'b', 0))")
-    return rows.select(*extra, "node", "g", "h", F.lit(1).cast("long").alias("n"), F.inline(F.concat(total, bins)))
+    """One row per stored cell; ``keep`` tests feature ``f`` before the explode."""
+    bins = F.col("bins") if keep is None else F.filter("bins", keep)
+    return rows.select(*extra, "node", "g", "h", F.lit(1).cast("long").alias("n"), F.inline(bins))
 
 
 def build_sql(rows: DataFrame, keep=None) -> DataFrame:
@@ -48,54 +38,6 @@ def build_per_node(rows: DataFrame, nodes: list[int], keep=None) -> DataFrame:
     return out
 
 
-def build_local(rows: DataFrame, keep=None, flush: int = 4_000_000) -> DataFrame:
-    """Local histograms by worker (task): NumPy sums over Arrow batches, ready to be pushed.
-
-    State is bounded: beyond ``flush`` cells a task emits what it has, which
-    later sums absorb.
-    """
-
-    def local(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        worker, held = TaskContext.get().partitionId(), None
-
-        def out(k, s):
-            node, f, b = k >> 46, ((k >> 16) & 0x3FFFFFFF) - 1, k & 0xFFFF
-            cols = [np.full(len(k), worker), node, f, b, *s]
-            return pa.RecordBatch.from_arrays([pa.array(c.astype(t.to_pandas_dtype())) for c, t in zip(cols, _HIST.types)], schema=_HIST)
-
-        for batch in batches:
-            node, g, h = (batch.column(i).to_numpy().astype(np.int64) for i in range(3))
-            bins = batch.column(3)
-            flat = bins.flatten()
-            owner = np.repeat(np.arange(len(node)), bins.value_lengths().fill_null(0).to_numpy())
-            f, b = flat.field(0).to_numpy().astype(np.int64), flat.field(1).to_numpy().astype(np.int64)
-            owner = np.concatenate([np.arange(len(node)), owner])
-            key = (node[owner] << 46) | (np.concatenate([np.full(len(node), TOTAL), f]) + 1 << 16) | np.concatenate([np.zeros(len(node), np.int64), b])
-            k, at = np.unique(key, return_inverse=True)
-            s = np.stack([_int_sums(at, x[owner], len(k)) for x in (g, h, np.ones(len(node), np.int64))])
-            if held is None:
-                held = (k, s)
-            else:
-                every, at = np.unique(np.concatenate([held[0], k]), return_inverse=True)
-                both = np.concatenate([held[1], s], axis=1)
-                held = (every, np.stack([_int_sums(at, x, len(every)) for x in both]))
-            if len(held[0]) > flush:
-                yield out(*held)
-                held = None
-        if held is not None:
-            yield out(*held)
-
-    bins = F.col("bins") if keep is None else (F.expr(f"filter(bins, c -> {keep})") if isinstance(keep, str) else F.filter("bins", keep))
-    return rows.select("node", "g", "h", bins.alias("bins")).mapInArrow(local, _HIST_DDL)
-
-
-def _int_sums(at: np.ndarray, x: np.ndarray, n: int) -> np.ndarray:
-    """Exact integer sums by group."""
-    out = np.zeros(n, np.int64)
-    np.add.at(out, at, x)
-    return out
-
-
 def with_worker(rows: DataFrame, workers: int, key: str) -> DataFrame:
     """Rows with a portable worker number, for oracle-comparable local histograms."""
     from widetrees.functions.columns import md5_long
@@ -104,26 +46,39 @@ def with_worker(rows: DataFrame, workers: int, key: str) -> DataFrame:
 
 
 def build_by_worker(rows: DataFrame, keep=None) -> DataFrame:
-    """Local histograms of rows that carry a ``worker`` column."""
+    """Local histograms of rows that carry a ``worker`` column, however they lie in partitions.
+
+    Rows of a worker have to meet first, an exchange that real workers do not
+    need: :func:`widetrees.operators.packed.build_local` sums inside tasks.
+    """
     return summed(cells(rows, keep, "worker"), "worker", "node", "f", "b")
 
 
-def split_totals(hist: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """(histogram of features, totals per node)."""
-    return hist.where(F.col("f") >= 0), hist.where(F.col("f") == TOTAL).select("node", F.col("g").alias("tg"), F.col("h").alias("th"), F.col("n").alias("tn"))
+def totals(rows: DataFrame) -> DataFrame:
+    """(node, tg, th, tn) of rows that carry node, g and h."""
+    return rows.groupBy("node").agg(F.sum("g").alias("tg"), F.sum("h").alias("th"), F.count(F.lit(1)).alias("tn"))
+
+
+def known_totals(spark: SparkSession, nodes) -> DataFrame:
+    """The totals of nodes that the leader already knows: one row per active node, at most half the nodes of a tree."""
+    return spark.createDataFrame([(n.node, n.g, n.h, n.n) for n in nodes], TOTALS_DDL)
+
+
+def with_zero(hist: DataFrame, sums: DataFrame) -> DataFrame:
+    """The stored cells and, for each (node, f) that has some, the cell of bucket 0 where rows are left for it."""
+    rest = summed(hist, "node", "f").join(F.broadcast(sums), "node")
+    rest = rest.select("node", "f", F.lit(0).alias("b"), (F.col("tg") - F.col("g")).alias("g"), (F.col("th") - F.col("h")).alias("h"), (F.col("tn") - F.col("n")).alias("n"))
+    return hist.select("node", "f", "b", "g", "h", "n").unionByName(rest.where("n > 0"))
 
 
-def recover_zero(hist: DataFrame, totals: DataFrame, zero: DataFrame) -> DataFrame:
-    """Add to each (node, f) the zero bucket: totals less everything stored."""
-    stored = summed(hist, "node", "f")
-    missing = stored.join(F.broadcast(totals), "node").join(zero, "f")
-    missing = missing.select("node", "f", F.col("zb").alias("b"), (F.col("tg") - F.col("g")).alias("g"), (F.col("th") - F.col("h")).alias("h"), (F.col("tn") - F.col("n")).alias("n")).where("n > 0")
-    return summed(hist.select("node", "f", "b", "g", "h", "n").unionByName(missing), "node", "f", "b")
+def absolute(df: DataFrame, zero: DataFrame) -> DataFrame:
+    """``df`` with buckets counted from the lowest: ``zero`` says which one holds zero."""
+    return df.join(zero, "f").withColumn("b", F.col("b") + F.col("zb")).drop("zb")
 
 
 def to_dense(hist: DataFrame, bins: int, block: int) -> DataFrame:
-    """(node, block, gh): rows of 2*bins figures per feature, G then H, ``block`` features to a row."""
-    cell = hist.where(F.col("f") >= 0).withColumn("block", F.floor(F.col("f") / block).cast("int"))
+    """(node, block, gh): rows of 2*bins figures per feature, G then H, ``block`` features to a row; buckets from the lowest."""
+    cell = hist.withColumn("block", F.floor(F.col("f") / block).cast("int"))
     base = (F.col("f") % block) * (2 * bins) + F.col("b")
     entries = F.array(F.struct(base.cast("int").alias("i"), F.col("g").alias("x")), F.struct((base + bins).cast("int").alias("i"), F.col("h").alias("x")))
     packed = cell.where(F.col("b") < bins).select("node", "block", F.explode(entries).alias("e")).groupBy("node", "block").agg(F.map_from_entries(F.collect_list("e")).alias("m"))

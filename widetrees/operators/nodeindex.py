@@ -7,6 +7,8 @@ others.
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 import numpy as np
 
 
@@ -23,15 +25,17 @@ class NodeIndex:
         lo, hi = self.span.get(node, (0, 0))
         return self.order[lo:hi]
 
-    def split(self, node: int, goes_left: np.ndarray) -> tuple[tuple[int, int], tuple[int, int]]:
-        """``goes_left`` answers for every row number; returns the spans of both children.
+    def split(self, node: int, goes_left: np.ndarray | Callable[[np.ndarray], np.ndarray]) -> tuple[tuple[int, int], tuple[int, int]]:
+        """Rearrange a node's span; returns the spans of both children.
 
-        The k-th misplaced row from the left meets the k-th misplaced row from
-        the right: all swaps of the two-ended scan at once.
+        ``goes_left`` answers for every row number, or is a function that answers
+        for the row numbers of the span.  The k-th misplaced row from the left
+        meets the k-th misplaced row from the right: all swaps of the two-ended
+        scan at once.
         """
-        lo, hi = self.span[node]
+        lo, hi = self.span.get(node, (0, 0))
         part = self.order[lo:hi]
-        left = goes_left[part]
+        left = goes_left(part) if callable(goes_left) else goes_left[part]
         middle = int(left.sum())
         wrong_left = np.flatnonzero(~left[:middle])
         wrong_right = middle + np.flatnonzero(left[middle:])[::-1]
@@ -39,12 +43,3 @@ class NodeIndex:
         a, b = child_ids(node)
         self.span[a], self.span[b] = (lo, lo + middle), (lo + middle, hi)
         return self.span[a], self.span[b]
-
-
-def touched_rows(sizes: dict[int, int], active: list[int], total: int, index: str) -> int:
-    """Rows read to build the histograms of the active nodes of a layer."""
-    if index == "none":
-        return total * len(active)
-    if index == "column":
-        return total
-    return sum(sizes.get(node, 0) for node in active)

@@ -180,6 +180,15 @@ def exact_quantiles(counts: DataFrame, k: int) -> DataFrame:
     return run.where(first <= last).groupBy("f").agg(F.array_sort(F.collect_set("v")).alias("q"))
 
 
+def ranked_values(cells: DataFrame, k: int) -> DataFrame:
+    """(f, q): the exact value at each rank ceil(i*n/(k+1)), one per rank."""
+    w = W.partitionBy("f").orderBy("v")
+    run = build_sketches(cells, "exact", k).withColumn("hi", F.sum("c").over(w.rowsBetween(W.unboundedPreceding, 0))).withColumn("n", F.sum("c").over(W.partitionBy("f")))
+    ask = run.select("f", "v", "hi", (F.col("hi") - F.col("c")).alias("lo"), "n", F.explode(F.sequence(F.lit(1), F.lit(k))).alias("i"))
+    hit = ask.where((F.col("i") * F.col("n") > F.col("lo") * (k + 1)) & (F.col("i") * F.col("n") <= F.col("hi") * (k + 1)))
+    return hit.groupBy("f").agg(F.transform(F.array_sort(F.collect_list(F.struct("i", "v"))), lambda x: x["v"]).alias("q"))
+
+
 def propose_cuts(cells: DataFrame, k: int, kind: str = "gk", strategy: str = "quantile", eps: float | None = None, zero_cut: bool = False) -> DataFrame:
     """(f, cut): at most ``k`` ascending distinct candidates per feature, one more with ``zero_cut``.
 
@@ -210,7 +219,7 @@ def propose_cuts(cells: DataFrame, k: int, kind: str = "gk", strategy: str = "qu
 
 
 def rank_error(cells: DataFrame, cuts: DataFrame, k: int) -> DataFrame:
-    """(f, i, error): distance of the i-th quantile's rank interval from i*n/(k+1), over n.
+    """(f, i, error): distance of the i-th quantile's rank interval from the rank ceil(i*n/(k+1)), over n.
 
     ``cuts`` must still hold one value per rank (before duplicates go): columns f, q.
     """
@@ -218,5 +227,5 @@ def rank_error(cells: DataFrame, cuts: DataFrame, k: int) -> DataFrame:
     w = W.partitionBy("f").orderBy("v")
     run = cells.groupBy("f", "v").agg(F.count(F.lit(1)).alias("c")).withColumn("hi", F.sum("c").over(w.rowsBetween(W.unboundedPreceding, 0))).withColumn("n", F.sum("c").over(W.partitionBy("f")))
     hit = asked.withColumnRenamed("q", "v").join(run, ["f", "v"]).select("f", "i", "hi", (F.col("hi") - F.col("c") + 1).alias("lo"), "n")
-    target = F.col("i") * F.col("n") / (k + 1)
+    target = F.floor((F.col("i") * F.col("n") + k) / (k + 1))
     return hit.select("f", "i", (F.greatest(F.col("lo") - target, target - F.col("hi"), F.lit(0.0)) / F.col("n")).alias("error"))

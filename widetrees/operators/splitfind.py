@@ -3,6 +3,9 @@
 A split record is (node, f, b, gain, gl, hl, nl, g, h, n): rows of bucket <= b of
 feature f go left.  The order is total: larger gain, then smaller feature, then
 smaller bucket, so results do not depend on the order of rows.
+
+The histogram holds stored cells only.  The cell of bucket 0 follows inside the
+window that forms the prefix sums: no exchange, no second pass.
 """
 
 from __future__ import annotations
@@ -12,24 +15,35 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from widetrees.functions.columns import split_gain, unfixed
+from widetrees.operators.histogram import summed
 from widetrees.operators.layout import assign_server
 
 RECORD = ("f", "b", "gain", "gl", "hl", "nl", "g", "h", "n")
+SUMS = ("g", "h", "n")
 
 
 def candidates(hist: DataFrame, totals: DataFrame, lam: float, gamma: float, min_child_h: float = 0.0, *inside: str) -> DataFrame:
-    """Every bucket as a split with its gain.
+    """Every bucket with rows as a split with its gain.
 
-    ``inside`` names columns that already partition ``hist`` (a server), so that
-    the prefix sums need no further exchange.
+    ``totals`` (node, tg, th, tn) has a row per active node and is sent to every
+    task.  ``inside`` names columns that already partition ``hist`` (a server),
+    so that the windows need no further exchange.
     """
-    w = W.partitionBy(*inside, "node", "f").orderBy("b").rowsBetween(W.unboundedPreceding, 0)
-    run = hist.select(*inside, "node", "f", "b", F.sum("g").over(w).alias("gl"), F.sum("h").over(w).alias("hl"), F.sum("n").over(w).alias("nl"))
-    run = run.join(F.broadcast(totals), "node")
+    w = W.partitionBy(*inside, "node", "f").orderBy("b")
+    run, whole = w.rowsBetween(W.unboundedPreceding, 0), w.rowsBetween(W.unboundedPreceding, W.unboundedFollowing)
+    below = lambda c: F.when(F.col("b") < 0, F.col(c)).otherwise(F.lit(0).cast("long"))
+    x = hist.select(
+        *inside, "node", "f", "b", F.lag("b").over(w).isNull().alias("first"),
+        *[F.sum(c).over(run).alias(f"run_{c}") for c in SUMS], *[F.sum(c).over(whole).alias(f"all_{c}") for c in SUMS], *[F.sum(below(c)).over(whole).alias(f"low_{c}") for c in SUMS],
+    ).join(F.broadcast(totals), "node")
+    rest = {c: F.col(f"t{c}") - F.col(f"all_{c}") for c in SUMS}  # the cell of bucket 0
+    own = F.struct("b", *[(F.col(f"run_{c}") + F.when(F.col("b") > 0, rest[c]).otherwise(0)).alias(f"{c}l") for c in SUMS])
+    zero = F.struct(F.lit(0).alias("b"), *[(F.col(f"low_{c}") + rest[c]).alias(f"{c}l") for c in SUMS])
+    x = x.select(*inside, "node", "f", "tg", "th", "tn", F.inline(F.when(F.col("first") & (rest["n"] > 0), F.array(own, zero)).otherwise(F.array(own))))
     gl, hl, g, h = (unfixed(F.col(c)) for c in ("gl", "hl", "tg", "th"))
-    run = run.withColumn("gain", split_gain(gl, hl, g, h, lam, gamma))
+    x = x.withColumn("gain", split_gain(gl, hl, g, h, lam, gamma))
     legal = (F.col("nl") < F.col("tn")) & F.col("gain").isNotNull() & (hl >= min_child_h) & (h - hl >= min_child_h)
-    return run.where(legal).select(*inside, "node", "f", "b", "gain", "gl", "hl", "nl", F.col("tg").alias("g"), F.col("th").alias("h"), F.col("tn").alias("n"))
+    return x.where(legal).select(*inside, "node", "f", "b", "gain", "gl", "hl", "nl", F.col("tg").alias("g"), F.col("th").alias("h"), F.col("tn").alias("n"))
 
 
 def best(found: DataFrame, *keys: str) -> DataFrame:
@@ -39,44 +53,32 @@ def best(found: DataFrame, *keys: str) -> DataFrame:
     return top.select(*keys, (-F.col("s.nf")).alias("f"), (-F.col("s.nb")).alias("b"), *[F.col(f"s.{c}").alias(c) for c in RECORD[2:]])
 
 
+def better(a, b):
+    """The record that comes first in the total order: what the leader does with pulled records."""
+    return max(a, b, key=lambda r: (r.gain, -r.f, -r.b))
+
+
 def find_splits(hist: DataFrame, totals: DataFrame, lam: float, gamma: float = 0.0, min_child_h: float = 0.0) -> DataFrame:
     """One record per node that has a legal split, whatever its gain."""
     return best(candidates(hist, totals, lam, gamma, min_child_h), "node")
 
 
 def place(local: DataFrame, features: int, servers: int, strategy: str = "range_spread") -> DataFrame:
-    """Local histograms moved to the server of their feature and summed there: one exchange.
-
-    Totals (feature -1) are copied to every server, which needs them to search.
-    """
-    stored = local.where(F.col("f") >= 0).withColumn("server", assign_server(F.col("f"), features, servers, strategy))
-    totals = local.where(F.col("f") < 0).withColumn("server", F.explode(F.sequence(F.lit(0), F.lit(servers - 1))))
-    moved = stored.unionByName(totals).repartitionById(servers, F.col("server"))
-    return moved.groupBy("server", "node", "f", "b").agg(F.sum("g").alias("g"), F.sum("h").alias("h"), F.sum("n").alias("n"))
+    """Local histograms moved to the server of their feature and summed there: one exchange."""
+    moved = local.withColumn("server", assign_server(F.col("f"), features, servers, strategy)).repartitionById(servers, F.col("server"))
+    return summed(moved, "server", "node", "f", "b")
 
 
-def local_best(placed: DataFrame, lam: float, gamma: float = 0.0, min_child_h: float = 0.0) -> DataFrame:
-    """The winner of each (server, node), found where the histogram lies; no exchange follows :func:`place`.
-
-    Totals ride along as feature -1, whose bucket comes first in its own window.
-    """
-    w = W.partitionBy("server", "node", "f").orderBy("b").rowsBetween(W.unboundedPreceding, 0)
-    over_node = W.partitionBy("server", "node")
-    run = placed.select("server", "node", "f", "b", F.sum("g").over(w).alias("gl"), F.sum("h").over(w).alias("hl"), F.sum("n").over(w).alias("nl"), *[F.max(F.when(F.col("f") < 0, F.col(c))).over(over_node).alias(f"t{c}") for c in ("g", "h", "n")]).where("f >= 0")
-    gl, hl, g, h = (unfixed(F.col(c)) for c in ("gl", "hl", "tg", "th"))
-    run = run.withColumn("gain", split_gain(gl, hl, g, h, lam, gamma))
-    legal = (F.col("nl") < F.col("tn")) & F.col("gain").isNotNull() & (hl >= min_child_h) & (h - hl >= min_child_h)
-    legal = run.where(legal).select("server", "node", "f", "b", "gain", "gl", "hl", "nl", F.col("tg").alias("g"), F.col("th").alias("h"), F.col("tn").alias("n"))
-    return best(legal, "server", "node")
+def local_best(placed: DataFrame, totals: DataFrame, lam: float, gamma: float = 0.0, min_child_h: float = 0.0) -> DataFrame:
+    """The winner of each (server, node), found where the histogram lies; no exchange follows :func:`place`."""
+    return best(candidates(placed, totals, lam, gamma, min_child_h, "server"), "server", "node")
 
 
-def sparse_pull(placed: DataFrame, lam: float, gamma: float = 0.0, min_child_h: float = 0.0) -> DataFrame:
-    """At most one record per (node, server) leaves the servers; the leader takes the best."""
-    return best(local_best(placed, lam, gamma, min_child_h).drop("server"), "node")
+def sparse_pull(placed: DataFrame, totals: DataFrame, lam: float, gamma: float = 0.0, min_child_h: float = 0.0) -> DataFrame:
+    """At most one record per (node, server) leaves the servers; the best of a node's is taken."""
+    return best(local_best(placed, totals, lam, gamma, min_child_h).drop("server"), "node")
 
 
-def dense_pull(hist: DataFrame, lam: float, gamma: float = 0.0, min_child_h: float = 0.0) -> DataFrame:
+def dense_pull(hist: DataFrame, totals: DataFrame, lam: float, gamma: float = 0.0, min_child_h: float = 0.0) -> DataFrame:
     """The whole merged histogram goes to one task, which searches it (the ablated variant)."""
-    one = hist.select("node", "f", "b", "g", "h", "n").coalesce(1)
-    totals = one.where("f < 0").select("node", F.col("g").alias("tg"), F.col("h").alias("th"), F.col("n").alias("tn"))
-    return find_splits(one.where("f >= 0"), totals, lam, gamma, min_child_h)
+    return find_splits(hist.select("node", "f", "b", "g", "h", "n").coalesce(1), totals, lam, gamma, min_child_h)

@@ -4,24 +4,25 @@ from __future__ import annotations
 
 from dataclasses import replace
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from widetrees.config import TrainParams
 
-#: Ablation settings by name.
+#: Ablation settings by name, all with partitioned servers; ``column`` is a third index between none and spans.
 ABLATION = {
-    "neither": {"pull": "dense", "index": "none"},
-    "sparse_pull": {"pull": "sparse", "index": "none"},
-    "both": {"pull": "sparse", "index": "column"},
-    "both_clustered": {"pull": "sparse", "index": "clustered"},
+    "neither": {"aggregation": "partitioned", "pull": "dense", "index": "none"},
+    "sparse_pull": {"aggregation": "partitioned", "pull": "sparse", "index": "none"},
+    "both": {"aggregation": "partitioned", "pull": "sparse", "index": "clustered"},
+    "both_column": {"aggregation": "partitioned", "pull": "sparse", "index": "column"},
 }
 
-#: The three systems of the comparison, as merge schemes of this trainer.
+#: The three systems of the comparison, as merge schemes of this trainer; the rivals read each layer once.
 SYSTEMS = {
-    "mapreduce": {"aggregation": "mapreduce", "pull": "dense"},
-    "allreduce": {"aggregation": "allreduce"},
-    "partitioned": {"aggregation": "partitioned"},
+    "mapreduce": {"aggregation": "mapreduce", "index": "column"},
+    "allreduce": {"aggregation": "allreduce", "index": "column"},
+    "partitioned": {"aggregation": "partitioned", "index": "clustered"},
 }
 
 
@@ -43,11 +44,23 @@ def stump(params: TrainParams) -> TrainParams:
 
 
 def to_vectors(rows: DataFrame, dim: int) -> DataFrame:
-    """(label, features): rows as sparse vectors of the public library."""
-    from pyspark.ml.functions import array_to_vector
-
-    dense = F.transform(F.sequence(F.lit(0), F.lit(dim - 1)), lambda i: F.coalesce(F.try_element_at("m", i), F.lit(0.0)))
-    return rows.select(*[c for c in rows.columns if c != "feats"], F.map_from_entries("feats").alias("m")).withColumn("features", array_to_vector(dense)).drop("m")
+    """(label, features): rows as sparse vectors of the public library, made in Arrow batches from indices and values."""
+    import pyarrow as pa
+    from pyspark.ml.linalg import VectorUDT
+    from pyspark.sql.types import StructField, StructType
+
+    keep = [c for c in rows.columns if c != "feats"]
+    parts = pa.struct([("type", pa.int8()), ("size", pa.int32()), ("indices", pa.list_(pa.int32())), ("values", pa.list_(pa.float64()))])
+
+    def run(batches):
+        for batch in batches:
+            feats = batch.column(batch.schema.get_field_index("feats"))
+            flat, size = feats.flatten(), feats.value_lengths().fill_null(0).to_numpy()
+            at = pa.array(np.concatenate(([0], np.cumsum(size))).astype(np.int32))
+            vectors = pa.StructArray.from_arrays([pa.array(np.zeros(len(size), np.int8)), pa.array(np.full(len(size), dim, np.int32)), pa.ListArray.from_arrays(at, flat.field(0)), pa.ListArray.from_arrays(at, flat.field(1))], fields=list(parts))
+            yield pa.RecordBatch.from_arrays([*[batch.column(batch.schema.get_field_index(c)) for c in keep], vectors], names=[*keep, "features"])
+
+    return rows.mapInArrow(run, StructType([*[rows.schema[c] for c in keep], StructField("features", VectorUDT())]))
 
 
 def public_trees(train: DataFrame, dim: int, params: TrainParams):

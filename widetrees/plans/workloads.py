@@ -4,14 +4,14 @@ from __future__ import annotations
 
 import time
 from collections.abc import Callable
-from dataclasses import dataclass, replace
+from dataclasses import dataclass, field, replace
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from widetrees.config import TrainParams
 from widetrees.functions.columns import train_split
-from widetrees.operators import binning, booster, sketch
+from widetrees.operators import binning, booster, packed, sketch, splitfind
 from widetrees.plans import baselines, metrics
 from widetrees.sources import featurize as Z
 from widetrees.sources.tables import load
@@ -25,6 +25,14 @@ class Workload:
     train: DataFrame
     test: DataFrame
     features: int
+    made: dict = field(default_factory=dict, compare=False)
+
+    def binned(self, params: TrainParams) -> tuple[DataFrame, DataFrame, DataFrame]:
+        """:func:`prepared`, once for all runs with the same sketches: they compare training, not preparation."""
+        key = params.bins, params.sketch
+        if key not in self.made:
+            self.made[key] = prepared(self, params)
+        return self.made[key]
 
 
 def _split(name: str, cells: DataFrame, labels: DataFrame, features: int) -> Workload:
@@ -85,40 +93,103 @@ def prepared(w: Workload, params: TrainParams) -> tuple[DataFrame, DataFrame, Da
     return both[0], both[1], cuts
 
 
-def run(w: Workload, params: TrainParams, repeats: int = 1) -> dict[str, float | str | int]:
+def run(w: Workload, params: TrainParams, repeats: int = 3) -> dict[str, float | str | int]:
     """Train and score: seconds per tree (mean, least, largest of ``repeats`` runs) and test AUC."""
-    train, test, cuts = prepared(w, params)
+    train, test, cuts = w.binned(params)
     seconds, model = [], None
     for _ in range(repeats):
         began = time.perf_counter()
         model = booster.train_binned(train, cuts, params)
         seconds.append((time.perf_counter() - began) / max(1, params.trees))
     auc = metrics.auc_exact(model.predict(test)).first()[0]
-    return {"workload": w.name, "features": w.features, "per_tree_mean": sum(seconds) / len(seconds), "per_tree_min": min(seconds), "per_tree_max": max(seconds), "auc": auc, "trees": params.trees}
+    return {"workload": w.name, "features": w.features, **spread(seconds), "auc": auc, "trees": params.trees}
 
 
 def ablation(w: Workload, params: TrainParams, repeats: int = 3) -> list[dict]:
-    """Neither optimisation, sparse pull alone, and with either index."""
-    return [{"variant": k} | run(w, replace(baselines.variant(params, k), aggregation="partitioned"), repeats) for k in baselines.ABLATION]
+    """Neither optimisation, sparse pull alone, and with either index; seconds saved and speed-up over neither."""
+    return compared([{"variant": k} | run(w, baselines.variant(params, k), repeats) for k in baselines.ABLATION], "neither")
 
 
 def systems(w: Workload, params: TrainParams, repeats: int = 3, public: bool = True) -> list[dict]:
-    """The three merge schemes, and Spark's public boosted trees."""
+    """The three merge schemes, and Spark's public boosted trees; speed-up over the map-reduce scheme."""
     out = [{"variant": k} | run(w, baselines.variant(params, k), repeats) for k in baselines.SYSTEMS]
-    if public and w.features <= 20_000:
-        began = time.perf_counter()
-        model = baselines.public_trees(w.train, w.features, params)
-        s = (time.perf_counter() - began) / max(1, params.trees)
+    if public:
+        seconds = []
+        for _ in range(repeats):
+            began = time.perf_counter()
+            model = baselines.public_trees(w.train, w.features, params)
+            seconds.append((time.perf_counter() - began) / max(1, params.trees))
         auc = metrics.auc_exact(baselines.public_scores(model, w.test, w.features)).first()[0]
-        out.append({"variant": "public_trees", "workload": w.name, "features": w.features, "per_tree_mean": s, "per_tree_min": s, "per_tree_max": s, "auc": auc, "trees": params.trees})
-    return out
+        out.append({"variant": "public_trees", "workload": w.name, "features": w.features, **spread(seconds), "auc": auc, "trees": params.trees})
+    return compared(out, "mapreduce")
+
+
+def spread(seconds: list[float]) -> dict[str, float]:
+    """Mean, least and largest of repeated runs."""
+    return {"per_tree_mean": sum(seconds) / len(seconds), "per_tree_min": min(seconds), "per_tree_max": max(seconds)}
+
+
+def compared(rows: list[dict], base: str | int, key: str = "variant") -> list[dict]:
+    """Rows with ``speedup``: the mean of the row whose ``key`` is ``base`` over the row's own."""
+    reference = next(r["per_tree_mean"] for r in rows if r[key] == base)
+    return [r | {"speedup": reference / r["per_tree_mean"], "seconds_saved": reference - r["per_tree_mean"]} for r in rows]
+
+
+def feature_sweep(make: Callable[[int], Workload], sizes: list[int], params: TrainParams, repeats: int = 3) -> list[dict]:
+    """Time and AUC of the three schemes over growing prefixes of the features."""
+    return [r for n in sizes for r in systems(make(n), params, repeats, public=False)]
+
+
+def server_sweep(w: Workload, params: TrainParams, servers=(1, 2, 5, 10, 20), repeats: int = 3) -> list[dict]:
+    """Time over the number of servers, all else fixed; speed-up over ten."""
+    return compared([{"servers": p} | run(w, replace(baselines.variant(params, "partitioned"), servers=p), repeats) for p in servers], 10 if 10 in servers else servers[0], "servers")
 
 
-def feature_sweep(make: Callable[[int], Workload], sizes: list[int], params: TrainParams, repeats: int = 1) -> list[dict]:
-    """Time and AUC over growing prefixes of the features."""
-    return [run(make(n), params, repeats) for n in sizes]
+# --- counted figures of the same experiments ---
 
 
-def server_sweep(w: Workload, params: TrainParams, servers=(1, 2, 5, 10, 20), repeats: int = 1) -> list[dict]:
-    """Time over the number of servers, all else fixed."""
-    return [{"servers": p} | run(w, replace(params, servers=p, aggregation="partitioned"), repeats) for p in servers]
+def _layers(model: booster.Model) -> list[tuple[list, list[int]]]:
+    """(splits so far, active nodes) of each layer of the first tree."""
+    tree = model.trees()[0]
+    return [([s for s in booster.splits_of(tree) if s[0] < 2**lv - 1], [n.node for n in tree if n.level == lv]) for lv in range(model.params.depth - 1) if any(n.level == lv for n in tree)]
+
+
+def _pulled(local: DataFrame, features: int, params: TrainParams) -> int:
+    """Figures that come back to the leader: six per server and node with cells, or two per merged cell."""
+    placed = splitfind.place(local, features, params.servers)
+    if params.pull == "dense":
+        return 2 * placed.count()
+    return 6 * placed.select("server", "node").distinct().count()
+
+
+def _shards(train: DataFrame, cuts: DataFrame, params: TrainParams) -> tuple[DataFrame, int]:
+    return booster.materialised(packed.pack(train, params.loss, params.base_margin)), int(cuts.agg(F.max("f")).first()[0] or 0) + 1
+
+
+def counted_ablation(train: DataFrame, cuts: DataFrame, params: TrainParams) -> list[tuple[str, int, int, bool]]:
+    """(variant, rows read by the builds of the first tree, figures pulled, whether its trees are those of the first variant)."""
+    blocks, features = _shards(train, cuts, params)
+    out, first = [], None
+    for name in baselines.ABLATION:
+        p = baselines.variant(params, name)
+        model = booster.train_binned(train, cuts, p)
+        nodes = [n.row() for n in model.nodes]
+        first = first or nodes
+        touched = sum(packed.rows_touched(blocks, splits, active, features, p) for splits, active in _layers(model))
+        pulled = sum(_pulled(packed.build_local(blocks, splits, active, features, p), features, p) for splits, active in _layers(model))
+        out.append((name, touched, pulled, nodes == first))
+    return out
+
+
+def counted_servers(train: DataFrame, cuts: DataFrame, params: TrainParams, servers: tuple[int, ...]) -> list[tuple[int, int, int, bool]]:
+    """(servers, figures of the root histogram on the fullest one, figures pulled, whether the trees are the same)."""
+    blocks, features = _shards(train, cuts, params)
+    out, first = [], None
+    for n in servers:
+        p = replace(baselines.variant(params, "partitioned"), servers=n)
+        nodes = [x.row() for x in booster.train_binned(train, cuts, p).nodes]
+        first = first or nodes
+        local = packed.build_local(blocks, [], [0], features, p)
+        fullest = splitfind.place(local, features, n).groupBy("server").count().agg(F.max("count")).first()[0] or 0
+        out.append((n, 2 * fullest, _pulled(local, features, p), nodes == first))
+    return out

@@ -12,6 +12,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from widetrees.functions.columns import feature_hash
+from widetrees.sources.scratch import written
 from widetrees.sources.tables import load, spread
 
 TOKEN = r"\p{L}+"
@@ -40,12 +41,16 @@ def token_cells(token_rows: DataFrame, bits: int | None = None) -> DataFrame:
 def dictionary(cells: DataFrame, min_df: int = 1) -> DataFrame:
     """(f, name, df): ids by falling document frequency, ties by name.
 
-    Ordering the whole dictionary is one sort, meant for experiments over
-    feature prefixes; hashed ids need none.
+    The sorted partitions are numbered from the number of names before them, so
+    ranks need one sort and no task that sees them all.  Meant for experiments
+    over feature prefixes; hashed ids need no sort.
     """
     df = cells.groupBy("name").agg(F.count(F.lit(1)).alias("df")).where(F.col("df") >= min_df)
-    ranked = df.orderBy(F.col("df").desc(), "name").rdd.zipWithIndex().map(lambda x: (x[1], x[0]["name"], x[0]["df"]))
-    return ranked.toDF("f long, name string, df long").withColumn("f", F.col("f").cast("int"))
+    place = F.monotonically_increasing_id()
+    ranked = written(df.orderBy(F.col("df").desc(), "name").select("name", "df", F.shiftright(place, 33).alias("part"), place.bitwiseAND(F.lit((1 << 33) - 1)).alias("at")), "dictionary")[0]
+    sizes = ranked.groupBy("part").agg(F.count(F.lit(1)).alias("size"))  # a row per partition of the sort
+    before = sizes.select("part", (F.sum("size").over(W.orderBy("part").rowsBetween(W.unboundedPreceding, 0)) - F.col("size")).alias("before"))
+    return ranked.join(F.broadcast(before), "part").select((F.col("before") + F.col("at")).cast("int").alias("f"), "name", "df")
 
 
 def named_to_ids(cells: DataFrame, features: DataFrame) -> DataFrame:
