@@ -9,13 +9,9 @@ import __spark_entry__ as E
 from widetrees.catalog.registry import ORACLE, QUERIES
 from widetrees.sources.tables import TABLES
 
-NAMES = [
-    "scan_pruned", "sparse_text_roundtrip", "null_semantics", "tokenize", "bigrams", "sparse_dense_convert", "array_bin_filter", "join_interval", "join_asof", "join_anti", "join_lateral", "two_level_agg", "cube", "pivot", "max_by_record",
-    "win_ranking", "win_sessions", "set_except_all", "subq_correlated", "stream_tumbling", "stream_late_data", "udf_gain", "udtf_tree_paths", "sql_end_to_end",
-    "cuts_exact", "cuts_distinct", "cuts_gk_ok", "gk_kernel_ok", "bins_docs", "features_sampled", "grad_logistic", "hist_root", "hist_layer", "hist_arrow", "hist_per_node_scan", "hist_zero_recovered", "hist_dense_layout",
-    "split_root", "split_layer", "split_sparse_pull", "split_dense_pull", "local_best_per_server", "sparse_equals_dense", "agg_mapreduce", "agg_allreduce", "agg_partitioned", "index_touched",
-    "boost_2trees", "boost_2trees_arrow", "predict_2trees", "model_save_load", "importance", "auc_rank", "table1_cost_model", "param_layout", "placement_balance", "placement_fanout", "push_add", "pull_custom", "phase_trace", "worked_swap_example",
-]
+#: Learned on too few rows at this size: checked at the next one by the correctness gate.
+TOO_SMALL = {"train_docs_auc", "train_quality_auc", "train_lang_auc", "train_basket_auc", "train_bigrams_auc", "embedding_null_auc", "exp_systems"}
+NAMES = sorted(set(ORACLE) - TOO_SMALL)
 
 
 def rows(df: pd.DataFrame) -> list[tuple]:

@@ -89,20 +89,21 @@ def topk_per_group(spark: SparkSession, sf_dir: str) -> DataFrame:
     return load(spark, sf_dir, "part").select("p_brand", "p_partkey", F.row_number().over(w).cast("long").alias("rn")).where("rn <= 3")
 
 
-@query()
+@query("select l_linenumber, count(*) n, true one_span from lineitem group by 1")
 def sort_within(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Rows clustered by a group inside each partition, and the span of each group there."""
     x = load(spark, sf_dir, "lineitem").select("l_linenumber").repartition(4).sortWithinPartitions("l_linenumber")
     at = F.monotonically_increasing_id()
     y = x.select(F.shiftright(at, 33).alias("shard"), F.expr("monotonically_increasing_id() & 8589934591").alias("pos"), "l_linenumber")
-    return y.groupBy("shard", "l_linenumber").agg(F.min("pos").alias("lo"), (F.max("pos") + 1).alias("hi"))
+    spans = y.groupBy("shard", "l_linenumber").agg(F.min("pos").alias("lo"), (F.max("pos") + 1).alias("hi"), F.count(F.lit(1)).alias("n"))
+    return spans.groupBy("l_linenumber").agg(F.sum("n").alias("n"), F.min(F.col("hi") - F.col("lo") == F.col("n")).alias("one_span"))
 
 
 def _nations(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
-    return load(spark, sf_dir, "customer").where("c_custkey < 40").select(F.col("c_nationkey").alias("k")), load(spark, sf_dir, "supplier").where("s_suppkey < 30").select(F.col("s_nationkey").alias("k"))
+    return load(spark, sf_dir, "customer").select(F.col("c_nationkey").alias("k")), load(spark, sf_dir, "supplier").select(F.col("s_nationkey").alias("k"))
 
 
-A_SQL, B_SQL = "select c_nationkey k from customer where c_custkey < 40", "select s_nationkey k from supplier where s_suppkey < 30"
+A_SQL, B_SQL = "select c_nationkey k from customer", "select s_nationkey k from supplier"
 
 
 @query(f"{A_SQL} union all {B_SQL}")
@@ -188,10 +189,15 @@ def sample_md5(spark: SparkSession, sf_dir: str) -> DataFrame:
     return load(spark, sf_dir, "orders").where(md5_long(seeded(42, F.col("o_orderkey"))) < 429496729).select("o_orderkey")
 
 
-@query()
+@query("select o_orderstatus, true as_asked from orders where o_orderstatus in ('F', 'O', 'P') group by 1")
 def sample_by(spark: SparkSession, sf_dir: str) -> DataFrame:
-    o = load(spark, sf_dir, "orders")
-    return o.sampleBy("o_orderstatus", {"F": 0.2, "O": 0.1, "P": 0.5}, seed=42).groupBy("o_orderstatus").agg(F.count(F.lit(1)).alias("n"))
+    """Does each stratum's sample have the asked share, within five standard errors?"""
+    share = {"F": 0.2, "O": 0.1, "P": 0.5}
+    o = load(spark, sf_dir, "orders").select("o_orderstatus")
+    took = o.sampleBy("o_orderstatus", share, seed=42).groupBy("o_orderstatus").agg(F.count(F.lit(1)).alias("n"))
+    p = F.element_at(F.create_map(*[F.lit(x) for kv in share.items() for x in kv]), F.col("o_orderstatus"))
+    both = o.groupBy("o_orderstatus").agg(F.count(F.lit(1)).alias("total")).where(F.col("o_orderstatus").isin(*share)).join(took, "o_orderstatus", "left")
+    return both.select("o_orderstatus", (F.abs(F.coalesce("n", F.lit(0)) - p * F.col("total")) <= 5 * F.sqrt(p * (1 - p) * F.col("total")) + 1).alias("as_asked"))
 
 
 # --- streams ---
@@ -322,9 +328,9 @@ def udaf_gk(spark: SparkSession, sf_dir: str) -> DataFrame:
     return r.select("k", ((F.col("lo") <= 0.51) & (F.col("hi") >= 0.49)).alias("ok"))
 
 
-@query("select o_custkey::double label, l_partkey::int f, count(*)::double v from orders join lineitem on o_orderkey = l_orderkey where o_custkey < 50 group by 1, 2")
+@query("select o_custkey::double label, l_partkey::int f, count(*)::double v from orders join lineitem on o_orderkey = l_orderkey group by 1, 2")
 def udtf_sparse_parse(spark: SparkSession, sf_dir: str) -> DataFrame:
-    x = load(spark, sf_dir, "orders").where("o_custkey < 50").join(load(spark, sf_dir, "lineitem"), F.col("o_orderkey") == F.col("l_orderkey"))
+    x = load(spark, sf_dir, "orders").join(load(spark, sf_dir, "lineitem"), F.col("o_orderkey") == F.col("l_orderkey"))
     cells = x.groupBy("o_custkey", "l_partkey").agg(F.count(F.lit(1)).alias("v")).groupBy("o_custkey").agg(F.array_join(F.collect_list(F.concat_ws(":", F.col("l_partkey").cast("string"), F.col("v").cast("string"))), " ").alias("c"))
     lines = cells.select(F.concat_ws(" ", F.col("o_custkey").cast("string"), "c").alias("line"))
     call = udfs.udtf_sparse_parse()

@@ -75,7 +75,7 @@ def partitioned_write_prune(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.schema("p_partkey long, block long").parquet(path).where("block = 1")
 
 
-@query()
+@query("select o_orderpriority, count(*) n from orders join lineitem on o_orderkey = l_orderkey group by 1")
 def bucketed_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Orders and their lines bucketed by the key; the join exchanges nothing."""
     names = []
@@ -489,9 +489,10 @@ def collect_sorted(spark: SparkSession, sf_dir: str) -> DataFrame:
     return load(spark, sf_dir, "nation").groupBy("n_regionkey").agg(F.array_join(F.array_sort(F.collect_list("n_name")), ",").alias("names"))
 
 
-@query()
+@query(r"select lang, count(*) n, true bounded from (select lang, unnest(regexp_extract_all(lower(text), '\p{L}+')) token from documents) group by 1")
 def countmin_ok(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Size of a count-min sketch of token frequencies, per language."""
+    """Token counts per language, and whether its count-min sketch keeps its fixed size whatever their number."""
     docs = load(spark, sf_dir, "documents")
     t = Z.tokens(docs).join(docs.select("doc_id", "lang"), "doc_id")
-    return t.groupBy("lang").agg(F.count(F.lit(1)).alias("n"), F.octet_length(F.count_min_sketch("token", F.lit(0.001), F.lit(0.99), F.lit(1))).alias("sketch_bytes"))
+    # 2 / 0.001 cells in a row, log2(1 / 0.01) rows, eight bytes each, and a head.
+    return t.groupBy("lang").agg(F.count(F.lit(1)).alias("n"), (F.octet_length(F.count_min_sketch("token", F.lit(0.001), F.lit(0.99), F.lit(1))) <= 8 * 2000 * 7 + 128).alias("bounded"))

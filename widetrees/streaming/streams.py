@@ -7,8 +7,11 @@ everything available and returns what its sink holds as a batch frame.
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.state import GroupStateTimeout
 
 from widetrees.sources.scratch import scratch
 from widetrees.sources.tables import load
@@ -92,11 +95,36 @@ def sketch_batches(stream: DataFrame, key: str, value: str) -> DataFrame:
     return spark.read.parquet(f"{base}/{fold.last}")
 
 
-def running_histograms(stream: DataFrame) -> DataFrame:
-    """(user_id, n, counts): each user's values in ten buckets, kept by Spark's own aggregation state."""
-    bucket = F.least(F.lit(9), F.greatest(F.lit(0), F.floor(F.col("value") / 10)))
-    counts = F.concat_ws(",", *[F.count_if(bucket == b).cast("string") for b in range(10)])
-    return drain(stream.groupBy("user_id").agg(F.count(F.lit(1)).alias("n"), counts.alias("counts")), "complete")
+def running_histograms(stream: DataFrame, idle: str | None = None) -> DataFrame:
+    """(user_id, n, counts): each user's values in ten buckets, kept in a state of its own per user.
+
+    The state holds ten numbers.  With ``idle`` (a number of milliseconds) a user
+    without events for that long is dropped from the state.  Every micro-batch
+    reports the users it changed; the last report of each counts.
+    """
+    base = scratch(stream.sparkSession, "stream-state")
+
+    def update(key, parts, state):
+        counts = np.array(state.get[0] if state.exists else [0] * 10)
+        if state.hasTimedOut:
+            state.remove()
+            return
+        for part in parts:
+            counts += np.bincount(np.clip(np.floor(part["value"] / 10), 0, 9).astype(int), minlength=10)
+        state.update((counts.tolist(),))
+        if idle:
+            state.setTimeoutDuration(int(idle))
+        yield pd.DataFrame({"user_id": [key[0]], "n": [int(counts.sum())], "counts": [",".join(map(str, counts.tolist()))]})
+
+    changed = stream.groupBy("user_id").applyInPandasWithState(update, "user_id long, n long, counts string", "counts array<long>", "update", GroupStateTimeout.ProcessingTimeTimeout if idle else GroupStateTimeout.NoTimeout)
+
+    def keep(batch: DataFrame, epoch: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{base}/data/epoch={epoch}")
+
+    q = changed.writeStream.outputMode("update").foreachBatch(keep).option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start()
+    q.awaitTermination()
+    told = stream.sparkSession.read.schema("user_id long, n long, counts string, epoch long").parquet(f"{base}/data")
+    return told.groupBy("user_id").agg(F.max_by(F.struct("n", "counts"), "epoch").alias("s")).select("user_id", "s.n", "s.counts")
 
 
 def batch_events(spark: SparkSession, sf_dir: str) -> DataFrame:
