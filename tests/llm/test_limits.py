@@ -105,7 +105,7 @@ def tox_model(spark):
 def test_letters_of_other_alphabets(spark, tox_model):
     base = "the thing and of it as then on for that was in to be " * 2
     words = ["ídiot", "ｍｏｒｏｎ", "mоrоn", "stüpïd", "íd́íót", "\U0001d426\U0001d428\U0001d42b\U0001d428\U0001d427"]
-    plain = ["école", "мороз и солнце", "straße", "日本語"]
+    plain = ["école", "мороз и солнце", "straße", "日本語", "stüpf", "stüpfen"]
     rows = [(-1, base), *((i, base + w) for i, w in enumerate(words + plain))]
     got = {r.doc_id: r.score for r in toxicity.score(spark.createDataFrame(rows, "doc_id long, text string"), tox_model).collect()}
     assert [w for i, w in enumerate(words + plain) if got[i] > got[-1] + 1e-9] == words
