@@ -61,7 +61,10 @@ def totals(rows: DataFrame) -> DataFrame:
 
 def known_totals(spark: SparkSession, nodes) -> DataFrame:
     """The totals of nodes that the leader already knows: one row per active node, at most half the nodes of a tree."""
-    return spark.createDataFrame([(n.node, n.g, n.h, n.n) for n in nodes], TOTALS_DDL)
+    rows = [(n.node, n.g, n.h, n.n) for n in nodes]
+    if 0 < len(rows) <= 1024:  # a literal table needs no task of its own
+        return spark.sql(f"select * from values {', '.join(f'({i}, {g}L, {h}L, {n}L)' for i, g, h, n in rows)} as t(node, tg, th, tn)")
+    return spark.createDataFrame(rows, TOTALS_DDL)
 
 
 def with_zero(hist: DataFrame, sums: DataFrame) -> DataFrame:
