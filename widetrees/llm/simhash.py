@@ -356,46 +356,181 @@ def _grouped(rows: DataFrame, schema: pa.Schema, ddl: str, open_group) -> DataFr
     return rows.repartition("k").sortWithinPartitions("k").mapInArrow(tidy(run), ddl)
 
 
-class _Close:
+def similarities(marks: np.ndarray, one: np.ndarray) -> np.ndarray:
+    """:func:`similarity` of one sketch with each of many."""
+    union = ((marks | one) != 0).sum(axis=1)
+    return np.where(union > 0, ((marks == one) & (marks != 0)).sum(axis=1) / np.maximum(union, 1), 1.0)
+
+
+class BucketTree:
+    """A BK-tree for many members and a wide radius: leaves hold members that are compared all at once.
+
+    An inner node keeps its children by their members' Hamming distance to its
+    pivot, and a lookup follows only edges within the radius.  A leaf that is
+    full becomes an inner node with its first member as pivot.  ``verify(me,
+    others)`` says which of some members are linked to ``me``; members of one set
+    are not asked again, and a subtree that is one set is turned away from.
+    """
+
+    LEAF = 512
+
+    def __init__(self, radius: int, values: np.ndarray, verify):
+        self.radius, self.value, self.verify = radius, values, verify
+        self.up = np.arange(len(values))
+        self.leaf: list[list[int] | None] = [[]]
+        self.child: list[dict[int, int]] = [{}]
+        self.pivot, self.pure = [-1], [True]
+
+    def find(self, i: int) -> int:
+        up = self.up
+        while up[i] != i:
+            up[i] = up[up[i]]
+            i = up[i]
+        return int(i)
+
+    def roots(self, members: np.ndarray) -> np.ndarray:
+        found = self.up[members]
+        while not np.array_equal(found, above := self.up[found]):
+            found = above
+        self.up[members] = found
+        return found
+
+    def add(self, me: int) -> None:
+        fp, radius, stack = self.value[me], self.radius, [0]
+        while stack:
+            node = stack.pop()
+            if self.pure[node] and self.pivot[node] >= 0 and self.find(self.pivot[node]) == self.find(me):
+                continue
+            if self.leaf[node] is None:
+                d = int(np.bitwise_count(self.value[self.pivot[node]] ^ fp))
+                stack.extend(j for e, j in self.child[node].items() if -radius <= e - d <= radius)
+            elif self.leaf[node]:
+                members = np.array(self.leaf[node])
+                roots = self.roots(members)
+                self.pure[node] = bool((roots == roots[0]).all())
+                near = members[(roots != self.find(me)) & (np.bitwise_count(self.value[members] ^ fp) <= radius)]
+                if len(near):
+                    for i in near[self.verify(me, near)].tolist():
+                        self.unite(i, me)
+        self._place(me)
+
+    def unite(self, i: int, j: int) -> None:
+        a, b = self.find(i), self.find(j)
+        self.up[max(a, b)] = min(a, b)
+
+    def _place(self, me: int) -> None:
+        node = 0
+        while True:
+            if self.pivot[node] < 0:
+                self.pivot[node] = me
+            elif self.pure[node]:
+                self.pure[node] = self.find(self.pivot[node]) == self.find(me)
+            if self.leaf[node] is not None:
+                break
+            node = self._edge(node, int(np.bitwise_count(self.value[self.pivot[node]] ^ self.value[me])))
+        self.leaf[node].append(me)
+        if len(self.leaf[node]) % self.LEAF == 0:
+            members = self.leaf[node]
+            apart = np.bitwise_count(self.value[members] ^ self.value[self.pivot[node]]).tolist()
+            if min(apart) < max(apart):
+                self.leaf[node] = None
+                for i, d in zip(members, apart):
+                    at = self._edge(node, d)
+                    self.leaf[at].append(i)
+                    if self.pivot[at] < 0:
+                        self.pivot[at], self.pure[at] = i, self.pure[node]
+
+    def _edge(self, node: int, d: int) -> int:
+        if d not in self.child[node]:
+            self.child[node][d] = len(self.leaf)
+            self.leaf.append([])
+            self.child.append({})
+            self.pivot.append(-1)
+            self.pure.append(True)
+        return self.child[node][d]
+
+
+class _Group:
+    """Members of a shard, linked once all are there."""
+
+    #: Members beyond which a tree with leaves pays off; the sets are the same.
+    FEW = 64
+
+    def __init__(self, p: SimilarParams):
+        self.p, self.names, self.fps, self.marks = p, [], [], []
+
+    def same(self, a: int, b: int) -> bool:
+        return similarity(self.marks[a], self.marks[b]) >= self.p.distant
+
+    def among(self, me: int, others: np.ndarray) -> np.ndarray:
+        return np.flatnonzero(similarities(self.sketches[others], self.sketches[me]) >= self.p.distant)
+
+    def linked(self) -> list[int]:
+        """The first member of each member's set."""
+        if len(self.names) <= self.FEW:
+            tree = LinkingBKTree(self.p.radius, self.same)
+            for fp in self.fps:
+                tree.add(fp & (2**64 - 1))
+            return [tree.find(i) for i in range(len(self.names))]
+        self.sketches = np.stack(self.marks)
+        tree = BucketTree(self.p.radius, np.array(self.fps, np.int64).view(np.uint64), self.among)
+        self.tree = tree
+        for i in range(len(self.names)):
+            tree.add(i)
+        return tree.roots(np.arange(len(self.names))).tolist()
+
+    def close(self) -> None:
+        pass
+
+
+class _Close(_Group):
     """Members of a shard that the sketches do not tell apart: rows (shard, first member, member)."""
 
     def __init__(self, k: int, p: SimilarParams):
-        self.k, self.names, self.marks = k, [], []
-        self.tree = LinkingBKTree(p.radius, lambda a, b: similarity(self.marks[a], self.marks[b]) >= p.distant)
+        super().__init__(p)
+        self.k = k
 
     def add(self, node: int, fp: int, mark: bytes) -> None:
         self.names.append(node)
+        self.fps.append(fp)
         self.marks.append(np.frombuffer(mark, np.uint8))
-        self.tree.add(fp & (2**64 - 1))
 
     def rows(self) -> Iterator[tuple[int, int, int]]:
-        roots = [self.tree.find(i) for i in range(len(self.names))]
+        roots = self.linked()
         many = {r for i, r in enumerate(roots) if i != r}
         return ((self.k, self.names[r], name) for r, name in zip(roots, self.names) if r in many)
 
-    def close(self) -> None:
-        pass
-
 
-class _Exact:
+class _Exact(_Group):
     """Members of a close group, linked where their shingle sets are similar: rows (u, v)."""
 
     def __init__(self, p: SimilarParams):
-        self.names, self.marks, self.sets, self.p = [], [], SetStore(), p
-        self.tree = LinkingBKTree(p.radius, self.same)
-
-    def same(self, a: int, b: int) -> bool:
-        return similarity(self.marks[a], self.marks[b]) >= self.p.distant and jaccard_reaches(self.sets[a], self.sets[b], self.p.similarity)
+        super().__init__(p)
+        self.sets = SetStore()
 
     def add(self, node: int, fp: int, shingles: bytes) -> None:
         self.names.append(node)
+        self.fps.append(fp)
         self.marks.append(np.frombuffer(sketch(np.frombuffer(shingles, np.uint64)), np.uint8))
         self.sets.append(shingles)
-        self.tree.add(fp & (2**64 - 1))
+
+    def same(self, a: int, b: int) -> bool:
+        return super().same(a, b) and jaccard_reaches(self.sets[a], self.sets[b], self.p.similarity)
+
+    def among(self, me: int, others: np.ndarray) -> np.ndarray:
+        mine, out = None, []
+        for k in super().among(me, others).tolist():
+            i = int(others[k])
+            # A member that an earlier one of them brought into the set is not read.
+            if self.tree.find(i) != self.tree.find(me):
+                mine = self.sets[me] if mine is None else mine
+                if jaccard_reaches(self.sets[i], mine, self.p.similarity):
+                    self.tree.unite(i, me)
+                    out.append(k)
+        return np.array(out, np.int64)
 
     def rows(self) -> Iterator[tuple[int, int]]:
-        roots = (self.tree.find(i) for i in range(len(self.names)))
-        return ((self.names[i], self.names[r]) for i, r in enumerate(roots) if i != r)
+        return ((self.names[i], self.names[r]) for i, r in enumerate(self.linked()) if i != r)
 
     def close(self) -> None:
         self.sets.close()
