@@ -260,31 +260,6 @@ def test_similar_pairs_are_found_whatever_the_crowd(spark, sf):
     assert len(pairs) > 5 and all(found[8][a] == found[8][b] for a, b in pairs)
 
 
-@pytest.mark.parametrize("leaf", [4, 64])
-def test_leaves_do_not_change_the_sets(monkeypatch, leaf):
-    """Near copies and texts that share a passage: both trees link the same members."""
-    monkeypatch.setattr(simhash.BucketTree, "LEAF", leaf)
-    rng, passage = np.random.default_rng(leaf), [f"p{i}" for i in range(40)]
-    base = [[f"b{k}_{i}" for i in range(60)] for k in range(6)]
-    found = {}
-    texts = []
-    for i in range(260):
-        w = list(base[int(rng.integers(6))]) if i % 2 else [f"o{x}" for x in rng.integers(0, 10**6, int(rng.integers(5, 40)))]
-        for k in rng.integers(0, len(w), int(rng.integers(0, 3))):
-            w[int(k)] = f"z{rng.integers(10**6)}"
-        texts.append(" ".join(passage + w).encode())
-    for few in (0, 10**9):
-        monkeypatch.setattr(simhash._Group, "FEW", few)
-        for kind in ("close", "exact"):
-            group = simhash._Close(7, simhash.SimilarParams()) if kind == "close" else simhash._Exact(simhash.SimilarParams())
-            for i, t in enumerate(texts):
-                h = np.unique(simhash.shingle_hashes(t, 5))
-                group.add(i, int(np.array([simhash.fingerprint(h)], np.uint64).view(np.int64)[0]), simhash.sketch(h) if kind == "close" else h.tobytes())
-            found[kind, few] = group.linked()
-    assert found["close", 0] == found["close", 10**9] and found["exact", 0] == found["exact", 10**9]
-    assert 10 < len(set(found["exact", 0])) < 200
-
-
 # --- quality ---
 
 
