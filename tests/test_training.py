@@ -328,3 +328,13 @@ def test_library_does_not_need_the_text_operators(tmp_path):
     shutil.copy(root / "__spark_entry__.py", tmp_path)
     code = "import __spark_entry__ as e; q = e.queries(); assert len(q) > 170 and not [n for n in q if n.startswith('op1_') or n == 'pipeline']"
     subprocess.run([sys.executable, "-c", code], cwd=tmp_path, check=True)
+
+
+def test_tokens_and_pairs_come_from_one_reading(spark, sf_small):
+    docs = spark.createDataFrame([(1, "a b a"), (2, None), (3, ""), (4, "x"), (4, "x y")], "doc_id long, text string")
+    got = sorted((r.doc_id, r.token) for r in Z.bigrams(docs, alone=True).collect())
+    assert got == sorted((r.doc_id, r.token) for r in [*Z.tokens(docs).collect(), *Z.bigrams(docs).collect()])
+    assert got == [(1, "a"), (1, "a"), (1, "a b"), (1, "b"), (1, "b a"), (4, "x"), (4, "x"), (4, "x y"), (4, "y")]
+    # A union under joins is what Spark failed on at 0.1 GB: parts planned as 12 partitions ran as 24.
+    plan = workloads.documents(spark, sf_small, "quality", bits=20, pairs=True).train._jdf.queryExecution().optimizedPlan().toString()
+    assert "Union" not in plan

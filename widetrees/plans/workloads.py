@@ -47,9 +47,8 @@ def documents(spark: SparkSession, sf_dir: str, target: str = "toxic", n_feature
     """
     labels = Z.doc_labels(spark, sf_dir, target)
     docs = load(spark, sf_dir, "documents").join(labels.select(F.col("row_id").alias("doc_id")), "doc_id", "left_semi")
-    found = Z.tokens(docs)
-    if pairs:
-        found = found.unionByName(Z.bigrams(docs))
+    # No union of both: Spark may plan one by its parts' partitioning and run it without, and then its joins fail.
+    found = Z.bigrams(docs, alone=True) if pairs else Z.tokens(docs)
     if bits is not None:
         return _split(f"docs_{target}_hashed", Z.token_cells(found, bits), labels, 1 << bits)
     cells = Z.token_cells(found)

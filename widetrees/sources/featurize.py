@@ -24,11 +24,12 @@ def tokens(docs: DataFrame) -> DataFrame:
     return spread(docs.select("doc_id", "text")).select("doc_id", F.explode(F.regexp_extract_all(F.lower("text"), F.lit(TOKEN), F.lit(0))).alias("token"))
 
 
-def bigrams(docs: DataFrame) -> DataFrame:
-    """(doc_id, token) of adjacent token pairs."""
-    w = docs.select("doc_id", F.regexp_extract_all(F.lower("text"), F.lit(TOKEN), F.lit(0)).alias("w"))
+def bigrams(docs: DataFrame, alone: bool = False) -> DataFrame:
+    """(doc_id, token) of adjacent token pairs; with ``alone`` of the tokens too, from one reading of the text."""
+    w = spread(docs.select("doc_id", "text")).select("doc_id", F.regexp_extract_all(F.lower("text"), F.lit(TOKEN), F.lit(0)).alias("w"))
     m = F.greatest(F.size("w") - 1, F.lit(0))
-    return w.select("doc_id", F.explode(F.zip_with(F.slice("w", F.lit(1), m), F.slice("w", F.lit(2), m), lambda a, b: F.concat_ws(" ", a, b))).alias("token"))
+    pairs = F.zip_with(F.slice("w", F.lit(1), m), F.slice("w", F.lit(2), m), lambda a, b: F.concat_ws(" ", a, b))
+    return w.select("doc_id", F.explode(F.concat("w", pairs) if alone else pairs).alias("token"))
 
 
 def token_cells(token_rows: DataFrame, bits: int | None = None) -> DataFrame:
