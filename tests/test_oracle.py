@@ -4,6 +4,7 @@ import duckdb
 import numpy as np
 import pandas as pd
 import pytest
+from pyspark.errors import AnalysisException
 
 import __spark_entry__ as E
 from widetrees.catalog.registry import ORACLE, QUERIES
@@ -38,6 +39,16 @@ def test_query_equals_sql(spark, duck, sf_small, name):
     assert rows(got) == rows(want)
 
 
+#: Once made their data up; lineitem, orders or events carry the same job now.
+ON_TABLES = ["cte_recursive"]
+
+
+@pytest.mark.parametrize("name", ON_TABLES)
+def test_query_needs_its_table(spark, tmp_path, name):
+    with pytest.raises(AnalysisException, match="PATH_NOT_FOUND"):
+        QUERIES[name](spark, str(tmp_path)).collect()
+
+
 def test_registry_is_consistent():
     assert set(E.oracle_sql()) <= set(E.queries())
     assert len(E.queries()) > 160
