@@ -40,7 +40,7 @@ def test_query_equals_sql(spark, duck, sf_small, name):
 
 
 #: Once made their data up; lineitem, orders or events carry the same job now.
-ON_TABLES = ["cte_recursive"]
+ON_TABLES = ["cte_recursive", "features_sampled"]
 
 
 @pytest.mark.parametrize("name", ON_TABLES)
