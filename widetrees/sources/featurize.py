@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from widetrees.functions.columns import feature_hash
+from widetrees.functions.columns import feature_hash, md5_long
 from widetrees.sources.scratch import written
 from widetrees.sources.tables import load, spread
 
@@ -97,6 +97,15 @@ def basket_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bought.select("row_id", (F.col("hits") >= 4).cast("double").alias("label"), F.col("row_id").cast("string").alias("key"))
 
 
+def wide_orders(spark: SparkSession, sf_dir: str, features: int) -> DataFrame:
+    """Orders as very sparse rows over ``features`` hashed names of their lines, labelled by whether a line was returned."""
+    lines = load(spark, sf_dir, "lineitem").select(F.col("l_orderkey").alias("row_id"), "l_partkey", "l_suppkey", "l_linenumber", (F.col("l_returnflag") == "R").cast("double").alias("hit"))
+    part, supp, line = (F.concat(F.lit(k), F.col(c).cast("string")) for k, c in (("part=", "l_partkey"), ("supp=", "l_suppkey"), ("line=", "l_linenumber")))
+    named = lines.select("row_id", F.explode(F.array(part, supp, F.concat(part, F.lit("|"), supp), F.concat(part, F.lit("|"), line))).alias("name")).where("name is not null")
+    cells = named.groupBy("row_id", F.pmod(md5_long(F.col("name")), F.lit(features)).cast("int").alias("f")).agg(F.count(F.lit(1)).cast("double").alias("v"))
+    return pack_rows(cells, lines.groupBy("row_id").agg(F.max("hit").alias("label")))
+
+
 def dense_rows(df: DataFrame, columns: tuple[str, ...], label) -> DataFrame:
     """Numeric columns as rows without an id: every feature is present."""
     cells = F.array(*[F.struct(F.lit(i).alias("f"), F.col(c).cast("double").alias("v")) for i, c in enumerate(columns)])
