@@ -40,7 +40,7 @@ def test_query_equals_sql(spark, duck, sf_small, name):
 
 
 #: Once made their data up; lineitem, orders or events carry the same job now.
-ON_TABLES = ["cte_recursive", "features_sampled", "join_cross_small", "null_semantics", "p_sweep_model", "param_layout", "pull_size", "stream_late_data", "synthetic_wide"]
+ON_TABLES = ["cte_recursive", "features_sampled", "join_cross_small", "null_semantics", "p_sweep_model", "param_layout", "pull_size", "stream_late_data", "synthetic_wide", "table1_cost_model"]
 
 
 @pytest.mark.parametrize("name", ON_TABLES)
