@@ -338,3 +338,17 @@ def test_tokens_and_pairs_come_from_one_reading(spark, sf_small):
     # A union under joins is what Spark failed on at 0.1 GB: parts planned as 12 partitions ran as 24.
     plan = workloads.documents(spark, sf_small, "quality", bits=20, pairs=True).train._jdf.queryExecution().optimizedPlan().toString()
     assert "Union" not in plan
+
+
+def test_batches_are_cut_by_cells(spark):
+    import pyarrow as pa
+
+    feats = pa.array([[1] * 3, [], None, [2] * 9, [3] * 4, [4]], pa.list_(pa.int64()))
+    batch = pa.RecordBatch.from_arrays([pa.array(range(6)), feats], names=["k", "feats"])
+    got = list(binning.pieces(iter([batch, batch.slice(0, 0)]), "feats", 5))
+    assert [b.column(0).to_pylist() for b in got] == [[0, 1, 2], [3], [4, 5]]
+    assert [x for b in got for x in b.column(1).to_pylist()] == feats.to_pylist()
+    # Blocks hold a bounded number of cells, and lose none.
+    rows = spark.createDataFrame([(i, float(i % 2), [(f, 1 + (i + f) % 3) for f in range(7)]) for i in range(50)], "row_id long, label double, bins array<struct<f:int,b:int>>").coalesce(1)
+    made = [np.frombuffer(r.f, np.int32) for r in packed.pack(rows, "logistic", 0.0, 20).collect()]
+    assert max(map(len, made)) <= 20 and sum(map(len, made)) == 350

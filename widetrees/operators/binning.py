@@ -8,12 +8,27 @@ is 0 for every feature, and histograms recover its sums from totals.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 BINS = "array<struct<f:int,b:int>>"
+#: Cells that a task works on at once: some tens of bytes each, whatever a batch holds.
+PIECE = 500_000
+
+
+def pieces(batches: Iterator[pa.RecordBatch], column: str, most: int = PIECE) -> Iterator[pa.RecordBatch]:
+    """The same rows in batches of at most ``most`` cells of the list ``column``, a longer row alone."""
+    for batch in batches:
+        size = batch.column(batch.schema.get_field_index(column)).value_lengths().fill_null(0).to_numpy()
+        end, at = np.cumsum(size.astype(np.int64)), 0
+        while at < len(size):
+            to = max(at + 1, int(np.searchsorted(end, (end[at - 1] if at else 0) + most, side="right")))
+            yield batch.slice(at, to - at)
+            at = to
 
 
 def zero_bucket() -> Column:
@@ -57,7 +72,7 @@ def _bin_rows_sent(rows: DataFrame, cuts: DataFrame) -> DataFrame:
 
     def search(batches):
         ids, cut, at = sent.value
-        for batch in batches:
+        for batch in pieces(batches, "feats"):
             feats = batch.column(batch.schema.get_field_index("feats"))
             flat = feats.flatten()
             ff, v = flat.field(0).to_numpy().astype(np.int64), flat.field(1).to_numpy()

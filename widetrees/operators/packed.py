@@ -28,6 +28,7 @@ from pyspark.sql import functions as F
 
 from widetrees.config import FIXED_POINT, TrainParams
 from widetrees.functions import columns as C
+from widetrees.operators import binning
 from widetrees.operators.nodeindex import NodeIndex, child_ids
 
 BLOCK_DDL = "n long, sg long, sh long, ptr binary, f binary, b binary, label binary, margin binary"
@@ -106,11 +107,11 @@ def _blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[Block]:
             yield Block.of_row({c: batch.column(c)[i].as_buffer() for c in ("ptr", "f", "b", "label", "margin")})
 
 
-def pack(binned: DataFrame, loss: str, base_margin: float) -> DataFrame:
-    """Rows (label, bins) as blocks of one Arrow batch each; rows without a label take no part."""
+def pack(binned: DataFrame, loss: str, base_margin: float, most: int = binning.PIECE) -> DataFrame:
+    """Rows (label, bins) as blocks of at most an Arrow batch and ``most`` cells each; rows without a label take no part."""
 
     def run(batches):
-        for batch in batches:
+        for batch in binning.pieces(batches, "bins", most):
             bins = batch.column(1)
             flat, size = bins.flatten(), bins.value_lengths().fill_null(0).to_numpy()
             owner = np.repeat(np.arange(len(size)), size)

@@ -86,9 +86,13 @@ WORKLOADS: dict[str, Callable[..., Workload]] = {"docs": documents, "basket": ba
 
 
 def prepared(w: Workload, params: TrainParams) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """(binned train, binned test, cuts): sketches and bins come from the training rows alone."""
-    cuts = booster.materialised(sketch.propose_cuts(w.train.select(F.inline("feats")), params.bins, params.sketch, zero_cut=True))
-    both = [booster.materialised(binning.bin_rows(part, cuts, params.max_sent_cuts)) for part in (w.train, w.test)]
+    """(binned train, binned test, cuts): sketches and bins come from the training rows alone.
+
+    Rows are written once, as sketching and binning both read them.
+    """
+    train, test = booster.materialised(w.train), booster.materialised(w.test)
+    cuts = booster.materialised(sketch.propose_cuts(train.select(F.inline("feats")), params.bins, params.sketch, zero_cut=True))
+    both = [booster.materialised(binning.bin_rows(part, cuts, params.max_sent_cuts)) for part in (train, test)]
     return both[0], both[1], cuts
 
 
