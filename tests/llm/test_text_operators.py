@@ -483,6 +483,18 @@ def test_toxicity(spark, edge):
     assert got == {1: 0, 2: 1, 3: 1, 4: 0}
 
 
+def test_toxicity_learns_from_every_label(spark):
+    docs = spark.range(-3, 30_000).selectExpr("id doc_id", "case when id % 4 = 0 then 'you zorgle of it' when id % 4 = 1 then null else concat('the sea ', id % 7) end text")
+    docs = docs.unionByName(docs.where("doc_id < 10")).unionByName(docs.limit(5).selectExpr("cast(null as bigint) doc_id", "text"))
+    labels = spark.range(-3, 30_000).where("id % 10 <> 9").selectExpr("id doc_id", "int(id % 4 = 0) toxic")
+    model = toxicity.train(docs, labels.unionByName(spark.createDataFrame([(12, None), (None, 1)], "doc_id long, toxic int")))
+    want = labels.where("crc32(cast(doc_id as string)) % 5 <> 0")
+    assert model.learned == (want.where("toxic = 1").count(), want.count())
+    assert model.learned[1] > 20_000
+    got = {r.doc_id: r.predicted for r in toxicity.score(spark.createDataFrame([(1, "a zorgle"), (2, "the sea")], "doc_id long, text string"), model).collect()}
+    assert got == {1: 1, 2: 0}
+
+
 @pytest.fixture(scope="module")
 def tox_model(spark):
     return toxicity.train(*(spark.read.parquet(f"/root/testdata/sf0.1/{t}.parquet") for t in ("documents", "labels")))

@@ -14,6 +14,7 @@ import tempfile
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -81,6 +82,29 @@ def labelled_sample(docs: DataFrame, target: DataFrame, limit: int, *extra: str)
     return one.select("doc_id", "y", "s.text", *[f"s.{c}" for c in extra])
 
 
+def labelled(docs: DataFrame, target: DataFrame) -> DataFrame:
+    """doc_id, y (0 or 1) and text of every document with a target row.
+
+    Sorted ids and their marks, nine bytes a label, are sent to every task; of
+    repeated rows of an id the one of the smallest text counts.
+    """
+    one = target.where(F.col("y").isNotNull() & F.col("doc_id").isNotNull()).groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg((F.max("y") >= 0.5).cast("tinyint").alias("y")).toArrow()
+    ids, marks = one.column("doc_id").to_numpy(), one.column("y").to_numpy()
+    order = np.argsort(ids)
+    sent = docs.sparkSession.sparkContext.broadcast((ids[order], marks[order]))
+
+    @F.pandas_udf("tinyint")
+    def mark(some: pd.Series) -> pd.Series:
+        ids, marks = sent.value
+        want = some.to_numpy().astype(np.int64)
+        at = np.minimum(np.searchsorted(ids, want), max(len(ids) - 1, 0))
+        found = ids[at] == want if len(ids) else np.zeros(len(want), bool)
+        return pd.Series(np.where(found, marks[at] if len(ids) else 0, -1).astype(np.int8))
+
+    some = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null").withColumn("m", mark("doc_id")).where("m >= 0")
+    return some.groupBy("doc_id", "m").agg(F.min(F.struct("text")).alias("s")).select("doc_id", F.col("m").cast("double").alias("y"), "s.text")
+
+
 def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

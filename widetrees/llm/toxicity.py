@@ -13,10 +13,11 @@ lexicon's longest entry has letters.  Restored and plain words then meet a lexic
 of words and word beginnings with learned log-odds; a small logistic model turns
 the strongest hit, the number and the share of hits into a probability.
 
-Lexicon and character model come from at most ``max_labelled`` labelled
-documents (chosen by a hash of the id, held-out ids left out).  The logistic
-model is fitted on evidence that each half of them gets from the other half's
-lexicon.
+Lexicon and character model come from all labelled documents but held-out ids.
+The logistic model is fitted on evidence that each half of them gets from the
+other half's lexicon.  Labelled ids are sent to every task (nine bytes each), so
+that texts without a label cross no exchange; the leader holds the words seen in
+some documents, and distinct pieces of evidence with their counts.
 
 Edge cases: null and empty texts have no evidence and score low; without usable
 labels every score is the prior (0 when there is none); repeated rows and ids give
@@ -39,7 +40,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from widetrees.llm.common import FOLD, SPACE, Block, Hasher, as_batch, held_out, labelled_sample, map_batches, release_memory, sigmoid, spans_of, text_blocks, tidy
+from widetrees.llm.common import FOLD, SPACE, Block, Hasher, as_batch, held_out, labelled, map_batches, release_memory, sigmoid, spans_of, text_blocks, tidy
 
 #: Letters that a look-alike can stand for (fixed values).
 LOOK_ALIKE = {"0": "o", "1": "il", "2": "z", "3": "e", "4": "a", "5": "s", "6": "gb", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s", "!": "il", "|": "il", "+": "t", "€": "e", "(": "c", "*": "aeiou"}
@@ -68,7 +69,6 @@ PREFIXES = (4, 5, 6)
 
 @dataclass(frozen=True)
 class ToxParams:
-    max_labelled: int = 20_000
     min_docs: int = 4
     min_odds: float = 2.5
     max_lexicon: int = 30_000
@@ -202,6 +202,7 @@ class ToxModel:
     lexicons: list[Lexicon]  # of either half, and of all
     chars: CharModel
     weights: np.ndarray
+    learned: tuple[int, int] = (0, 0)  # toxic and all documents it was learned from
 
 
 _HASH = Hasher(seed=31)
@@ -502,7 +503,7 @@ def _lexicon(features: list[bytes], toxic: np.ndarray, clean: np.ndarray, n_toxi
 def train(docs: DataFrame, labels: DataFrame, params: ToxParams = ToxParams()) -> ToxModel:
     """Fit on labelled rows that are not held out (crc32 of the id modulo 5 is 0)."""
     target = labels.select("doc_id", F.col("toxic").cast("double").alias("y")).where(~held_out(5, 0))
-    sample = labelled_sample(docs, target, params.max_labelled).withColumn("half", (F.xxhash64(F.lit("half"), "doc_id") % 2 != 0).cast("int"))
+    known = labelled(docs, target).withColumn("half", (F.xxhash64(F.lit("half"), "doc_id") % 2 != 0).cast("int"))
     schema = pa.schema([("feature", pa.binary()), ("t0", pa.int64()), ("c0", pa.int64()), ("t1", pa.int64()), ("c1", pa.int64())])
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -523,9 +524,9 @@ def train(docs: DataFrame, labels: DataFrame, params: ToxParams = ToxParams()) -
                     tally.clear()
         yield out()
 
-    counted = sample.select("text", "y", "half").mapInArrow(tidy(count), "feature binary, t0 long, c0 long, t1 long, c1 long")
+    counted = known.select("text", "y", "half").mapInArrow(tidy(count), "feature binary, t0 long, c0 long, t1 long, c1 long")
     summed = counted.groupBy("feature").agg(*[F.sum(c).alias(c) for c in ("t0", "c0", "t1", "c1")])
-    # Features seen in few documents carry no weight; the rest is bounded by the sample.
+    # Features seen in few documents carry no weight.
     rows = summed.where(f"t0 + t1 >= {params.min_docs} or feature = X'' or (t0 + t1 + c0 + c1 >= 8 and not endswith(feature, X'2A'))").toArrow()
     features = rows.column("feature").to_pylist()
     t0, c0, t1, c1 = (rows.column(c).to_numpy().astype(np.float64) for c in ("t0", "c0", "t1", "c1"))
@@ -543,29 +544,36 @@ def train(docs: DataFrame, labels: DataFrame, params: ToxParams = ToxParams()) -
     chars = CharModel(words, [float(np.log1p(seen[i])) * (20.0 if i in strong else 1.0) for i in plain])
     n_toxic, n_all = sums[0] + sums[2], sum(sums)
     prior = n_toxic / n_all if n_all else 0.0
-    model = ToxModel(params, [*halves, everything], chars, np.array([np.log((prior + 1e-6) / (1 - prior + 1e-6)), 0, 0, 0]))
+    model = ToxModel(params, [*halves, everything], chars, np.array([np.log((prior + 1e-6) / (1 - prior + 1e-6)), 0, 0, 0]), (int(n_toxic), int(n_all)))
     if 0 < n_toxic < n_all:
-        model.weights = _calibrate(sample, model)
+        model.weights = _calibrate(known, model)
     return model
 
 
-def _calibrate(sample: DataFrame, model: ToxModel) -> np.ndarray:
-    sent = sample.sparkSession.sparkContext.broadcast(model)
+def _calibrate(known: DataFrame, model: ToxModel) -> np.ndarray:
+    sent = known.sparkSession.sparkContext.broadcast(model)
     schema = pa.schema([("y", pa.float64()), *[(f"e{i}", pa.float64()) for i in range(3)]])
 
     def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
-        evidence, half = Evidence(sent.value), batch.column(2).to_numpy()
-        got = [np.where((half[b.first : b.first + len(b)] == 0)[:, None], evidence.of(b, sent.value.lexicons[1]), evidence.of(b, sent.value.lexicons[0])) for b in text_blocks(batch.column(0))]
-        e = np.concatenate(got) if got else np.zeros((0, 3))
-        return as_batch({"y": batch.column(1), "e0": e[:, 0], "e1": e[:, 1], "e2": e[:, 2]}, schema)
-
-    rows = map_batches(sample.select("text", "y", "half"), kernel, "y double, e0 double, e1 double, e2 double").toArrow()
+        evidence, half, y, got = Evidence(sent.value), batch.column(2).to_numpy(), [], [np.zeros((0, 3))]
+        for k in (0, 1):
+            mine = batch.filter(pa.array(half == k))
+            if len(mine):
+                got += [evidence.of(b, sent.value.lexicons[1 - k]) for b in text_blocks(mine.column(0))]
+            y.append(mine.column(1))
+        e = np.concatenate(got)
+        return as_batch({"y": pa.concat_arrays(y), "e0": e[:, 0], "e1": e[:, 1], "e2": e[:, 2]}, schema)
+
+    found = map_batches(known.select("text", "y", "half"), kernel, "y double, e0 double, e1 double, e2 double")
+    # Most documents have no evidence: equal ones are counted where they are, and sums follow one order.
+    rows = found.groupBy("y", "e0", "e1", "e2").agg(F.count(F.lit(1)).alias("n")).toArrow().sort_by([(c, "ascending") for c in ("y", "e0", "e1", "e2")])
+    n = rows.column("n").to_numpy().astype(float)
     y = (rows.column("y").to_numpy() > 0.5).astype(float)
     x = np.stack([np.ones(len(y)), *[rows.column(f"e{i}").to_numpy() for i in range(3)]], axis=1)
     w, ridge = np.zeros(4), np.diag([1e-3, 0.5, 0.5, 0.5])
     for _ in range(50):
         q = sigmoid(x @ w)
-        step = np.linalg.solve(x.T @ (x * (q * (1 - q) + 1e-9)[:, None]) + ridge, x.T @ (y - q) - ridge @ w)
+        step = np.linalg.solve(x.T @ (x * (n * (q * (1 - q) + 1e-9))[:, None]) + ridge, x.T @ (n * (y - q)) - ridge @ w)
         w += step
         if np.abs(step).max() < 1e-8:
             break
