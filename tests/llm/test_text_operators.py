@@ -8,11 +8,13 @@ from collections import Counter, defaultdict
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from widetrees import _tokenizer_assets
 import pytest
 import xxhash
 from hypothesis import given, settings
 from hypothesis import strategies as st
+from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 from widetrees.llm import bpe, catalog, components, decontaminate, langid, licenses, lm, pii, quality_fm, quality_rules, simhash, toxicity
@@ -537,3 +539,21 @@ def test_pipeline_stages_take_edge_rows(spark, edge):
     for name, stage in pipeline.STAGES:
         assert stage(spark, docs.limit(0), "/root/testdata/sf0.001").count() == 0, name
         assert 0 < stage(spark, docs, "/root/testdata/sf0.001").count() <= len(EDGE), name
+
+
+def test_pipeline_stages_bound_what_a_worker_holds(spark, edge):
+    import corpus_pipeline as pipeline
+
+    def sizes(batches):
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([pa.array([batch.nbytes])], ["n"])
+
+    texts = spark.range(0, 400, 1, 1).select(F.repeat(F.lit("x"), 100_000).alias("text"))
+    bound = "spark.sql.execution.arrow.maxBytesPerBatch"
+    for name, stage in pipeline.STAGES:
+        spark.conf.unset(bound)
+        out = stage(spark, edge.select("doc_id", "text", "lang", "source", "n_chars"), "/root/testdata/sf0.001")
+        assert max(r.n for r in texts.mapInArrow(sizes, "n long").collect()) < 6 << 20, name
+        # A text goes to the worker as it lies in Arrow, without a copy in pandas.
+        plan = out._jdf.queryExecution().executedPlan().toString()
+        assert not re.search(r"ArrowEvalPython.*, 20[04]$", plan, re.M), name

@@ -47,6 +47,19 @@ def shared_folder(spark: SparkSession) -> str:
     return sc.getCheckpointDir()
 
 
+#: Bytes of a batch that a Python worker is handed at once.
+BATCH_BYTES = 4 << 20
+
+
+def bound_batches(spark: SparkSession, limit: int = BATCH_BYTES) -> None:
+    """Let the session hand rows to Python in batches of about ``limit`` bytes.
+
+    Spark's own bound is 64 MB; a batch lies in the task's buffers, in those of its
+    worker, and once more in what the worker makes of it.  Results do not depend on it.
+    """
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(limit))
+
+
 def cut_lineage(df: DataFrame) -> DataFrame:
     """Materialise ``df`` in the shared checkpoint folder and forget its plan."""
     shared_folder(df.sparkSession)

@@ -30,13 +30,12 @@ from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from widetrees.llm.common import Block, Hasher, as_batch, spans_of, text_blocks, tidy
+from widetrees.llm.common import Block, Hasher, as_batch, release_memory, spans_of, text_blocks, tidy
 
 #: Masks of weight six and seven for up to every fifth word substituted (fixed values).
 MASKS = ("111010111", "11011000111", "1101010011", "111111")
@@ -246,12 +245,14 @@ def overlapping_pairs(docs: DataFrame, benchmark: DataFrame, params: SeedParams
 
 
 def _clean(sent: Broadcast):
-    @F.pandas_udf("boolean")
-    def clean(texts: pd.Series) -> pd.Series:
-        out = np.ones(len(texts), bool)
-        for block in text_blocks(pa.array(texts, pa.string(), from_pandas=True)):
-            out[[block.first + t for t, *_ in sent.value.overlaps(block)]] = False
-        return pd.Series(out)
+    @F.arrow_udf("boolean")
+    def clean(parts: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        for texts in parts:
+            out = np.ones(len(texts), bool)
+            for block in text_blocks(texts):
+                out[[block.first + t for t, *_ in sent.value.overlaps(block)]] = False
+            yield pa.array(out)
+        release_memory()
 
     return clean
 

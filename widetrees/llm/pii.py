@@ -32,15 +32,15 @@ import itertools
 import math
 import re
 from collections import Counter
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from widetrees.llm.common import as_batch, bounded_ids, map_batches, sigmoid
+from widetrees.llm.common import as_batch, bounded_ids, map_batches, release_memory, sigmoid
 
 BASE_KINDS = ("email", "ip", "card", "phone")
 KINDS = (*BASE_KINDS, "secret", "id")
@@ -461,9 +461,11 @@ def redact_column(docs: DataFrame, model: PIIModel) -> DataFrame:
     """``docs`` with every selected span of ``text`` replaced by its kind in brackets; nulls stay null."""
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
-    @F.pandas_udf("string")
-    def redact(texts: pd.Series) -> pd.Series:
-        return texts.map(lambda t: None if t is None else redact_text(t, sent.value))
+    @F.arrow_udf("string")
+    def redact(parts: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        for texts in parts:
+            yield pa.array([None if t is None else redact_text(t, sent.value) for t in texts.to_pylist()], pa.string())
+        release_memory()
 
     return docs.withColumn("text", redact("text"))
 

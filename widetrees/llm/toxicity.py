@@ -35,12 +35,11 @@ from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from widetrees.llm.common import FOLD, SPACE, Block, Hasher, as_batch, held_out, labelled, map_batches, release_memory, sigmoid, spans_of, text_blocks, tidy
+from widetrees.llm.common import FOLD, SPACE, Block, Hasher, as_batch, held_out, labelled, release_memory, sigmoid, spans_of, text_blocks, tidy
 
 #: Letters that a look-alike can stand for (fixed values).
 LOOK_ALIKE = {"0": "o", "1": "il", "2": "z", "3": "e", "4": "a", "5": "s", "6": "gb", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s", "!": "il", "|": "il", "+": "t", "€": "e", "(": "c", "*": "aeiou"}
@@ -554,17 +553,19 @@ def _calibrate(known: DataFrame, model: ToxModel) -> np.ndarray:
     sent = known.sparkSession.sparkContext.broadcast(model)
     schema = pa.schema([("y", pa.float64()), *[(f"e{i}", pa.float64()) for i in range(3)]])
 
-    def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
-        evidence, half, y, got = Evidence(sent.value), batch.column(2).to_numpy(), [], [np.zeros((0, 3))]
-        for k in (0, 1):
-            mine = batch.filter(pa.array(half == k))
-            if len(mine):
-                got += [evidence.of(b, sent.value.lexicons[1 - k]) for b in text_blocks(mine.column(0))]
-            y.append(mine.column(1))
-        e = np.concatenate(got)
-        return as_batch({"y": pa.concat_arrays(y), "e0": e[:, 0], "e1": e[:, 1], "e2": e[:, 2]}, schema)
-
-    found = map_batches(known.select("text", "y", "half"), kernel, "y double, e0 double, e1 double, e2 double")
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        evidence = Evidence(sent.value)
+        for batch in batches:
+            half, y, got = batch.column(2).to_numpy(), [], [np.zeros((0, 3))]
+            for k in (0, 1):
+                mine = batch.filter(pa.array(half == k))
+                if len(mine):
+                    got += [evidence.of(b, sent.value.lexicons[1 - k]) for b in text_blocks(mine.column(0))]
+                y.append(mine.column(1))
+            e = np.concatenate(got)
+            yield as_batch({"y": pa.concat_arrays(y), "e0": e[:, 0], "e1": e[:, 1], "e2": e[:, 2]}, schema)
+
+    found = known.select("text", "y", "half").mapInArrow(tidy(run), "y double, e0 double, e1 double, e2 double")
     # Most documents have no evidence: equal ones are counted where they are, and sums follow one order.
     rows = found.groupBy("y", "e0", "e1", "e2").agg(F.count(F.lit(1)).alias("n")).toArrow().sort_by([(c, "ascending") for c in ("y", "e0", "e1", "e2")])
     n = rows.column("n").to_numpy().astype(float)
@@ -599,12 +600,12 @@ def score_column(spark, model: ToxModel):
     """A column function: text to score."""
     sent = spark.sparkContext.broadcast(model)
 
-    @F.pandas_udf("double")
-    def scored(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
+    @F.arrow_udf("double")
+    def scored(parts: Iterator[pa.Array]) -> Iterator[pa.Array]:
         evidence = Evidence(sent.value)
         for texts in parts:
-            e = [evidence.of(b, sent.value.lexicons[2]) for b in text_blocks(pa.array(texts, pa.string(), from_pandas=True))]
-            yield pd.Series(sigmoid(sent.value.weights[0] + np.concatenate(e) @ sent.value.weights[1:]) if e else [], dtype=float)
+            e = [evidence.of(b, sent.value.lexicons[2]) for b in text_blocks(texts)]
+            yield pa.array(sigmoid(sent.value.weights[0] + np.concatenate(e) @ sent.value.weights[1:]) if e else [], pa.float64())
         release_memory()
 
     return scored
