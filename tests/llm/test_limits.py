@@ -3,6 +3,7 @@
 import itertools
 import re
 import time
+import tracemalloc
 from collections import Counter
 
 import numpy as np
@@ -15,7 +16,7 @@ from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 from widetrees.llm import bpe, catalog, decontaminate, langid, licenses, lm, pii, quality_fm, quality_rules, simhash, toxicity
-from widetrees.llm.common import text_blocks
+from widetrees.llm.common import kept, release_memory, text_blocks, tidy
 
 SF = "/root/testdata/sf0.01"
 PATH = _tokenizer_assets.path(catalog.TOKENIZER)
@@ -302,3 +303,52 @@ def test_empty_and_clashing(spark, tables, name):
         clashing = clashing.withColumn(c, F.lit("clash"))
     plain, other = ([tuple(r[c] for c in small.columns) if name in ("keep", "clean") else tuple(r) for r in run(d).collect()] for d in (small, clashing))
     assert Counter(map(repr, plain)) == Counter(map(repr, other))
+
+
+# --- memory of a Python worker ---
+
+
+def peak(run) -> int:
+    tracemalloc.start()
+    try:
+        run()
+        return tracemalloc.get_traced_memory()[1]
+    finally:
+        tracemalloc.stop()
+
+
+def test_a_tokenizer_is_kept_for_tasks_that_need_it_and_for_no_others():
+    one = bpe.loaded(PATH)
+    one.encode("so it is")
+    inside = list(tidy(lambda batches: (bpe.loaded(b) for b in batches), PATH)([PATH, PATH]))
+    assert inside == [one, one] and bpe.loaded(PATH) is one
+    began = tidy(lambda batches: iter(batches))([1, 2])
+    next(began)
+    assert kept(PATH, lambda: None) is None
+    began.close()
+    again = bpe.loaded(PATH)
+    release_memory()
+    assert bpe.loaded(PATH) is not again
+    release_memory()
+
+
+def test_scoring_a_batch_of_texts_takes_little_memory(spark, tables):
+    model = toxicity.train(tables["documents"], tables["labels"])
+    column = tables["documents"].select("text").toArrow().column(0).combine_chunks()
+    texts = pa.concat_arrays([column.chunk(0) if isinstance(column, pa.ChunkedArray) else column] * 2)
+    assert texts.nbytes > 2 << 20
+    evidence, lexicon = toxicity.Evidence(model), model.lexicons[2]
+    whole = np.concatenate([evidence.of(b, lexicon) for b in text_blocks(texts)])
+    assert np.array_equal(evidence.over(texts, lexicon), whole)
+    longest = max(len((t or "").encode()) for t in column.to_pylist())
+    assert peak(lambda: evidence.over(texts, lexicon)) < texts.nbytes + 150 * max(toxicity.BLOCK, longest)
+
+
+def test_decontamination_of_a_batch_of_texts_takes_little_memory(spark, tables):
+    rows = [(r.item_id, r.text.lower()) for r in tables["benchmark"].collect()]
+    index = decontaminate.SeedIndex.build(rows, decontaminate.SeedParams())
+    sent = type("Sent", (), {"value": index})()
+    texts = pa.array(["so it is said in a few plain words " * 20] * 5_000)
+    assert texts.nbytes > 3 << 20
+    clean = decontaminate._clean(sent).func
+    assert peak(lambda: list(clean(iter([texts])))) < texts.nbytes + 150 * decontaminate.BLOCK

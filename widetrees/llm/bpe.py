@@ -32,7 +32,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from widetrees.llm.common import as_batch, map_batches
+from widetrees.llm.common import as_batch, kept, map_batches
 
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 _ARROW = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("ids_sha256", pa.string()), ("decoded_sha256", pa.string())])
@@ -253,14 +253,9 @@ def byte_symbols() -> list[str]:
     return [chr(b) if b in set(shown) else chr(256 + hidden.index(b)) for b in range(256)]
 
 
-_LOADED: dict[str, WordBPE] = {}
-
-
 def loaded(path: str) -> WordBPE:
-    """The tokenizer of a file, built once in each Python worker."""
-    if path not in _LOADED:
-        _LOADED[path] = WordBPE.from_file(path)
-    return _LOADED[path]
+    """The tokenizer of a file, built once in each Python worker and kept with its words while tasks need it."""
+    return kept(path, lambda: WordBPE.from_file(path))
 
 
 def token_digests(docs: DataFrame, tokenizer_path: str) -> DataFrame:
@@ -276,7 +271,7 @@ def token_digests(docs: DataFrame, tokenizer_path: str) -> DataFrame:
             back.append(hashlib.sha256(shown.encode("utf-8")).hexdigest())
         return as_batch({"doc_id": batch.column(0), "n_tokens": n, "ids_sha256": ids, "decoded_sha256": back}, _ARROW)
 
-    return map_batches(docs.selectExpr("cast(doc_id as bigint) doc_id", "text"), kernel, SCHEMA)
+    return map_batches(docs.selectExpr("cast(doc_id as bigint) doc_id", "text"), kernel, SCHEMA, tokenizer_path)
 
 
 def encode_documents(docs: DataFrame, tokenizer_path: str) -> DataFrame:
@@ -288,7 +283,7 @@ def encode_documents(docs: DataFrame, tokenizer_path: str) -> DataFrame:
         done = [coder.encode_packed(t.as_py() or "") for t in batch.column(1)]
         return as_batch({"doc_id": batch.column(0), "ids": [np.frombuffer(p, "<u4").astype(np.int64) for p, _ in done], "decoded": [s for _, s in done]}, schema)
 
-    return map_batches(docs.selectExpr("cast(doc_id as bigint) doc_id", "text"), kernel, "doc_id long, ids array<long>, decoded string")
+    return map_batches(docs.selectExpr("cast(doc_id as bigint) doc_id", "text"), kernel, "doc_id long, ids array<long>, decoded string", tokenizer_path)
 
 
 def decode_ids(encoded: DataFrame, tokenizer_path: str) -> DataFrame:
@@ -299,4 +294,4 @@ def decode_ids(encoded: DataFrame, tokenizer_path: str) -> DataFrame:
         coder = loaded(tokenizer_path)
         return as_batch({"doc_id": batch.column(0), "decoded": [coder.decode(x.as_py() or []) for x in batch.column(1)]}, schema)
 
-    return map_batches(encoded.select("doc_id", "ids"), kernel, "doc_id long, decoded string")
+    return map_batches(encoded.select("doc_id", "ids"), kernel, "doc_id long, decoded string", tokenizer_path)

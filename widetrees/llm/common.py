@@ -11,7 +11,7 @@ import contextlib
 import ctypes
 import gc
 import tempfile
-from collections.abc import Iterator
+from collections.abc import Callable, Hashable, Iterator
 
 import numpy as np
 import pandas as pd
@@ -200,7 +200,7 @@ class Hasher:
         self.power = self.inverse = np.zeros(0, np.uint64)
 
     def _grow(self, n: int) -> None:
-        n = max(n, BLOCK_BYTES)
+        n = max(n, 2 * len(self.power), 1 << 16)
         p = np.full(n, self.BASE, np.uint64)
         p[0] = 1
         q = np.full(n, pow(self.BASE, -1, 1 << 64), np.uint64)
@@ -237,27 +237,41 @@ def sum_by(values: np.ndarray, bounds: np.ndarray) -> np.ndarray:
     return total[bounds[1:]] - total[bounds[:-1]]
 
 
-def release_memory() -> None:
-    """Give freed memory back to the system: idle Python workers stay alive between stages."""
+#: What a Python worker keeps from one task to the next, by its name.
+_KEPT: dict[Hashable, object] = {}
+
+
+def kept(name: Hashable, make: Callable[[], object]):
+    """``make()``, made once in a worker and kept until a task ends or begins there that keeps another name or none."""
+    if name not in _KEPT:
+        _KEPT[name] = make()
+    return _KEPT[name]
+
+
+def release_memory(keep: Hashable = None) -> None:
+    """Give memory back to the system, what is kept by other names included: idle Python workers stay alive between stages."""
+    for name in [n for n in _KEPT if n != keep]:
+        del _KEPT[name]
     gc.collect()
     pa.default_memory_pool().release_unused()
     with contextlib.suppress(OSError, AttributeError):
         ctypes.CDLL("libc.so.6").malloc_trim(0)
 
 
-def tidy(run):
-    """A batch generator that releases memory when its task ends."""
+def tidy(run, keep: Hashable = None):
+    """A batch generator that releases memory, but for what is kept as ``keep``, before and after its task."""
 
     def wrapped(batches):
+        release_memory(keep)
         try:
             yield from run(batches)
         finally:
-            release_memory()
+            release_memory(keep)
 
     return wrapped
 
 
-def map_batches(df: DataFrame, kernel, schema: str) -> DataFrame:
+def map_batches(df: DataFrame, kernel, schema: str, keep: Hashable = None) -> DataFrame:
     """Apply ``kernel(pa.RecordBatch) -> pa.RecordBatch | None`` to every Arrow batch."""
 
     def run(batches):
@@ -266,7 +280,7 @@ def map_batches(df: DataFrame, kernel, schema: str) -> DataFrame:
             if out is not None:
                 yield out
 
-    return df.mapInArrow(tidy(run), schema)
+    return df.mapInArrow(tidy(run, keep), schema)
 
 
 def as_batch(columns: dict[str, object], schema: pa.Schema) -> pa.RecordBatch:

@@ -52,6 +52,9 @@ class SeedParams:
     block_bytes: int = 16 << 20
 
 
+#: Bytes of text that are read at once: their temporaries take some seventy times as much.
+BLOCK = 1 << 18
+
 _HASH = Hasher(seed=43)
 _WORD = np.zeros(256, bool)
 _WORD[0x30:0x3A] = _WORD[0x41:0x5B] = _WORD[0x61:0x7B] = True
@@ -234,7 +237,7 @@ def overlapping_pairs(docs: DataFrame, benchmark: DataFrame, params: SeedParams
 
         def run(batches, sent=sent):
             for batch in batches:
-                hits = [(block.first + t, *rest) for block in text_blocks(batch.column(1)) for t, *rest in sent.value.overlaps(block)]
+                hits = [(block.first + t, *rest) for block in text_blocks(batch.column(1), BLOCK) for t, *rest in sent.value.overlaps(block)]
                 if hits:
                     row, *cols = map(list, zip(*hits))
                     yield as_batch({"doc_id": batch.column(0).take(pa.array(row)), **dict(zip(schema.names[1:], cols))}, schema)
@@ -249,7 +252,7 @@ def _clean(sent: Broadcast):
     def clean(parts: Iterator[pa.Array]) -> Iterator[pa.Array]:
         for texts in parts:
             out = np.ones(len(texts), bool)
-            for block in text_blocks(texts):
+            for block in text_blocks(texts, BLOCK):
                 out[[block.first + t for t, *_ in sent.value.overlaps(block)]] = False
             yield pa.array(out)
         release_memory()

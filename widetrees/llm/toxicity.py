@@ -411,6 +411,10 @@ def hidden(block: Block, folded: np.ndarray, lexicon: Lexicon) -> list[tuple[int
     return suspicious(block, folded) + disguised(block, folded, lexicon) + in_other_letters(block, folded, lexicon)
 
 
+#: Bytes of text that are read at once: their temporaries take about a hundred times as much.
+BLOCK = 1 << 17
+
+
 class Evidence:
     """Hits of a block's plain and restored words in a lexicon."""
 
@@ -428,6 +432,10 @@ class Evidence:
                 self.memo[token] = found
         return found
 
+    def over(self, texts: pa.Array, lexicon: Lexicon) -> np.ndarray:
+        """Of all texts of a column, a block at a time."""
+        return np.concatenate([np.zeros((0, 3)), *(self.of(b, lexicon) for b in text_blocks(texts, BLOCK))])
+
     def of(self, block: Block, lexicon: Lexicon) -> np.ndarray:
         """Per text: strongest log-odds, log count of hits, share of words that hit."""
         folded, n = FOLD[block.data], len(block)
@@ -560,7 +568,7 @@ def _calibrate(known: DataFrame, model: ToxModel) -> np.ndarray:
             for k in (0, 1):
                 mine = batch.filter(pa.array(half == k))
                 if len(mine):
-                    got += [evidence.of(b, sent.value.lexicons[1 - k]) for b in text_blocks(mine.column(0))]
+                    got.append(evidence.over(mine.column(0), sent.value.lexicons[1 - k]))
                 y.append(mine.column(1))
             e = np.concatenate(got)
             yield as_batch({"y": pa.concat_arrays(y), "e0": e[:, 0], "e1": e[:, 1], "e2": e[:, 2]}, schema)
@@ -589,8 +597,8 @@ def score(docs: DataFrame, model: ToxModel, threshold: float = 0.5) -> DataFrame
     def run(batches):
         evidence = Evidence(sent.value)
         for batch in batches:
-            parts = [sigmoid(sent.value.weights[0] + evidence.of(b, sent.value.lexicons[2]) @ sent.value.weights[1:]) for b in text_blocks(batch.column(1))]
-            yield as_batch({"doc_id": batch.column(0), "score": np.concatenate(parts) if parts else []}, schema)
+            e = evidence.over(batch.column(1), sent.value.lexicons[2])
+            yield as_batch({"doc_id": batch.column(0), "score": sigmoid(sent.value.weights[0] + e @ sent.value.weights[1:])}, schema)
 
     scored = docs.selectExpr("cast(doc_id as bigint) doc_id", "text").mapInArrow(tidy(run), "doc_id long, score double")
     return scored.select("doc_id", held_out(5, 0).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
@@ -604,8 +612,8 @@ def score_column(spark, model: ToxModel):
     def scored(parts: Iterator[pa.Array]) -> Iterator[pa.Array]:
         evidence = Evidence(sent.value)
         for texts in parts:
-            e = [evidence.of(b, sent.value.lexicons[2]) for b in text_blocks(texts)]
-            yield pa.array(sigmoid(sent.value.weights[0] + np.concatenate(e) @ sent.value.weights[1:]) if e else [], pa.float64())
+            e = evidence.over(texts, sent.value.lexicons[2])
+            yield pa.array(sigmoid(sent.value.weights[0] + e @ sent.value.weights[1:]), pa.float64())
         release_memory()
 
     return scored
